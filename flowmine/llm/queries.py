@@ -34,6 +34,18 @@ def op5_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
 
 
+def op6_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from flowmine.llm.exact_search import exact_top_k
+
+    return exact_top_k(table(spark, sf_dir, "embeddings"))
+
+
+def op7_ann_search(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from flowmine.llm.ann_search import ann_search
+
+    return ann_search(table(spark, sf_dir, "embeddings"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {k: v for k, v in globals().items() if k.startswith("op") and callable(v)}
 
