@@ -10,6 +10,7 @@ count of one is always true.
 
 from __future__ import annotations
 
+import ctypes
 import math
 from collections.abc import Callable, Iterator
 
@@ -36,6 +37,15 @@ def expand(x: bytes, dtype=np.uint8) -> np.ndarray:
     return np.frombuffer(zstandard.ZstdDecompressor().decompress(x), dtype)
 
 
+def release() -> None:
+    """Gives freed memory back to the system, for a worker's peaks add up with its neighbours'."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # another C library
+        pass
+
+
 def chunk_table(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
     """Writes the chunk table of docs. Null texts are empty ones; every row needs an id."""
 
@@ -113,6 +123,7 @@ def repeat_counts(chunks: DataFrame, extract: Extract, keys_a_byte: float, keep:
     def send(batches):
         for batch in batches:
             for row in rows_of(batch):
+                release()
                 _, raw, offs = opened(row)
                 keys, counts = with_counts(extract(raw, offs))
                 at = bucket_bounds(keys, buckets)
@@ -141,6 +152,7 @@ def repeat_counts(chunks: DataFrame, extract: Extract, keys_a_byte: float, keep:
         out = np.empty(len(flat), np.uint8)
         out[order] = sums[group]
         parts = np.split(out, ends[:-1])
+        release()
         return pa.table({"chunk_id": table.column("chunk_id"), "bucket": table.column("bucket"), "counts": pa.array([squeeze(x) for x in parts], pa.binary())})
 
     sent = chunks.select("chunk_id", "doc_ids", "offsets", "data").mapInArrow(send, "chunk_id long, bucket int, low binary, few binary")

@@ -82,6 +82,7 @@ def _sets(docs: DataFrame, width: int, num: int, den: int, id_column: str, text_
     def build(batches):
         for batch in batches:
             for row in ck.rows_of(batch):
+                ck.release()
                 ids, raw, offs = ck.opened(row)
                 sets = [s for _, s in tk.document_sets(raw, offs, width)]
                 keys, _ = ck.with_counts(sets)

@@ -40,7 +40,7 @@ from flowmine.llm import textkernel as tk
 
 GRAM = 16
 #: suffixes merged by one task if every anchor is a repeated one
-RANGE_ENTRIES = 400_000
+RANGE_ENTRIES = 200_000
 _RESULT = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
 
 
@@ -53,10 +53,11 @@ def _sliding(x: np.ndarray, width: int, pick) -> np.ndarray:
     return pick(x[: len(x) - (width - have)], x[width - have :]) if have < width else x
 
 
-def anchors(raw: np.ndarray, offs: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray]:
-    """Ascending positions of the anchors in raw, and their grams' hashes."""
-    spots, values = [], []
+def anchors(raw: np.ndarray, offs: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Ascending positions of the anchors in raw, their grams' hashes, and two keys of each: the gram with half of the window's other bytes after it, or before it; 0 where the document has too few."""
+    spots, values, halves = [], [], []
     span = window - GRAM + 1
+    half = (window - GRAM + 1) // 2
     with np.errstate(over="ignore"):
         for i, j in tk.blocks(offs):
             base, own = offs[i], offs[i : j + 1] - offs[i]
@@ -74,17 +75,28 @@ def anchors(raw: np.ndarray, offs: np.ndarray, window: int) -> tuple[np.ndarray,
                 low[max(0, end - window + 1) : min(end, len(low))] = 0
             padded = np.concatenate([np.zeros(span - 1, np.uint64), low, np.zeros(span - 1, np.uint64)])
             at = np.flatnonzero(_sliding(padded, span, np.maximum) == h)
+            doc = np.searchsorted(own, at, side="right") - 1
+            keys = np.zeros((len(at), 2), np.uint64)
+            for side, first in ((0, at), (1, at - half)):
+                inside = (first >= own[doc]) & (first + GRAM + half <= own[doc + 1])
+                p = first[inside]
+                keys[inside, side] = tk.mix((total[p + GRAM + half] - total[p]) * down[p]) | np.uint64(1)
             spots.append(at + base)
             values.append(h[at])
+            halves.append(keys)
     if not spots:
-        return np.zeros(0, np.int64), np.zeros(0, np.uint64)
-    return np.concatenate(spots), np.concatenate(values)
+        return np.zeros(0, np.int64), np.zeros(0, np.uint64), np.zeros((0, 2), np.uint64)
+    return np.concatenate(spots), np.concatenate(values), np.concatenate(halves)
 
 
-def document_grams(raw: np.ndarray, offs: np.ndarray, window: int) -> list[np.ndarray]:
-    at, h = anchors(raw, offs, window)
+def document_keys(offs: np.ndarray, at: np.ndarray, halves: np.ndarray) -> list[np.ndarray]:
+    """Each document's distinct keys."""
     cut = np.searchsorted(at, offs)
-    return [np.unique(h[cut[d] : cut[d + 1]]) for d in range(len(offs) - 1)]
+    out = []
+    for d in range(len(offs) - 1):
+        mine = np.unique(halves[cut[d] : cut[d + 1]])
+        out.append(mine[1:] if len(mine) and mine[0] == 0 else mine)
+    return out
 
 
 def entries(raw: np.ndarray, offs: np.ndarray, at: np.ndarray, h: np.ndarray, window: int) -> np.ndarray:
@@ -248,7 +260,12 @@ def suffix_dedup(docs: DataFrame, window: int = 50, id_column: str = "doc_id", t
     """(doc_id, n_bytes, n_removed, n_spans, kept_sha256[, kept binary]) per row of docs."""
     width = 10 + 2 * (window - GRAM)
     table = ck.chunk_table(docs, id_column, text_column)
-    counts, _ = ck.repeat_counts(table, lambda raw, offs: document_grams(raw, offs, window), 1 / 18)
+
+    def keys_of(raw, offs):
+        at, _, halves = anchors(raw, offs, window)
+        return document_keys(offs, at, halves)
+
+    counts, _ = ck.repeat_counts(table, keys_of, 1 / 9)
     total = table.agg(F.sum("n_bytes")).first()[0] or 0
     ranges = max(4, math.ceil(total / 18 / RANGE_ENTRIES))
     names = ["chunk_id", "range", "shared", "rest", "docs", "spots", "owner", "items"]
@@ -257,12 +274,15 @@ def suffix_dedup(docs: DataFrame, window: int = 50, id_column: str = "doc_id", t
     def send(batches):
         for batch in batches:
             for row in ck.rows_of(batch):
+                ck.release()
                 ids, raw, offs = ck.opened(row)
-                at, h = anchors(raw, offs, window)
-                cut = np.searchsorted(at, offs)
-                keys, _ = ck.with_counts([np.unique(h[cut[d] : cut[d + 1]]) for d in range(len(offs) - 1)])
-                df = ck.chunk_counts(row["answers0"], len(keys))
-                again = df[np.searchsorted(keys, h)] > 1 if len(h) else np.zeros(0, bool)
+                at, h, halves = anchors(raw, offs, window)
+                keys, _ = ck.with_counts(document_keys(offs, at, halves))
+                if not len(keys):
+                    continue
+                repeated = ck.chunk_counts(row["answers0"], len(keys)) > 1
+                place = np.minimum(np.searchsorted(keys, halves), len(keys) - 1)
+                again = (repeated[place] & (halves > 0)).any(1)
                 at, h = at[again], h[again]
                 if not len(at):
                     continue
@@ -319,7 +339,10 @@ def suffix_dedup(docs: DataFrame, window: int = 50, id_column: str = "doc_id", t
             pick = np.where(larger[:, None], mine[item, 1], mine[item, 0])
             p, off = np.nonzero(pick)
             found.append(ck.squeeze(np.unique(spot[p] - off).astype(np.int32)))
-        return pa.table({"chunk_id": t.column("chunk_id"), "found": pa.array(found, pa.binary())})
+        answer = pa.table({"chunk_id": t.column("chunk_id"), "found": pa.array(found, pa.binary())})
+        del hits, got, valid, merged, all_rows, rows
+        ck.release()
+        return answer
 
     def cut_out(batches):
         for batch in batches:
