@@ -8,6 +8,9 @@ from pyspark.sql import DataFrame, SparkSession
 
 from flowmine import shipping
 
+#: the registered queries' key; a real run gives its own secret one
+PSEUDONYM_KEY = b"flowmine registered query key"
+
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     shipping.ensure(spark)
@@ -26,6 +29,12 @@ def op2_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffix_dedup(table(spark, sf_dir, "documents"))
 
 
+def op3_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from flowmine.llm.pseudonyms import pseudonymise
+
+    return pseudonymise(table(spark, sf_dir, "documents").select("doc_id", "text"), PSEUDONYM_KEY)
+
+
 def op5_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
     from flowmine import _tokenizer_assets
 
@@ -46,9 +55,17 @@ def op7_ann_search(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ann_search(table(spark, sf_dir, "embeddings"))
 
 
+def op10_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from flowmine.llm.licenses import scan
+
+    return scan(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {k: v for k, v in globals().items() if k.startswith("op") and callable(v)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    from flowmine.llm.licenses import scan_sql
+
+    return {"op10_licenses": scan_sql()}
