@@ -30,7 +30,7 @@ CHUNK_SCHEMA = "chunk_id long, n_docs long, n_bytes long, doc_ids binary, offset
 
 
 def squeeze(x: np.ndarray | bytes) -> bytes:
-    return zstandard.ZstdCompressor(level=1).compress(x.tobytes() if isinstance(x, np.ndarray) else x)
+    return zstandard.ZstdCompressor(level=3).compress(x.tobytes() if isinstance(x, np.ndarray) else x)
 
 
 def expand(x: bytes, dtype=np.uint8) -> np.ndarray:
@@ -47,7 +47,10 @@ def release() -> None:
 
 
 def chunk_table(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
-    """Writes the chunk table of docs. Null texts are empty ones; every row needs an id."""
+    """Writes the chunk table of docs, bucketed by chunk_id so that joins with answers move only the answers.
+
+    Null texts are empty ones; every row needs an id.
+    """
 
     def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
@@ -79,7 +82,7 @@ def chunk_table(docs: DataFrame, id_column: str = "doc_id", text_column: str = "
             yield flush()
 
     source = docs.select(F.col(id_column).cast("long").alias("doc_id"), F.col(text_column).cast("string").alias("text"))
-    return scratch.materialise(source.mapInArrow(build, CHUNK_SCHEMA), "chunks")
+    return scratch.materialise(source.mapInArrow(build, CHUNK_SCHEMA), "chunks", bucket_by="chunk_id")
 
 
 def rows_of(batch: pa.RecordBatch) -> Iterator[dict]:

@@ -53,11 +53,10 @@ def _sliding(x: np.ndarray, width: int, pick) -> np.ndarray:
     return pick(x[: len(x) - (width - have)], x[width - have :]) if have < width else x
 
 
-def anchors(raw: np.ndarray, offs: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Ascending positions of the anchors in raw, their grams' hashes, and two keys of each: the gram with half of the window's other bytes after it, or before it; 0 where the document has too few."""
-    spots, values, halves = [], [], []
+def anchors(raw: np.ndarray, offs: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray]:
+    """Ascending positions of the anchors in raw, and their grams' hashes."""
+    spots, values = [], []
     span = window - GRAM + 1
-    half = (window - GRAM + 1) // 2
     with np.errstate(over="ignore"):
         for i, j in tk.blocks(offs):
             base, own = offs[i], offs[i : j + 1] - offs[i]
@@ -75,28 +74,17 @@ def anchors(raw: np.ndarray, offs: np.ndarray, window: int) -> tuple[np.ndarray,
                 low[max(0, end - window + 1) : min(end, len(low))] = 0
             padded = np.concatenate([np.zeros(span - 1, np.uint64), low, np.zeros(span - 1, np.uint64)])
             at = np.flatnonzero(_sliding(padded, span, np.maximum) == h)
-            doc = np.searchsorted(own, at, side="right") - 1
-            keys = np.zeros((len(at), 2), np.uint64)
-            for side, first in ((0, at), (1, at - half)):
-                inside = (first >= own[doc]) & (first + GRAM + half <= own[doc + 1])
-                p = first[inside]
-                keys[inside, side] = tk.mix((total[p + GRAM + half] - total[p]) * down[p]) | np.uint64(1)
             spots.append(at + base)
             values.append(h[at])
-            halves.append(keys)
     if not spots:
-        return np.zeros(0, np.int64), np.zeros(0, np.uint64), np.zeros((0, 2), np.uint64)
-    return np.concatenate(spots), np.concatenate(values), np.concatenate(halves)
+        return np.zeros(0, np.int64), np.zeros(0, np.uint64)
+    return np.concatenate(spots), np.concatenate(values)
 
 
-def document_keys(offs: np.ndarray, at: np.ndarray, halves: np.ndarray) -> list[np.ndarray]:
-    """Each document's distinct keys."""
+def document_grams(offs: np.ndarray, at: np.ndarray, h: np.ndarray) -> list[np.ndarray]:
+    """Each document's distinct anchor grams."""
     cut = np.searchsorted(at, offs)
-    out = []
-    for d in range(len(offs) - 1):
-        mine = np.unique(halves[cut[d] : cut[d + 1]])
-        out.append(mine[1:] if len(mine) and mine[0] == 0 else mine)
-    return out
+    return [np.unique(h[cut[d] : cut[d + 1]]) for d in range(len(offs) - 1)]
 
 
 def entries(raw: np.ndarray, offs: np.ndarray, at: np.ndarray, h: np.ndarray, window: int) -> np.ndarray:
@@ -261,11 +249,7 @@ def suffix_dedup(docs: DataFrame, window: int = 50, id_column: str = "doc_id", t
     width = 10 + 2 * (window - GRAM)
     table = ck.chunk_table(docs, id_column, text_column)
 
-    def keys_of(raw, offs):
-        at, _, halves = anchors(raw, offs, window)
-        return document_keys(offs, at, halves)
-
-    counts, _ = ck.repeat_counts(table, keys_of, 1 / 9)
+    counts, _ = ck.repeat_counts(table, lambda raw, offs: document_grams(offs, *anchors(raw, offs, window)), 1 / 18)
     total = table.agg(F.sum("n_bytes")).first()[0] or 0
     ranges = max(4, math.ceil(total / 18 / RANGE_ENTRIES))
     names = ["chunk_id", "range", "shared", "rest", "docs", "spots", "owner", "items"]
@@ -276,13 +260,10 @@ def suffix_dedup(docs: DataFrame, window: int = 50, id_column: str = "doc_id", t
             for row in ck.rows_of(batch):
                 ck.release()
                 ids, raw, offs = ck.opened(row)
-                at, h, halves = anchors(raw, offs, window)
-                keys, _ = ck.with_counts(document_keys(offs, at, halves))
-                if not len(keys):
-                    continue
-                repeated = ck.chunk_counts(row["answers0"], len(keys)) > 1
-                place = np.minimum(np.searchsorted(keys, halves), len(keys) - 1)
-                again = (repeated[place] & (halves > 0)).any(1)
+                at, h = anchors(raw, offs, window)
+                keys, _ = ck.with_counts(document_grams(offs, at, h))
+                df = ck.chunk_counts(row["answers0"], len(keys))
+                again = df[np.searchsorted(keys, h)] > 1 if len(h) else np.zeros(0, bool)
                 at, h = at[again], h[again]
                 if not len(at):
                     continue
@@ -338,7 +319,11 @@ def suffix_dedup(docs: DataFrame, window: int = 50, id_column: str = "doc_id", t
             item, spot, larger = ck.expand(cols["items"][k], np.int32), ck.expand(cols["spots"][k], np.int32), ck.expand(cols["owner"][k], bool)
             pick = np.where(larger[:, None], mine[item, 1], mine[item, 0])
             p, off = np.nonzero(pick)
-            found.append(ck.squeeze(np.unique(spot[p] - off).astype(np.int32)))
+            starts = np.unique(spot[p] - off).astype(np.int32)
+            # neighbouring windows make one run, told by its first start and the steps to its last
+            head = np.concatenate([[True], np.diff(starts) > 1]) if len(starts) else np.zeros(0, bool)
+            first = np.flatnonzero(head)
+            found.append(ck.squeeze(np.concatenate([starts[first], np.diff(np.concatenate([first, [len(starts)]])) - 1]).astype(np.int32)))
         answer = pa.table({"chunk_id": t.column("chunk_id"), "found": pa.array(found, pa.binary())})
         del hits, got, valid, merged, all_rows, rows
         ck.release()
@@ -349,10 +334,11 @@ def suffix_dedup(docs: DataFrame, window: int = 50, id_column: str = "doc_id", t
             for row in ck.rows_of(batch):
                 ids, raw, offs = ck.opened(row)
                 change = np.zeros(len(raw) + 1, np.int32)
-                for x in row["answers0"] or []:
-                    starts = ck.expand(x["found"], np.int32)
-                    change[: len(raw) + 1] += np.bincount(starts, minlength=len(raw) + 1).astype(np.int32)
-                    change -= np.bincount(starts + window, minlength=len(raw) + 1).astype(np.int32)
+                runs = [ck.expand(x["found"], np.int32).reshape(2, -1) for x in row["answers0"] or []]
+                if runs:
+                    starts, steps = np.concatenate(runs, axis=1)
+                    np.add.at(change, starts, 1)
+                    np.add.at(change, starts + steps + window, -1)
                 gone = np.cumsum(change[:-1]) > 0
                 out = []
                 for d in range(len(ids)):
