@@ -23,15 +23,22 @@ def shared_folder(spark: SparkSession) -> str:
     return spark.sparkContext._jsc.sc().getCheckpointDir().get()
 
 
-def materialise(df: DataFrame, name: str) -> DataFrame:
+def materialise(df: DataFrame, name: str, bucket_by: str | None = None) -> DataFrame:
     """Writes df to the shared folder and returns it as a table read from there.
 
-    The files go when the application ends.
+    With bucket_by the table is bucketed by that column into as many buckets as a shuffle has
+    partitions, and joins and groups on the column don't move it. The files go when the application
+    ends.
     """
     spark = df.sparkSession
-    path = f"{shared_folder(spark).rstrip('/')}/flowmine-{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    label = f"flowmine_{name}_{uuid.uuid4().hex}"
+    path = f"{shared_folder(spark).rstrip('/')}/{label}"
+    if bucket_by:
+        buckets = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
+        df.write.bucketBy(buckets, bucket_by).option("path", path).saveAsTable(label)
+    else:
+        df.write.parquet(path)
     jvm = spark.sparkContext._jvm
     where = jvm.org.apache.hadoop.fs.Path(path)
     where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(where)
-    return spark.read.schema(df.schema).parquet(path)
+    return spark.table(label) if bucket_by else spark.read.schema(df.schema).parquet(path)
