@@ -75,7 +75,7 @@ def anchors(raw: np.ndarray, offs: np.ndarray, window: int) -> tuple[np.ndarray,
             padded = np.concatenate([np.zeros(span - 1, np.uint64), low, np.zeros(span - 1, np.uint64)])
             at = np.flatnonzero(_sliding(padded, span, np.maximum) == h)
             spots.append(at + base)
-            values.append(h[at])
+            values.append(tk.mix(h[at] ^ tk._SHINGLE[4]))  # minima lie low; mixed again, they spread evenly
     if not spots:
         return np.zeros(0, np.int64), np.zeros(0, np.uint64)
     return np.concatenate(spots), np.concatenate(values)
