@@ -55,6 +55,12 @@ def op7_ann_search(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ann_search(table(spark, sf_dir, "embeddings"))
 
 
+def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from flowmine.llm.toxicity import score
+
+    return score(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op10_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
     from flowmine.llm.licenses import scan
 

@@ -79,7 +79,7 @@ def blocks(offs: np.ndarray, size: int = BLOCK_BYTES):
         i = min(j, n)
 
 
-def words(raw: np.ndarray, offs: np.ndarray, fold: bool = True):
+def words(raw: np.ndarray, offs: np.ndarray, fold: bool = True, space: np.ndarray = _SPACE):
     """Word hashes of a block of documents, with word bounds and each document's range of words.
 
     offs are the documents' bounds in raw, starting at 0.
@@ -87,7 +87,7 @@ def words(raw: np.ndarray, offs: np.ndarray, fold: bool = True):
     n = len(raw)
     edge = np.zeros(n + 1, dtype=bool)
     edge[offs] = True
-    word = ~_SPACE[raw]
+    word = ~space[raw]
     first = word.copy()
     first[1:] &= ~word[:-1] | edge[1:n]
     last = word.copy()
