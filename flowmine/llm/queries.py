@@ -55,6 +55,12 @@ def op7_ann_search(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ann_search(table(spark, sf_dir, "embeddings"))
 
 
+def op8_lm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from flowmine.llm.lm_score import lm_score
+
+    return lm_score(table(spark, sf_dir, "documents"))
+
+
 def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     from flowmine.llm.toxicity import score
 
