@@ -2,13 +2,13 @@
 
 Counts come first: every chunk of texts asks a hashed exchange how often each of its distinct words
 occurs in the training documents, exactly, with 8 bytes a distinct word going out and a small number
-coming back. The most frequent words are classes of their own; the end of a text is one, and all other
-words are one.
+coming back. The most frequent words are classes of their own, and so is the end of a text; all other
+words fall into classes by their last letter and whether a sign follows it.
 
 The model predicts a class from the two before it: ``(A[u] + B[v]) . R[w] + b[w]``. It is trained in numpy
 against noise words drawn from the class unigram, on class triples counted over all training
 documents; tasks train on their own triples and the models are averaged between rounds. Scores are
-normalised: the partition function of every context comes from one batched matrix product. A word of the
+normalised: the partition function of every context comes from one batched matrix product. A word of a
 common class adds its own share of that class, ``(c + 1) / (N + V + 1)`` over the class's words.
 
 Null and empty texts are the end token alone. Very long texts are scored whole. Rows with equal texts get
@@ -29,8 +29,15 @@ from flowmine import scratch
 from flowmine.llm import chunks as ck
 from flowmine.llm import textkernel as tk
 
+#: words by their endings; a word's hash holds this class in its last bits
+ENDINGS = 64
+_LETTER = np.full(256, 28, np.uint64)
+_LETTER[97:123] = np.arange(26)
+_LETTER[65:91] = np.arange(26)
+_LETTER[128:] = 26
+_LETTER[48:58] = 27
 #: the end of a text among the words' hashes
-END = np.uint64(0xE0D0E0D0E0D0E0D1)
+END = np.uint64(0xE0D0E0D0E0D0E0FF)
 CLASSES = 254
 DIM = 24
 NOISE = 64
@@ -47,7 +54,13 @@ def chunk_words(raw: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarr
     parts, bounds = [], [0]
     with np.errstate(over="ignore"):
         for i, j in tk.blocks(offs):
-            h, _, _, b = tk.words(raw[offs[i] : offs[j]], offs[i : j + 1] - offs[i])
+            part = raw[offs[i] : offs[j]]
+            h, first, after, b = tk.words(part, offs[i : j + 1] - offs[i])
+            if len(h):
+                last = _LETTER[part[after - 1]]
+                sign = (last == 28) & (after - first > 1)
+                ending = np.where(sign, _LETTER[part[after - 2]] + np.uint64(32), last)
+                h = h // np.uint64(ENDINGS) * np.uint64(ENDINGS) + ending
             parts.append(np.insert(h, b[1:], END))
             bounds += (bounds[-1] + b[1:] + np.arange(1, j - i + 1)).tolist()
     return (np.concatenate(parts) if parts else np.zeros(0, np.uint64)), np.array(bounds)
@@ -113,7 +126,7 @@ class Model:
 
 
 def _counts(table: DataFrame, parts: int, part: int) -> DataFrame:
-    """(chunk_id, bucket, counts, n, v, top): exact training counts of each chunk's distinct words in ascending order; a bucket's totals and most frequent words stand on one of its rows."""
+    """(chunk_id, bucket, counts, n, v, top): exact training counts of each chunk's distinct words in ascending order; a bucket's totals by ending and most frequent words stand on one of its rows."""
     total = table.agg(F.sum("n_bytes")).first()[0] or 0
     buckets = max(4, math.ceil(total / 40 / WORDS_A_BUCKET))
 
@@ -140,6 +153,8 @@ def _counts(table: DataFrame, parts: int, part: int) -> DataFrame:
         distinct, back = np.unique(np.concatenate(keys), return_inverse=True)
         sums = np.bincount(back, weights=own).astype(np.int64)
         out = np.split(sums[back], np.cumsum([len(k) for k in keys])[:-1])
+        ending = (distinct % np.uint64(ENDINGS)).astype(np.int64)
+        by_ending = lambda x: np.bincount(ending, weights=x, minlength=ENDINGS).astype(np.int64).tolist()
         top = np.lexsort((distinct, -sums))[: CLASSES + 1]
         top = top[sums[top] > 0]
         first = [k == 0 for k in range(len(keys))]
@@ -148,14 +163,14 @@ def _counts(table: DataFrame, parts: int, part: int) -> DataFrame:
                 "chunk_id": t.column("chunk_id"),
                 "bucket": t.column("bucket"),
                 "counts": pa.array([ck.squeeze(x) for x in out], pa.binary()),
-                "n": pa.array([int(sums.sum()) if f else 0 for f in first], pa.int64()),
-                "v": pa.array([int((sums > 0).sum()) if f else 0 for f in first], pa.int64()),
+                "n": pa.array([by_ending(sums) if f else [] for f in first], pa.list_(pa.int64())),
+                "v": pa.array([by_ending(sums > 0) if f else [] for f in first], pa.list_(pa.int64())),
                 "top": pa.array([[{"key": int(distinct[k].astype(np.int64)), "c": int(sums[k])} for k in top] if f else [] for f in first], pa.list_(pa.struct([("key", pa.int64()), ("c", pa.int64())]))),
             }
         )
 
     sent = table.select("chunk_id", "doc_ids", "offsets", "data").mapInArrow(send, "chunk_id long, bucket int, keys binary, own binary")
-    return scratch.materialise(sent.groupBy("bucket").applyInArrow(add, "chunk_id long, bucket int, counts binary, n long, v long, top array<struct<key long, c long>>"), "counts")
+    return scratch.materialise(sent.groupBy("bucket").applyInArrow(add, "chunk_id long, bucket int, counts binary, n array<long>, v array<long>, top array<struct<key long, c long>>"), "counts")
 
 
 def lm_score(docs: DataFrame, parts: int = 7, part: int = 2, rounds: int = 3, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
@@ -165,7 +180,10 @@ def lm_score(docs: DataFrame, parts: int = 7, part: int = 2, rounds: int = 3, id
     """
     table = ck.chunk_table(docs, id_column, text_column)
     answers = _counts(table, parts, part)
-    n, v = answers.agg(F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.sum("v"), F.lit(0))).first()
+    n_of, v_of = np.zeros(ENDINGS, np.int64), np.zeros(ENDINGS, np.int64)
+    for at, a, b in answers.select(F.posexplode(F.arrays_zip("n", "v"))).groupBy("pos").agg(F.sum("col.n"), F.sum("col.v")).collect():  # one row per ending
+        n_of[at], v_of[at] = a, b
+    n, v = int(n_of.sum()), int(v_of.sum())
     # of fixed size: the most frequent words
     frequent = answers.select(F.explode("top").alias("t")).select("t.key", "t.c").orderBy(F.desc("c"), "key").limit(CLASSES + 1).collect()
     end_key = int(END.astype(np.int64))
@@ -178,13 +196,17 @@ def lm_score(docs: DataFrame, parts: int = 7, part: int = 2, rounds: int = 3, id
     order = np.argsort(keys)
     keys, order = keys[order], order.astype(np.int32)
     k = len(keys)
-    end_class, other, begin = k, k + 1, k + 2
-    of_class = np.array([r.c for r in words] + [ends, max(0, n - ends - sum(r.c for r in words))], np.float64)
-    n_other, v_other = int(of_class[-1]), max(0, v - k - (ends > 0))
+    end_class, other, begin = k, k + 1, k + 1 + ENDINGS
+    own = np.array([r.c for r in words], np.float64)
+    ending = (np.array([r.key for r in words], np.int64).view(np.uint64) % np.uint64(ENDINGS)).astype(np.int64)
+    n_of[ENDINGS - 1] -= ends
+    v_of[ENDINGS - 1] -= ends > 0
+    n_other, v_other = n_of - np.bincount(ending, weights=own, minlength=ENDINGS).astype(np.int64), v_of - np.bincount(ending, minlength=ENDINGS)
+    of_class = np.concatenate([own, [ends], n_other]).astype(np.float64)
     unigram = (of_class + 1) / (of_class + 1).sum()
 
     def classes_of(h: np.ndarray) -> np.ndarray:
-        out = np.full(len(h), other, np.int32)
+        out = (h % np.uint64(ENDINGS)).astype(np.int32) + other
         if k:
             at = np.minimum(np.searchsorted(keys, h), k - 1)
             hit = keys[at] == h
@@ -217,7 +239,7 @@ def lm_score(docs: DataFrame, parts: int = 7, part: int = 2, rounds: int = 3, id
                 yield pa.RecordBatch.from_arrays([pa.array([len(code)], pa.int64()), pa.array([ck.squeeze(distinct)], pa.binary()), pa.array([ck.squeeze(counts.astype(np.int32))], pa.binary())], names=["n", "code", "counts"])
 
     stats = scratch.materialise(table.select("doc_ids", "offsets", "data").mapInArrow(triples, "n long, code binary, counts binary"), "triples")
-    model = Model(k + 2, unigram)
+    model = Model(begin, unigram)
     for turn in range(rounds if n else 0):
         now = model.pack()
 
@@ -239,7 +261,7 @@ def lm_score(docs: DataFrame, parts: int = 7, part: int = 2, rounds: int = 3, id
         def trained(codes, counts, now, turn, seed):
             code, weight = np.concatenate(codes), np.concatenate(counts).astype(np.float64)
             total = weight.sum()
-            mine = Model(k + 2, unigram).unpack(now)
+            mine = Model(begin, unigram).unpack(now)
             if total:
                 batches = int(np.clip(total / BATCH / 4, 10, 80))
                 mine.train(np.stack([code >> 20, code >> 10 & 1023, code & 1023], axis=1), weight, unigram, batches, 0.2 / (1 + turn), 1000 * turn + seed)
@@ -259,7 +281,7 @@ def lm_score(docs: DataFrame, parts: int = 7, part: int = 2, rounds: int = 3, id
     flat = model.pack()
 
     def score(batches):
-        mine = Model(k + 2, unigram).unpack(flat)
+        mine = Model(begin, unigram).unpack(flat)
         for batch in batches:
             for row in ck.rows_of(batch):
                 ck.release()
@@ -273,8 +295,9 @@ def lm_score(docs: DataFrame, parts: int = 7, part: int = 2, rounds: int = 3, id
                 for lo in range(0, len(h), 65536):
                     s = slice(lo, lo + 65536)
                     logp[s] = ((mine.a[two[s]] + mine.b[one[s]]) * mine.r[cls[s]]).sum(1) + mine.bias[cls[s]] - partition[two[s], one[s]]
-                rare = cls == other
-                logp[rare] += np.log((c[rare] + 1) / (n_other + v_other + 1))
+                rare = cls >= other
+                mine_of = cls[rare] - other
+                logp[rare] += np.log((c[rare] + 1) / (n_other + v_other + 1)[mine_of])
                 base = np.log10((c + 1) / (n + v + 1))
                 sums = [np.add.reduceat(x, bounds[:-1]) for x in (base, logp / np.log(10))]
                 yield pa.RecordBatch.from_arrays(
