@@ -1,8 +1,67 @@
-"""The corpus pipeline: toxicity, near duplicates, repeated passages, personal data, packing."""
+"""The corpus pipeline: toxicity, near duplicates, repeated passages, personal data, packing.
 
-STAGES = []
+Each stage takes (spark, docs, sf_dir) and works on all rows that the stage before kept; run() writes
+every stage's rows as a table in the shared folder and reads them again. All stages but the last return
+the columns of documents. Rows without an id leave with the second stage.
+"""
+
+from __future__ import annotations
+
+from flowmine import _tokenizer_assets
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from flowmine import scratch, shipping
+from flowmine.llm.ngram_join import ngram_join
+from flowmine.llm.packing import pack
+from flowmine.llm.pseudonyms import pseudonymise
+from flowmine.llm.queries import PSEUDONYM_KEY
+from flowmine.llm.suffix_dedup import suffix_dedup
+from flowmine.llm.toxicity import keep_clean
+
+#: the stages are not expressible in SQL; tests hold them against brute force
 ORACLE_SQL = None
 
 
-def run(spark, sf_dir):
-    raise NotImplementedError
+def reject_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that score 0.5 or more go; the model learns from the labels of the same scale."""
+    shipping.ensure(spark)
+    return keep_clean(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
+
+
+def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of each class of near duplicates the document with the smallest id stays."""
+    shipping.ensure(spark)
+    kept = ngram_join(docs).where("doc_id = component_id").select("doc_id").distinct()
+    return docs.join(kept, "doc_id", "left_semi").select(docs.columns)
+
+
+def cut_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Strings of 50 bytes that a document with a smaller id holds are cut out; n_chars follows the text."""
+    shipping.ensure(spark)
+    cut = suffix_dedup(docs, with_kept=True).select("doc_id", "kept")
+    rest = docs.drop("text").dropDuplicates(["doc_id"])
+    return rest.join(cut, "doc_id").withColumn("text", F.col("kept")).withColumn("n_chars", F.length("kept").cast("long")).select(docs.columns)
+
+
+def hide_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Personal data become pseudonyms of the same format."""
+    shipping.ensure(spark)
+    return pseudonymise(docs, PSEUDONYM_KEY).withColumn("n_chars", F.length("text").cast("long")).select(docs.columns)
+
+
+def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces of sequences of at most 4096 tokens."""
+    shipping.ensure(spark)
+    return pack(docs, _tokenizer_assets.path("word_bpe_49k.json"))
+
+
+STAGES = [("toxicity", reject_toxic), ("ngram_join", drop_near_duplicates), ("suffix_dedup", cut_repeats), ("pii", hide_personal_data), ("packing", pack_sequences)]
+
+
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    shipping.ensure(spark)
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    for name, stage in STAGES:
+        docs = scratch.materialise(stage(spark, docs, sf_dir), f"stage_{name}")
+    return docs

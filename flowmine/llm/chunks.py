@@ -49,7 +49,7 @@ def release() -> None:
 def chunk_table(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
     """Writes the chunk table of docs, bucketed by chunk_id so that joins with answers move only the answers.
 
-    Null texts are empty ones; every row needs an id.
+    Null texts are empty ones; rows without an id take no part.
     """
 
     def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -81,7 +81,7 @@ def chunk_table(docs: DataFrame, id_column: str = "doc_id", text_column: str = "
         if ids:
             yield flush()
 
-    source = docs.select(F.col(id_column).cast("long").alias("doc_id"), F.col(text_column).cast("string").alias("text"))
+    source = docs.select(F.col(id_column).cast("long").alias("doc_id"), F.col(text_column).cast("string").alias("text")).where("doc_id is not null")
     return scratch.materialise(source.mapInArrow(build, CHUNK_SCHEMA), "chunks", bucket_by="chunk_id")
 
 

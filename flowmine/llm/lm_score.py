@@ -12,7 +12,7 @@ normalised: the partition function of every context comes from one batched matri
 common class adds its own share of that class, ``(c + 1) / (N + V + 1)`` over the class's words.
 
 Null and empty texts are the end token alone. Very long texts are scored whole. Rows with equal texts get
-equal scores; an empty table gives an empty result; other columns are ignored.
+equal scores; rows without an id take no part; an empty table gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations

@@ -17,7 +17,7 @@ threshold.  Steps:
    plus what remains is below the need.
 
 Nulls and texts without words give an empty set, linked with nothing.  Repeated rows and ties link as
-any equal sets do; the class id is the smallest doc_id.  An empty table gives an empty result.  Other
+any equal sets do; the class id is the smallest doc_id; rows without an id take no part.  An empty table gives an empty result.  Other
 columns of the input are ignored.
 """
 

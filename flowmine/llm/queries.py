@@ -35,6 +35,14 @@ def op3_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pseudonymise(table(spark, sf_dir, "documents").select("doc_id", "text"), PSEUDONYM_KEY)
 
 
+def op4_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from flowmine import _tokenizer_assets
+
+    from flowmine.llm.pieces import round_trip
+
+    return round_trip(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
+
+
 def op5_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
     from flowmine import _tokenizer_assets
 

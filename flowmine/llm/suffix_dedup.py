@@ -21,7 +21,7 @@ matter, chosen without losing any:
 
 Copies within a chunk collapse before the exchange, so a group of copies costs a range one entry per
 chunk and anchor.  Matches never cross documents.  Null and empty texts have nothing to remove; texts
-shorter than the window stay whole; rows with equal ids never remove each other's bytes; an empty table
+shorter than the window stay whole; rows with equal ids never remove each other's bytes; rows without an id take no part; an empty table
 gives an empty result; other columns are ignored.
 """
 
@@ -245,7 +245,10 @@ def window_hits(rows: np.ndarray, docs: np.ndarray, same_gram: np.ndarray, windo
 
 
 def suffix_dedup(docs: DataFrame, window: int = 50, id_column: str = "doc_id", text_column: str = "text", with_kept: bool = False) -> DataFrame:
-    """(doc_id, n_bytes, n_removed, n_spans, kept_sha256[, kept binary]) per row of docs."""
+    """(doc_id, n_bytes, n_removed, n_spans, kept_sha256[, kept]) per row of docs.
+
+    kept is the remaining text; characters that the removal cut apart are left out of it.
+    """
     width = 10 + 2 * (window - GRAM)
     table = ck.chunk_table(docs, id_column, text_column)
 
@@ -345,9 +348,9 @@ def suffix_dedup(docs: DataFrame, window: int = 50, id_column: str = "doc_id", t
                     mine, lost = raw[offs[d] : offs[d + 1]], gone[offs[d] : offs[d + 1]]
                     kept = mine[~lost].tobytes()
                     spans = int(lost[0]) + int((lost[1:] & ~lost[:-1]).sum()) if len(lost) else 0
-                    out.append((int(ids[d]), len(mine), len(mine) - len(kept), spans, hashlib.sha256(kept).hexdigest()) + ((kept,) if with_kept else ()))
+                    out.append((int(ids[d]), len(mine), len(mine) - len(kept), spans, hashlib.sha256(kept).hexdigest()) + ((kept.decode("utf-8", "ignore"),) if with_kept else ()))
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(c, t) for c, t in zip(zip(*out), [pa.int64()] * 4 + [pa.string(), pa.binary()])],
+                    [pa.array(c, t) for c, t in zip(zip(*out), [pa.int64()] * 4 + [pa.string(), pa.string()])],
                     names=[x.split()[0] for x in _RESULT.split(", ")] + ["kept"] * with_kept,
                 )
 
@@ -355,4 +358,4 @@ def suffix_dedup(docs: DataFrame, window: int = 50, id_column: str = "doc_id", t
         send, "chunk_id long, range int, shared binary, rest binary, docs binary, spots binary, owner binary, items binary"
     )
     found = sent.groupBy("range").applyInArrow(merge, "chunk_id long, found binary")
-    return ck.join_counts(table, found).select("doc_ids", "offsets", "data", "answers0").mapInArrow(cut_out, _RESULT + ", kept binary" * with_kept)
+    return ck.join_counts(table, found).select("doc_ids", "offsets", "data", "answers0").mapInArrow(cut_out, _RESULT + ", kept string" * with_kept)

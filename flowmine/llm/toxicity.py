@@ -263,11 +263,18 @@ def _features(docs: DataFrame, extra: list[str], terms: list[str], weights: np.n
     return docs.select(F.col("text"), *extra).mapInArrow(run, schema)
 
 
-def score(docs: DataFrame, labels: DataFrame, held_out_parts: int = 5, fit_rows: int = FIT_ROWS, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
-    """(doc_id, held_out, score, predicted) per row of docs.
+class ToxicityModel:
+    """A fitted lexicon and regression."""
+
+    def __init__(self, terms: list[str], weights: np.ndarray, regression: np.ndarray):
+        self.terms, self.weights, self.regression = terms, weights, regression
+
+    def probabilities(self, x: np.ndarray) -> np.ndarray:
+        return 1 / (1 + np.exp(-np.clip(self.regression[0] + x @ self.regression[1:], -30, 30)))
+
 
-    Rows whose crc32 of the id modulo held_out_parts is 0 are never learnt from.
-    """
+def fit(docs: DataFrame, labels: DataFrame, held_out_parts: int = 5, fit_rows: int = FIT_ROWS, id_column: str = "doc_id", text_column: str = "text") -> ToxicityModel:
+    """Learns from labelled rows whose crc32 of the id modulo held_out_parts is not 0."""
     source = docs.select(F.col(id_column).cast("long").alias("doc_id"), F.col(text_column).cast("string").alias("text"))
     usable = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("toxic").cast("int").alias("toxic")).where("toxic in (0, 1)").where(bucket_of("doc_id", held_out_parts) != 0).dropDuplicates(["doc_id"])
     n = usable.count()
@@ -280,9 +287,31 @@ def score(docs: DataFrame, labels: DataFrame, held_out_parts: int = 5, fit_rows:
     rows = _features(sample, ["toxic"], terms, weights, lambda x, more: [pa.array(list(x), pa.list_(pa.float64())), more[0].cast(pa.int32())], "x array<double>, y int").collect()
     if rows and 0 < sum(r.y for r in rows) < len(rows):
         fitted = fit_regression(np.array([r.x for r in rows]), np.array([r.y for r in rows], float))
+    return ToxicityModel(terms, weights, fitted)
+
+
+def score(docs: DataFrame, labels: DataFrame, held_out_parts: int = 5, fit_rows: int = FIT_ROWS, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
+    """(doc_id, held_out, score, predicted) per row of docs."""
+    model = fit(docs, labels, held_out_parts, fit_rows, id_column, text_column)
+    source = docs.select(F.col(id_column).cast("long").alias("doc_id"), F.col(text_column).cast("string").alias("text"))
 
     def finish(x, more):
-        p = 1 / (1 + np.exp(-np.clip(fitted[0] + x @ fitted[1:], -30, 30)))
+        p = model.probabilities(x)
         return [more[0], more[1], pa.array(p), pa.array((p >= 0.5).astype(np.int32))]
 
-    return _features(source.withColumn("held_out", bucket_of("doc_id", held_out_parts) == 0), ["doc_id", "held_out"], terms, weights, finish, "doc_id long, held_out boolean, score double, predicted int")
+    return _features(source.withColumn("held_out", bucket_of("doc_id", held_out_parts) == 0), ["doc_id", "held_out"], model.terms, model.weights, finish, "doc_id long, held_out boolean, score double, predicted int")
+
+
+def keep_clean(docs: DataFrame, labels: DataFrame, threshold: float = 0.5, **fitting) -> DataFrame:
+    """The rows of docs that score below the threshold, all columns as they are."""
+    text_column = fitting.get("text_column", "text")
+    model = fit(docs, labels, **fitting)
+    at = docs.columns.index(text_column)
+
+    def run(batches):
+        matcher = Matcher(model.terms)
+        for batch in batches:
+            raw, offs = tk.string_buffers(batch.column(at))
+            yield batch.filter(pa.array(model.probabilities(matcher.features(raw, offs, model.weights)) < threshold))
+
+    return docs.mapInArrow(run, docs.schema)
