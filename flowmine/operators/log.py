@@ -82,12 +82,13 @@ def sequences(instances: DataFrame, ties: str = "order") -> DataFrame:
     """SEQUENCE: one row a case.
 
     A step's s and e are the ranks of its start and end among the case's times. With ties="order" equal
-    times are told apart by `tie`; with "concurrent" they are one time, so the steps overlap.
+    times are told apart by `tie`; with "concurrent" they are one time, so the steps overlap. Durations are
+    closed: an activity that starts when another ends overlaps it.
     """
     if ties not in ("order", "concurrent"):
         raise ValueError(f"ties: {ties!r}")
     point = lambda t: F.struct(F.col(t).alias("t"), (F.col("tie") if ties == "order" else F.lit(0).cast("long")).alias("k"))
-    end = F.when(F.col("t_end") > F.col("t_start"), F.struct(F.col("t_end").alias("t"), F.lit(-1).cast("long").alias("k"))).otherwise(point("t_start"))
+    end = F.when(F.col("t_end") > F.col("t_start"), F.struct(F.col("t_end").alias("t"), F.lit((1 << 63) - 1).cast("long").alias("k"))).otherwise(point("t_start"))
     grouped = instances.groupBy("process", "case_id").agg(F.array_sort(F.collect_list(F.struct(point("t_start").alias("p"), end.alias("q"), "activity", "occ"))).alias("x"))
     times = F.array_sort(F.array_union(F.transform("x", lambda r: r["p"]), F.transform("x", lambda r: r["q"])))
     ranked = grouped.withColumn("times", times)
