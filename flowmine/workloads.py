@@ -1,11 +1,914 @@
-"""Registry of the method queries."""
+"""Registered queries: every method, baseline, measure and operator on the given tables, with DuckDB SQL beside it.
+
+The SQL is written from the definitions (self joins and recursive queries); the Spark side uses arrays,
+bit sets and single aggregates, so that the two can disagree.
+"""
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+from pyspark.sql.window import Window
+
+from flowmine import shipping
+from flowmine.operators import baselines, compare, conditions, conform, graph, log, mine, noise, relations, synth
+from flowmine.sources import tables as T
+
+_QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
+_SQL: dict[str, str] = {}
+
+
+def query(sql: str | None = None):
+    def keep(fn):
+        def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+            shipping.ensure(spark)
+            return fn(spark, sf_dir)
 
-def queries() -> dict:
-    return {}
+        _QUERIES[fn.__name__] = run
+        if sql is not None:
+            _SQL[fn.__name__] = sql
+        return fn
+
+    return keep
+
+
+def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
+    return dict(_QUERIES)
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(_SQL)
+
+
+# ------------------------------------------------------------------ logs, on both sides
+
+
+def events_first(spark, d):
+    return log.sequences(log.first_only(T.events_log(spark, d)))
+
+
+def events_all(spark, d):
+    return log.sequences(T.events_log(spark, d))
+
+
+def orders_runs(spark, d, **options):
+    return log.sequences(T.planted_orders(spark, d, **options))
+
+
+def conversations(spark, d):
+    return log.sequences(T.conversations_log(spark, d))
+
+
+def text(c) -> F.Column:
+    return F.array_join(c, ">")
+
+
+FIGURE_1 = ["AB", "AC", "BE", "CD", "CE", "DE"]
+FIGURE_1_SQL = "(VALUES ('A','B'),('A','C'),('B','E'),('C','D'),('C','E'),('D','E')) f(u, v)"
+
+EVENTS = """ev AS (SELECT 'events' AS process, user_id * 100000 + date_diff('day', DATE '1970-01-01', ts::DATE) AS case_id, event_type AS activity, ts, event_id,
+  row_number() OVER (PARTITION BY user_id, ts::DATE, event_type ORDER BY ts, event_id) AS occ FROM events)"""
+EVENTS_ALL = EVENTS + ", steps AS (SELECT process, case_id, activity, occ, row_number() OVER (PARTITION BY case_id ORDER BY ts, event_id) AS pos FROM ev)"
+EVENTS_FIRST = EVENTS + ", steps AS (SELECT process, case_id, activity, 1 AS occ, row_number() OVER (PARTITION BY case_id ORDER BY ts, event_id) AS pos FROM ev WHERE occ = 1)"
+_PLANTED = """planted AS (SELECT o_orderkey AS case_id, o_orderpriority, o_totalprice, o_custkey,
+  CASE WHEN o_orderpriority = '5-LOW' THEN CASE WHEN o_totalprice > 250000 THEN 'ACDE' ELSE 'ACE' END
+       WHEN o_totalprice > 250000 THEN CASE o_orderkey % 3 WHEN 0 THEN 'ABCDE' WHEN 1 THEN 'ACBDE' ELSE 'ACDBE' END
+       ELSE CASE o_orderkey % 2 WHEN 0 THEN 'ABCE' ELSE 'ACBE' END END AS run FROM orders)"""
+
+
+def planted_sql(swapped: bool = False, segment: bool = False, where: str = "true") -> str:
+    run = "CASE WHEN case_id % 20 = 7 THEN replace(run, 'CD', 'DC') ELSE run END" if swapped else "run"
+    process, source = ("c_mktsegment", "planted JOIN customer ON c_custkey = o_custkey") if segment else ("'orders'", "planted")
+    return f"""{_PLANTED}, runs AS (SELECT {process} AS process, case_id, {run} AS run FROM {source} WHERE {where}),
+    steps AS (SELECT process, case_id, substr(run, i::INT, 1) AS activity, 1 AS occ, i AS pos FROM runs, generate_series(1, 5) g(i) WHERE i <= length(run))"""
+
+
+CONVERSATIONS = """steps AS (SELECT 'conversations' AS process, conv_id AS case_id, role AS activity, row_number() OVER (PARTITION BY conv_id, role ORDER BY turn) AS occ,
+  row_number() OVER (PARTITION BY conv_id ORDER BY turn) AS pos FROM conversations WHERE role IS NOT NULL AND conv_id IS NOT NULL)"""
+PAIRS = """pairs AS (SELECT a.process, {a} AS u, {b} AS v, count(*) AS n FROM steps a JOIN steps b ON a.process = b.process AND a.case_id = b.case_id AND a.pos < b.pos GROUP BY ALL)"""
+
+
+def mined_sql(steps: str, threshold: int = 1, labelled: bool = False, final: str = "SELECT process, u, v FROM kept", components: bool = True, whole: bool = False) -> str:
+    """The general miner as recursive SQL over steps(process, case_id, activity, occ, pos)."""
+    node = (lambda x: f"({x}.activity || ':' || {x}.occ)") if labelled else (lambda x: f"{x}.activity")
+    inside = "r.u IS NULL" if components else "true"
+    sets = (
+        "members AS (SELECT DISTINCT process, 'all' AS s, unnest([u, v]) AS node FROM e4)"
+        if whole
+        else f"""named AS (SELECT process, case_id, string_agg(DISTINCT {node("steps")}, ',' ORDER BY {node("steps")}) AS s FROM steps GROUP BY ALL),
+    members AS (SELECT process, s, unnest(string_split(s, ',')) AS node FROM (SELECT DISTINCT process, s FROM named))"""
+    )
+    return f"""WITH RECURSIVE {steps}, {PAIRS.format(a=node("a"), b=node("b"))},
+    often AS (SELECT * FROM pairs WHERE n >= {threshold}),
+    e3 AS (SELECT p.process, p.u, p.v, p.n FROM often p LEFT JOIN often q ON q.process = p.process AND q.u = p.v AND q.v = p.u WHERE q.u IS NULL AND p.u <> p.v),
+    reach AS (SELECT process, u, v FROM e3 UNION SELECT r.process, r.u, e.v FROM reach r JOIN e3 e ON e.process = r.process AND e.u = r.v),
+    e4 AS (SELECT e.* FROM e3 e LEFT JOIN reach r ON r.process = e.process AND r.u = e.v AND r.v = e.u WHERE {inside}),
+    {sets},
+    own AS (SELECT a.process, a.s, e.u, e.v FROM e4 e JOIN members a ON a.process = e.process AND a.node = e.u JOIN members b ON b.process = e.process AND b.s = a.s AND b.node = e.v),
+    ways AS (SELECT process, s, u, v FROM own UNION SELECT w.process, w.s, w.u, o.v FROM ways w JOIN own o ON o.process = w.process AND o.s = w.s AND o.u = w.v),
+    kept AS (SELECT DISTINCT process, u, v FROM own o WHERE NOT EXISTS (SELECT 1 FROM own x JOIN ways w ON w.process = x.process AND w.s = x.s AND w.u = x.v
+      WHERE x.process = o.process AND x.s = o.s AND x.u = o.u AND w.v = o.v))
+    {final}"""
+
+
+def labelled(edges: DataFrame) -> DataFrame:
+    return edges.select("process", F.concat_ws(":", "u", "uo").alias("u"), F.concat_ws(":", "v", "vo").alias("v"))
+
+
+def arcs(edges: DataFrame) -> DataFrame:
+    return edges.select("process", "u", "v")
+
+
+# ------------------------------------------------------------------ scans, filters, joins, set operations
+
+
+@query(f"WITH {EVENTS} SELECT case_id, activity, occ, epoch_us(ts) AS at, event_id AS tie FROM ev")
+def q_events_log(spark, d):
+    return T.events_log(spark, d).select("case_id", "activity", F.col("occ").cast("long").alias("occ"), F.unix_micros(F.col("t_start").cast("timestamp")).alias("at"), "tie")
+
+
+@query("""SELECT event_id, user_id, event_type, value FROM events WHERE ts >= TIMESTAMP '2024-01-05' AND ts < TIMESTAMP '2024-01-20' AND event_type IN ('click', 'view') AND value BETWEEN 5 AND 60 AND event_type LIKE '%i%' AND user_id IS DISTINCT FROM 3""")
+def q_log_slice(spark, d):
+    ts = F.col("ts")
+    return T.table(spark, d, "events", ["event_id", "ts", "user_id", "event_type", "value"]).where(
+        (ts >= F.lit("2024-01-05").cast("timestamp_ntz")) & (ts < F.lit("2024-01-20").cast("timestamp_ntz")) & F.col("event_type").isin("click", "view") & F.col("value").between(5, 60) & F.col("event_type").like("%i%") & ~F.col("user_id").eqNullSafe(3)
+    ).select("event_id", "user_id", "event_type", "value")
+
+
+_JOINED = "SELECT o_orderpriority AS priority, l_returnflag AS flag, count(*) AS n FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY ALL"
+
+
+@query(_JOINED)
+def q_join_hash(spark, d):
+    o = T.table(spark, d, "orders", ["o_orderkey", "o_orderpriority"]).hint("shuffle_hash")
+    return T.table(spark, d, "lineitem", ["l_orderkey", "l_returnflag"]).join(o, F.col("l_orderkey") == F.col("o_orderkey")).groupBy(F.col("o_orderpriority").alias("priority"), F.col("l_returnflag").alias("flag")).agg(F.count("*").alias("n"))
+
+
+@query(_JOINED)
+def q_join_merge(spark, d):
+    o = T.table(spark, d, "orders", ["o_orderkey", "o_orderpriority"]).hint("merge")
+    return T.table(spark, d, "lineitem", ["l_orderkey", "l_returnflag"]).join(o, F.col("l_orderkey") == F.col("o_orderkey")).groupBy(F.col("o_orderpriority").alias("priority"), F.col("l_returnflag").alias("flag")).agg(F.count("*").alias("n"))
+
+
+@query(f"WITH {planted_sql()} SELECT f.u, f.v, count(*) AS n FROM steps JOIN {FIGURE_1_SQL} ON activity = f.u GROUP BY ALL")
+def q_edge_broadcast(spark, d):
+    e = graph.plain(graph.edges_frame(spark, FIGURE_1)).select("u", "v")
+    return T.planted_orders(spark, d).join(F.broadcast(e), F.col("activity") == F.col("u")).groupBy("u", "v").agg(F.count("*").alias("n"))
+
+
+_LI = "li AS (SELECT l_orderkey AS k, p_type AS a, l_shipdate AS s, l_shipdate + to_days(l_quantity::INT) AS e, l_linenumber::BIGINT * 100000000 + l_partkey AS tie, row_number() OVER (PARTITION BY l_orderkey, p_type ORDER BY l_shipdate, l_linenumber::BIGINT * 100000000 + l_partkey) AS occ FROM lineitem JOIN part ON l_partkey = p_partkey)"
+
+
+@query(f"WITH {_LI} SELECT x.a AS u, y.a AS v, count(*) AS n FROM li x JOIN li y ON x.k = y.k AND x.e < y.s GROUP BY ALL")
+def q_pairs_theta(spark, d):
+    i = T.lineitem_intervals(spark, d)
+    x, y = i.select("case_id", F.col("activity").alias("u"), "t_end"), i.select("case_id", F.col("activity").alias("v"), "t_start")
+    return x.join(y, "case_id").where("t_end < t_start").groupBy("u", "v").agg(F.count("*").alias("n"))
+
+
+@query(f"WITH {_LI} SELECT least(x.a, y.a) AS u, greatest(x.a, y.a) AS v, count(*) AS n FROM li x JOIN li y ON x.k = y.k AND x.s <= y.e AND y.s <= x.e AND (x.a, x.occ) < (y.a, y.occ) GROUP BY ALL")
+def q_overlap(spark, d):
+    p = relations.pair_stats(log.sequences(T.lineitem_intervals(spark, d)), labelled=True)
+    return p.groupBy("u", "v").agg(F.sum("n_overlap").alias("n")).where("n > 0")
+
+
+@query("""SELECT e.event_id, p.event_id AS last_purchase, round(p.value, 6) AS value FROM (SELECT * FROM events WHERE event_type = 'error') e
+ASOF LEFT JOIN (SELECT * FROM events WHERE event_type = 'purchase') p ON e.user_id = p.user_id AND e.ts >= p.ts""")
+def q_asof(spark, d):
+    ev = T.table(spark, d, "events", ["event_id", "ts", "user_id", "event_type", "value"]).where(F.col("event_type").isin("error", "purchase"))
+    before = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1)
+    bought = F.when(F.col("event_type") == "purchase", F.struct("event_id", "value"))
+    return ev.withColumn("p", F.last(bought, ignorenulls=True).over(before)).where("event_type = 'error'").select("event_id", F.col("p.event_id").alias("last_purchase"), F.round("p.value", 6).alias("value"))
+
+
+@query(f"WITH {EVENTS_FIRST}, {PAIRS.format(a='a.activity', b='b.activity')} SELECT a.u, a.v, a.n AS n_before, b.n AS n_after FROM pairs a JOIN pairs b ON a.u = b.v AND a.v = b.u WHERE a.u < a.v")
+def q_two_way(spark, d):
+    return relations.two_way(relations.pair_stats(events_first(spark, d))).select("u", "v", "n_before", "n_after")
+
+
+@query(f"WITH {EVENTS} SELECT DISTINCT case_id FROM ev WHERE case_id NOT IN (SELECT case_id FROM ev WHERE activity = 'error')")
+def q_runs_without(spark, d):
+    i = T.events_log(spark, d).select("case_id", "activity")
+    return i.select("case_id").distinct().join(i.where("activity = 'error'"), "case_id", "left_anti")
+
+
+_DIFF = f"""SELECT coalesce(k.u, f.u) AS u, coalesce(k.v, f.v) AS v, CASE WHEN k.u IS NULL THEN 'missing' WHEN f.u IS NULL THEN 'extra' ELSE 'common' END AS status FROM kept k FULL JOIN {FIGURE_1_SQL} ON k.u = f.u AND k.v = f.v"""
+
+
+def _noisy(spark, d, threshold):
+    return mine.general_dag(orders_runs(spark, d, swap_every=20), threshold=threshold)
+
+
+def _figure(spark):
+    return graph.edges_frame(spark, FIGURE_1, "orders")
+
+
+@query(mined_sql(planted_sql(swapped=True), final=_DIFF))
+def q_edge_diff(spark, d):
+    return compare.edge_diff(_noisy(spark, d, 1), _figure(spark)).select("u", "v", "status")
+
+
+_COUNTS = f"WITH {EVENTS_FIRST}, {PAIRS.format(a='a.activity', b='b.activity')} SELECT u, v, n FROM pairs"
+
+
+@query(_COUNTS)
+def q_pairs_selfjoin(spark, d):
+    s = events_first(spark, d).select("case_id", F.posexplode(log.acts()).alias("i", "a"))
+    x, y = s.select("case_id", F.col("i").alias("i"), F.col("a").alias("u")), s.select("case_id", F.col("i").alias("j"), F.col("a").alias("v"))
+    return x.join(y, "case_id").where("i < j").groupBy("u", "v").agg(F.count("*").alias("n"))
+
+
+@query(_COUNTS)
+def q_pairs_array(spark, d):
+    return relations.surviving(relations.pair_stats(events_first(spark, d))).select("u", "v", F.col("support").alias("n"))
+
+
+@query(f"WITH {EVENTS}, o AS (SELECT o_custkey AS case_id, o_orderpriority AS activity FROM orders) SELECT process, activity, count(*) AS n FROM (SELECT process, activity FROM ev UNION ALL SELECT 'orders', activity FROM o) GROUP BY ALL")
+def q_union_log(spark, d):
+    return T.events_log(spark, d).unionByName(T.orders_log(spark, d)).groupBy("process", "activity").agg(F.count("*").alias("n"))
+
+
+@query(mined_sql(planted_sql(swapped=True), final=f"SELECT u, v FROM kept INTERSECT SELECT u, v FROM {FIGURE_1_SQL}"))
+def q_edges_common(spark, d):
+    return _noisy(spark, d, 1).select("u", "v").intersect(_figure(spark).select("u", "v"))
+
+
+@query(mined_sql(planted_sql(swapped=True), final=f"SELECT u, v FROM {FIGURE_1_SQL} EXCEPT SELECT u, v FROM kept"))
+def q_edges_missing(spark, d):
+    return _figure(spark).select("u", "v").exceptAll(_noisy(spark, d, 1).select("u", "v"))
+
+
+# ------------------------------------------------------------------ aggregates, windows, sorts
+
+
+@query(f"WITH {planted_sql()}, {PAIRS.format(a='a.activity', b='b.activity')} SELECT u, v, n FROM pairs")
+def q_pair_counts(spark, d):
+    return relations.surviving(relations.pair_stats(orders_runs(spark, d))).select("u", "v", F.col("support").alias("n"))
+
+
+_RUNS = "runs AS (SELECT process, case_id, string_agg(activity, '>' ORDER BY pos) AS run, count(*) AS len FROM steps GROUP BY ALL)"
+
+
+@query(f"WITH {EVENTS_FIRST}, {_RUNS} SELECT run, count(*) AS n_cases FROM runs GROUP BY run")
+def q_variants(spark, d):
+    return log.variants(events_first(spark, d)).select(text(log.acts()).alias("run"), "n_cases")
+
+
+@query(f"WITH {EVENTS_FIRST}, {_RUNS} SELECT case_id, run FROM runs")
+def q_sequences(spark, d):
+    return events_first(spark, d).select("case_id", text(log.acts()).alias("run"))
+
+
+@query(
+    f"""WITH {EVENTS_ALL}, {_RUNS}, sets AS (SELECT case_id, string_agg(DISTINCT activity, ',' ORDER BY activity) AS s FROM steps GROUP BY ALL)
+    SELECT (SELECT count(*) FROM runs) AS n_cases, (SELECT count(DISTINCT run) FROM runs) AS n_variants, (SELECT count(DISTINCT s) FROM sets) AS n_sets, (SELECT count(*) FROM steps) AS n_events,
+    (SELECT max(len) FROM runs)::BIGINT AS longest, (SELECT max(occ) FROM steps)::BIGINT AS max_repeat, (SELECT count(DISTINCT activity) FROM steps) AS n_vertices"""
+)
+def q_profile(spark, d):
+    return log.profile(events_all(spark, d)).drop("process")
+
+
+def _all_logs(spark, d):
+    return T.events_log(spark, d).unionByName(T.orders_log(spark, d)).unionByName(T.conversations_log(spark, d).withColumns({"t_start": F.lit(None).cast("timestamp_ntz"), "t_end": F.lit(None).cast("timestamp_ntz")}))
+
+
+_ALL = f"{EVENTS}, al AS (SELECT process, activity FROM ev UNION ALL SELECT 'orders', o_orderpriority FROM orders UNION ALL SELECT 'conversations', role FROM conversations WHERE role IS NOT NULL)"
+
+
+@query(f"WITH {_ALL} SELECT process, activity, count(*) AS n FROM al GROUP BY ROLLUP (process, activity)")
+def q_profile_rollup(spark, d):
+    return _all_logs(spark, d).rollup("process", "activity").agg(F.count("*").alias("n"))
+
+
+@query(f"WITH {_ALL} SELECT process, activity, count(*) AS n, grouping(process, activity)::BIGINT AS level FROM al GROUP BY CUBE (process, activity)")
+def q_profile_cube(spark, d):
+    return _all_logs(spark, d).cube("process", "activity").agg(F.count("*").alias("n"), F.grouping_id().alias("level"))
+
+
+@query(f"WITH {EVENTS}, t AS (SELECT case_id, epoch_us(max(ts)) - epoch_us(min(ts)) AS us FROM ev GROUP BY case_id) SELECT count(*) AS n, round(quantile_cont(us, 0.5), 6) AS median_us, round(quantile_cont(us, 0.9), 6) AS p90_us, max(us) AS max_us FROM t")
+def q_case_duration(spark, d):
+    us = lambda c: F.unix_micros(F.col(c).cast("timestamp"))
+    t = T.events_log(spark, d).groupBy("case_id").agg((F.max(us("t_end")) - F.min(us("t_start"))).alias("us"))
+    return t.agg(F.count("*").alias("n"), F.round(F.percentile("us", F.lit(0.5)), 6).alias("median_us"), F.round(F.percentile("us", F.lit(0.9)), 6).alias("p90_us"), F.max("us").alias("max_us"))
+
+
+def pair_sql(steps: str) -> str:
+    return f"""WITH {steps} SELECT a.activity AS u, b.activity AS v, count(*) FILTER (a.pos < b.pos) AS n_before, count(*) FILTER (a.pos > b.pos) AS n_after, 0::BIGINT AS n_overlap, count(*) AS n_together
+    FROM steps a JOIN steps b ON a.process = b.process AND a.case_id = b.case_id AND a.activity < b.activity GROUP BY ALL"""
+
+
+@query(pair_sql(EVENTS_FIRST))
+def q_pair_stats(spark, d):
+    return relations.pair_stats(events_first(spark, d)).drop("process", "uo", "vo")
+
+
+@query(f"""WITH {planted_sql()}, {PAIRS.format(a="a.activity", b="b.activity")} SELECT u, coalesce(max(n) FILTER (v = 'A'), 0) AS a, coalesce(max(n) FILTER (v = 'B'), 0) AS b, coalesce(max(n) FILTER (v = 'C'), 0) AS c, coalesce(max(n) FILTER (v = 'D'), 0) AS d, coalesce(max(n) FILTER (v = 'E'), 0) AS e FROM pairs GROUP BY u""")
+def q_footprint(spark, d):
+    e = relations.surviving(relations.pair_stats(orders_runs(spark, d)))
+    wide = e.groupBy("u").pivot("v", list("ABCDE")).agg(F.max("support"))
+    return wide.select("u", *(F.coalesce(F.col(c), F.lit(0)).alias(c.lower()) for c in "ABCDE"))
+
+
+@query(f"WITH {EVENTS_ALL} SELECT case_id, arg_min(activity, pos) AS first, arg_max(activity, pos) AS last, bool_and(activity <> 'error') AS clean FROM steps GROUP BY case_id")
+def q_first_last(spark, d):
+    i, order = T.events_log(spark, d), F.struct("t_start", "tie")
+    return i.groupBy("case_id").agg(F.min_by("activity", order).alias("first"), F.max_by("activity", order).alias("last"), F.bool_and(F.col("activity") != "error").alias("clean"))
+
+
+@query(f"WITH {CONVERSATIONS} SELECT case_id, activity, occ, pos FROM steps")
+def q_label_instances(spark, d):
+    return log.label_instances(conversations(spark, d)).select("case_id", F.explode("steps").alias("s")).select("case_id", "s.activity", F.col("s.occ").cast("long").alias("occ"), F.col("s.s").cast("long").alias("pos"))
+
+
+@query(f"WITH {EVENTS_ALL} SELECT a.activity AS u, b.activity AS v, count(*) AS support FROM steps a JOIN steps b ON a.case_id = b.case_id AND b.pos = a.pos + 1 GROUP BY ALL")
+def q_directly_follows(spark, d):
+    order = Window.partitionBy("case_id").orderBy("t_start", "tie")
+    return T.events_log(spark, d).select(F.col("activity").alias("u"), F.lead("activity").over(order).alias("v")).where("v is not null").groupBy("u", "v").agg(F.count("*").alias("support"))
+
+
+@query(f"WITH {EVENTS_ALL} SELECT case_id, pos, (SELECT coalesce(string_agg(DISTINCT b.activity, ',' ORDER BY b.activity), '') FROM steps b WHERE b.case_id = a.case_id AND b.pos < a.pos) AS before FROM steps a")
+def q_prefix_sets(spark, d):
+    order = Window.partitionBy("case_id").orderBy("t_start", "tie")
+    before = F.collect_set("activity").over(order.rowsBetween(Window.unboundedPreceding, -1))
+    return T.events_log(spark, d).select("case_id", F.row_number().over(order).cast("long").alias("pos"), F.array_join(F.array_sort(before), ",").alias("before"))
+
+
+@query("SELECT event_id, count(*) OVER (PARTITION BY event_type ORDER BY epoch_us(ts) RANGE BETWEEN 86400000000 PRECEDING AND CURRENT ROW) AS n FROM events")
+def q_rolling_rate(spark, d):
+    w = Window.partitionBy("event_type").orderBy(F.unix_micros(F.col("ts").cast("timestamp"))).rangeBetween(-86_400_000_000, 0)
+    return T.table(spark, d, "events", ["event_id", "ts", "event_type"]).select("event_id", F.count("*").over(w).alias("n"))
+
+
+@query("""WITH x AS (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) > INTERVAL 12 HOURS THEN 1 ELSE 0 END AS new FROM events),
+y AS (SELECT user_id, event_id, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS k FROM x) SELECT user_id * 100000 + k::BIGINT AS case_id, count(*) AS n, min(event_id) AS first FROM y GROUP BY ALL""")
+def q_sessions(spark, d):
+    return T.events_log(spark, d, "session", "12 hours").groupBy("case_id").agg(F.count("*").alias("n"), F.min("tie").alias("first"))
+
+
+@query(f"WITH {EVENTS_FIRST}, {_RUNS} SELECT run, count(*) AS n_cases FROM runs GROUP BY run ORDER BY n_cases DESC, run LIMIT 10")
+def q_top_variants(spark, d):
+    return log.variants(events_first(spark, d)).select(text(log.acts()).alias("run"), "n_cases").orderBy(F.desc("n_cases"), "run").limit(10)
+
+
+@query(f"WITH {planted_sql(segment=True)}, v AS (SELECT process, run, count(*) AS n_cases FROM runs GROUP BY ALL) SELECT process, run, n_cases, rank FROM (SELECT *, row_number() OVER (PARTITION BY process ORDER BY n_cases DESC, run) AS rank FROM v) WHERE rank <= 3")
+def q_topk_per_process(spark, d):
+    v = log.variants(orders_runs(spark, d, by_segment=True)).select("process", F.array_join(log.acts(), "").alias("run"), "n_cases")
+    order = Window.partitionBy("process").orderBy(F.desc("n_cases"), "run")
+    return v.withColumn("rank", F.row_number().over(order).cast("long")).where("rank <= 3")
+
+
+# ------------------------------------------------------------------ scalar functions
+
+
+@query(f"WITH {CONVERSATIONS}, {_RUNS} SELECT upper(run) AS run, substr(run, 1, 9) AS head, count(*) AS n FROM runs GROUP BY ALL")
+def q_variant_text(spark, d):
+    v = log.variants(conversations(spark, d)).withColumn("t", text(log.acts()))
+    return v.groupBy(F.upper("t").alias("run"), F.substring("t", 1, 9).alias("head")).agg(F.sum("n_cases").alias("n"))
+
+
+@query("SELECT page_id, regexp_extract(url, '^https?://([^/]+)', 1) AS host, regexp_extract(url, '^https?://[^/]+/([^/?#]*)', 1) AS part FROM pages")
+def q_url_path(spark, d):
+    return T.table(spark, d, "pages", ["page_id", "url"]).select("page_id", F.regexp_extract("url", "^https?://([^/]+)", 1).alias("host"), F.regexp_extract("url", "^https?://[^/]+/([^/?#]*)", 1).alias("part"))
+
+
+_GRID = "grid AS (SELECT n_nationkey AS k, (n_nationkey + 1) * 40 AS m, (n_nationkey + 1) / 60.0 AS eps FROM nation)"
+
+
+def _grid(spark, d):
+    k = F.col("n_nationkey").cast("long")
+    return T.table(spark, d, "nation", ["n_nationkey"]).select(k.alias("k"), ((k + 1) * 40).alias("m"), ((k + 1) / 60.0).alias("eps"))
+
+
+@query(f"WITH {_GRID} SELECT k::BIGINT AS k, m::BIGINT AS m, round(eps, 6) AS eps, round(m * ln(2) / (ln(2) - ln(eps)), 6) AS t FROM grid")
+def q_best_threshold(spark, d):
+    return _grid(spark, d).select("k", "m", F.round("eps", 6).alias("eps"), F.round(noise.best_threshold_column(F.col("m"), F.col("eps")), 6).alias("t"))
+
+
+@query(f"WITH {EVENTS_ALL} SELECT case_id, activity, max(occ) AS n FROM steps GROUP BY ALL HAVING max(occ) > 1")
+def q_repeat_counts(spark, d):
+    counts = F.aggregate(log.acts(), F.create_map().cast("map<string,int>"), lambda m, a: F.map_concat(F.map_filter(m, lambda k, _: k != a), F.create_map(a, F.coalesce(F.try_element_at(m, a), F.lit(0)) + 1)))
+    return events_all(spark, d).select("case_id", F.explode(F.map_filter(counts, lambda _, n: n > 1)).alias("activity", "n")).withColumn("n", F.col("n").cast("long"))
+
+
+@query("SELECT event_id, round(value, 6) AS value, (props::JSON ->> '$.k')::BIGINT AS k FROM events")
+def q_outputs(spark, d):
+    o = T.events_log(spark, d).select(F.col("tie").alias("event_id"), "outputs")
+    return o.select("event_id", F.round(F.get("outputs", F.lit(0)), 6).alias("value"), F.get("outputs", F.lit(1)).cast("long").alias("k"))
+
+
+@query(mined_sql(planted_sql()))
+def q_planted_edges(spark, d):
+    return arcs(mine.mine(orders_runs(spark, d)))
+
+
+# ------------------------------------------------------------------ methods
+
+_SEQ = "SELECT process, case_id, string_agg(activity, '>' ORDER BY pos) AS run FROM steps GROUP BY process, case_id"
+
+
+@query(f"WITH {EVENTS_ALL} {_SEQ}")
+def m_events_sequences(spark, d):
+    return events_all(spark, d).select("process", "case_id", text(log.acts()).alias("run"))
+
+
+@query(f"WITH {EVENTS_ALL}, {_RUNS} SELECT run, count(*) AS n_cases FROM runs GROUP BY run")
+def m_events_variants(spark, d):
+    return log.variants(events_all(spark, d), compress="auto").groupBy(text(log.acts()).alias("run")).agg(F.sum("n_cases").alias("n_cases"))
+
+
+@query(pair_sql(planted_sql()))
+def m_pair_stats(spark, d):
+    return relations.pair_stats(orders_runs(spark, d)).drop("process", "uo", "vo")
+
+
+@query(
+    f"""WITH {_LI} SELECT x.a || ':' || x.occ AS u, y.a || ':' || y.occ AS v, count(*) FILTER (x.e < y.s) AS n_before, count(*) FILTER (y.e < x.s) AS n_after, count(*) FILTER (x.s <= y.e AND y.s <= x.e) AS n_overlap, count(*) AS n_together
+    FROM li x JOIN li y ON x.k = y.k AND (x.a, x.occ) < (y.a, y.occ) GROUP BY ALL"""
+)
+def m_pair_overlap(spark, d):
+    p = relations.pair_stats(log.sequences(T.lineitem_intervals(spark, d)), labelled=True)
+    return p.select(F.concat_ws(":", "u", "uo").alias("u"), F.concat_ws(":", "v", "vo").alias("v"), "n_before", "n_after", "n_overlap", "n_together")
+
+
+@query(f"WITH {planted_sql(swapped=True)}, {PAIRS.format(a='a.activity', b='b.activity')} SELECT a.u, a.v, least(a.n, b.n) AS minority FROM pairs a JOIN pairs b ON a.u = b.v AND a.v = b.u WHERE a.u < a.v")
+def m_two_way(spark, d):
+    return relations.two_way(relations.pair_stats(orders_runs(spark, d, swap_every=20))).select("u", "v", F.least("n_before", "n_after").alias("minority"))
+
+
+@query(
+    f"""WITH RECURSIVE {planted_sql()}, {PAIRS.format(a="a.activity", b="b.activity")},
+    f AS (SELECT a.u, a.v FROM pairs a LEFT JOIN pairs b ON a.u = b.v AND a.v = b.u WHERE b.u IS NULL),
+    c AS (SELECT u, v FROM f UNION SELECT c.u, f.v FROM c JOIN f ON c.v = f.u),
+    a AS (SELECT least(u, v) AS u, greatest(u, v) AS v FROM pairs UNION SELECT least(u, v), greatest(u, v) FROM c)
+    SELECT a.u, a.v, CASE WHEN x.u IS NOT NULL AND y.u IS NOT NULL THEN 'independent both ways' WHEN x.u IS NOT NULL THEN 'v after u' WHEN y.u IS NOT NULL THEN 'u after v' ELSE 'independent' END AS relation
+    FROM a LEFT JOIN c x ON x.u = a.u AND x.v = a.v LEFT JOIN c y ON y.u = a.v AND y.v = a.u"""
+)
+def m_dependence_footprint(spark, d):
+    return relations.dependence(relations.pair_stats(orders_runs(spark, d))).select("u", "v", "relation")
+
+
+def _nation_graph(spark, d, acyclic: bool):
+    n = T.table(spark, d, "nation", ["n_nationkey"])
+    i, j = n.select(F.col("n_nationkey").cast("long").alias("i")), n.select(F.col("n_nationkey").cast("long").alias("j"))
+    arc = (F.col("i") * F.col("i") + 3 * F.col("j")) % 7 == 0
+    e = i.join(j, (F.col("i") < F.col("j")) if acyclic else (F.col("i") != F.col("j"))).where(arc)
+    name = lambda c: F.lpad(F.col(c).cast("string"), 2, "0")
+    return e.select(F.lit("nation").alias("process"), name("i").alias("u"), name("j").alias("v"))
+
+
+def _nation_sql(acyclic: bool) -> str:
+    return f"""g AS (SELECT lpad(a.n_nationkey::VARCHAR, 2, '0') AS u, lpad(b.n_nationkey::VARCHAR, 2, '0') AS v FROM nation a JOIN nation b ON a.n_nationkey {"<" if acyclic else "<>"} b.n_nationkey
+    WHERE (a.n_nationkey * a.n_nationkey + 3 * b.n_nationkey) % 7 = 0), r AS (SELECT u, v FROM g UNION SELECT r.u, g.v FROM r JOIN g ON r.v = g.u)"""
+
+
+@query(f"WITH RECURSIVE {_nation_sql(False)} SELECT u, v FROM r")
+def m_closure(spark, d):
+    return graph.closure(_nation_graph(spark, d, False)).select("u", "v")
+
+
+@query(f"WITH RECURSIVE {_nation_sql(False)} SELECT u, v FROM r")
+def m_closure_spark(spark, d):
+    return graph.closure(_nation_graph(spark, d, False), backend="spark").select("u", "v")
+
+
+_SCC = "SELECT node, coalesce((SELECT min(a.v) FROM r a JOIN r b ON a.u = b.v AND a.v = b.u WHERE a.u = node), node) AS component FROM (SELECT u AS node FROM g UNION SELECT v FROM g)"
+
+
+@query(f"WITH RECURSIVE {_nation_sql(False)} {_SCC}")
+def m_scc(spark, d):
+    return graph.scc(_nation_graph(spark, d, False)).select("node", "component")
+
+
+@query(f"WITH RECURSIVE {_nation_sql(False)} {_SCC}")
+def m_scc_spark(spark, d):
+    return graph.scc(_nation_graph(spark, d, False), backend="spark").select("node", "component")
+
+
+@query(f"WITH RECURSIVE {_nation_sql(False)} SELECT u, v FROM g WHERE NOT EXISTS (SELECT 1 FROM r WHERE r.u = g.v AND r.v = g.u)")
+def m_drop_intra_scc(spark, d):
+    return graph.drop_intra_scc(_nation_graph(spark, d, False)).select("u", "v")
+
+
+_REDUCED = f"WITH RECURSIVE {_nation_sql(True)} SELECT u, v FROM g WHERE NOT EXISTS (SELECT 1 FROM g x JOIN r ON r.u = x.v WHERE x.u = g.u AND r.v = g.v)"
+
+
+@query(_REDUCED)
+def m_reduction(spark, d):
+    return graph.transitive_reduction(_nation_graph(spark, d, True)).select("u", "v")
+
+
+@query(_REDUCED)
+def m_reduction_by_definition(spark, d):
+    return graph.reduce_by_definition(_nation_graph(spark, d, True)).select("u", "v")
+
+
+@query(
+    f"WITH RECURSIVE {_nation_sql(True)}, p AS (SELECT u AS node, 0 AS level FROM (SELECT u FROM g UNION SELECT v FROM g) UNION SELECT g.v, p.level + 1 FROM p JOIN g ON g.u = p.node) SELECT node, max(level)::BIGINT AS level FROM p GROUP BY node"
+)
+def m_topological_order(spark, d):
+    return graph.topological_order(_nation_graph(spark, d, True)).select("node", F.col("level").cast("long").alias("level"))
+
+
+def _complete(spark, d):
+    return orders_runs(spark, d).where(F.size("steps") == 5)
+
+
+@query(mined_sql(planted_sql(where="length(run) = 5"), whole=True))
+def m_special_dag(spark, d):
+    return arcs(mine.special_dag(_complete(spark, d)))
+
+
+@query(mined_sql(planted_sql(), final="SELECT process, u, v FROM e4"))
+def m_dependency_graph(spark, d):
+    return arcs(mine.dependency_graph(orders_runs(spark, d)))
+
+
+@query(mined_sql(planted_sql(), final="SELECT k.process, k.u, k.v, e.n AS support FROM kept k JOIN e4 e USING (process, u, v)"))
+def m_general_dag(spark, d):
+    return graph.plain(mine.general_dag(orders_runs(spark, d)))
+
+
+@query(mined_sql(planted_sql(segment=True)))
+def m_general_dag_by_segment(spark, d):
+    return arcs(mine.general_dag(orders_runs(spark, d, by_segment=True)))
+
+
+@query(mined_sql(planted_sql(segment=True)))
+def m_planner_by_segment(spark, d):
+    from flowmine.plans import planner
+
+    return arcs(planner.run(T.planted_orders(spark, d, by_segment=True)))
+
+
+def _noise_query(threshold: int) -> None:
+    def run(spark, d):
+        return arcs(_noisy(spark, d, threshold))
+
+    run.__name__ = f"m_noise_T{threshold}"
+    query(mined_sql(planted_sql(swapped=True), threshold))(run)
+
+
+for _t in (1, 200, 268, 269, 400, 800, 2500, 5000):
+    _noise_query(_t)
+
+
+@query(mined_sql(EVENTS_FIRST, 300))
+def m_noise_overshoot(spark, d):
+    return arcs(mine.general_dag(events_first(spark, d), threshold=300))
+
+
+@query(mined_sql(EVENTS_FIRST))
+def m_independent_events(spark, d):
+    return arcs(mine.general_dag(events_first(spark, d)))
+
+
+_PRIORITIES = """f AS (SELECT o_custkey, o_orderpriority, o_orderdate, o_orderkey, row_number() OVER (PARTITION BY o_custkey, o_orderpriority ORDER BY o_orderdate, o_orderkey) AS k FROM orders),
+steps AS (SELECT 'orders' AS process, o_custkey AS case_id, o_orderpriority AS activity, 1 AS occ, row_number() OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) AS pos FROM f WHERE k = 1)"""
+
+
+@query(mined_sql(_PRIORITIES))
+def m_independent_priorities(spark, d):
+    return arcs(mine.general_dag(log.sequences(log.first_only(T.orders_log(spark, d)))))
+
+
+_TYPES = f"""{_LI}, steps AS (SELECT 'lineitem' AS process, k AS case_id, a AS activity, 1 AS occ, row_number() OVER (PARTITION BY k ORDER BY s, tie) AS pos FROM li WHERE occ = 1)"""
+
+
+@query(pair_sql(_TYPES))
+def m_independent_parts(spark, d):
+    return relations.pair_stats(log.sequences(T.lineitem_first(spark, d))).drop("process", "uo", "vo")
+
+
+@query(
+    f"""WITH {planted_sql(swapped=True)}, {PAIRS.format(a="a.activity", b="b.activity")}, t AS (SELECT a.u, a.v, a.n, coalesce(b.n, 0) AS m FROM pairs a LEFT JOIN pairs b ON a.u = b.v AND a.v = b.u)
+    SELECT u, v, n AS support FROM t WHERE n >= 0.05 * (n + m) AND NOT (m >= 1 AND m >= 0.05 * (n + m))"""
+)
+def m_noise_relative(spark, d):
+    return relations.cancel_two_way(relations.pair_stats(orders_runs(spark, d, swap_every=20)), 0.05).select("u", "v", "support")
+
+
+@query(f"WITH {planted_sql(swapped=True)}, {PAIRS.format(a='a.activity', b='b.activity')} SELECT round(sum(least(a.n, b.n)) / sum(a.n + b.n), 6) AS eps FROM pairs a JOIN pairs b ON a.u = b.v AND a.v = b.u WHERE a.u < a.v AND least(a.n, b.n) <= 0.2 * (a.n + b.n)")
+def m_estimate_eps(spark, d):
+    return noise.estimate_eps(relations.pair_stats(orders_runs(spark, d, swap_every=20))).select(F.round("eps", 6).alias("eps"))
+
+
+@query(f"WITH {_GRID} SELECT k::BIGINT AS k, round(m * ln(2) / (ln(2) - ln(eps)), 6) AS t FROM grid WHERE eps < 0.5")
+def m_best_threshold(spark, d):
+    return _grid(spark, d).where("eps < 0.5").select("k", F.round(noise.best_threshold_column(F.col("m"), F.col("eps")), 6).alias("t"))
+
+
+@query(
+    f"""WITH {_GRID}, x AS (SELECT k, m, eps, ceil(m * ln(2) / (ln(2) - ln(eps))) AS t FROM grid WHERE eps < 0.5), y AS (SELECT *, lgamma(m + 1) - lgamma(t + 1) - lgamma(m - t + 1) AS c FROM x)
+    SELECT k::BIGINT AS k, round(c + t * ln(eps), 4) AS log_false_break, round(c - (m - t) * ln(2), 4) AS log_false_edge FROM y"""
+)
+def m_error_bounds(spark, d):
+    g = _grid(spark, d).where("eps < 0.5")
+    g = g.withColumn("t", F.ceil(noise.best_threshold_column(F.col("m"), F.col("eps"))))
+    return noise.error_bounds(g).select("k", F.round("log_false_break", 4).alias("log_false_break"), F.round("log_false_edge", 4).alias("log_false_edge"))
+
+
+@query(mined_sql(CONVERSATIONS, labelled=True))
+def m_cyclic_labelled(spark, d):
+    return labelled(mine.cyclic_labelled(conversations(spark, d)))
+
+
+_MERGED = "SELECT DISTINCT process, split_part(u, ':', 1) AS u, split_part(v, ':', 1) AS v FROM kept WHERE split_part(u, ':', 1) <> split_part(v, ':', 1)"
+
+
+@query(mined_sql(CONVERSATIONS, labelled=True, final=_MERGED))
+def m_cyclic_merged(spark, d):
+    return arcs(mine.cyclic(conversations(spark, d)))
+
+
+@query(mined_sql(EVENTS_ALL, labelled=True))
+def m_cyclic_events(spark, d):
+    return labelled(mine.cyclic_labelled(events_all(spark, d)))
+
+
+@query(f"WITH {EVENTS_FIRST}, {_RUNS} SELECT '__begin__>' || run || '>__finish__' AS run, count(*) AS n_cases FROM runs GROUP BY run")
+def m_terminals(spark, d):
+    return log.add_terminals(log.variants(events_first(spark, d))).select(text(log.acts()).alias("run"), "n_cases")
+
+
+_TRAINING = f"""{planted_sql()}, t AS (SELECT f.u, f.v, p.case_id, CASE WHEN f.u = 'A' THEN substr(o_orderpriority, 1, 1)::DOUBLE ELSE o_totalprice END AS x, contains(p.run, f.v)::INT AS label
+FROM planted p JOIN {FIGURE_1_SQL} ON f.u IN ('A', 'C') AND contains(p.run, f.u))"""
+
+
+def _training(spark, d):
+    return conditions.training_set(T.planted_orders(spark, d), graph.edges_frame(spark, FIGURE_1, "orders"))
+
+
+@query(f"WITH {_TRAINING} SELECT u, v, case_id, round(x, 6) AS x, label::BIGINT AS label FROM t")
+def m_training_set(spark, d):
+    return _training(spark, d).select("u", "v", "case_id", F.round(F.get("features", F.lit(0)), 6).alias("x"), F.col("label").cast("long").alias("label"))
+
+
+@query(
+    f"""WITH {_TRAINING}, g AS (SELECT u, v, x, count(*) AS n, sum(label) AS pos FROM t GROUP BY ALL),
+    r AS (SELECT u, v, x, sum(n) OVER w AS n, sum(pos) OVER w AS p, sum(n) OVER e AS total, sum(pos) OVER e AS tp FROM g WINDOW w AS (PARTITION BY u, v ORDER BY x), e AS (PARTITION BY u, v)),
+    s AS (SELECT u, v, x, total, n - p + tp - p AS good, row_number() OVER (PARTITION BY u, v ORDER BY n - p + tp - p DESC, x) AS k FROM r)
+    SELECT u, v, round(x, 6) AS threshold, total::BIGINT AS n, good::BIGINT AS good FROM s WHERE k = 1"""
+)
+def m_condition_stump(spark, d):
+    return conditions.stump(_training(spark, d)).select("u", "v", F.round("threshold", 6).alias("threshold"), "n", F.col("right").alias("good"))
+
+
+@query(f"WITH {_TRAINING} SELECT u, v, sum(label)::BIGINT AS tp, 0::BIGINT AS fp, 0::BIGINT AS fn, (count(*) - sum(label))::BIGINT AS tn FROM t GROUP BY ALL")
+def m_condition_rules(spark, d):
+    t = _training(spark, d)
+    return conditions.evaluate(t, conditions.rules(spark, conditions.learn(t))).drop("process", "accuracy")
+
+
+@query(f"WITH {_TRAINING} SELECT u, v, count(*) AS n, sum(label)::BIGINT AS n_pos, round(greatest(avg(label), 1 - avg(label)), 6) AS accuracy FROM t GROUP BY ALL")
+def m_condition_majority(spark, d):
+    return conditions.majority(_training(spark, d)).select("u", "v", "n", "n_pos", F.round("accuracy", 6).alias("accuracy"))
+
+
+def _points(df: DataFrame, key: str, features, label) -> DataFrame:
+    return df.select(F.lit("w").alias("process"), F.lit("U").alias("u"), F.lit("V").alias("v"), F.col(key).cast("long").alias("case_id"), features.alias("features"), label.cast("int").alias("label"))
+
+
+@query()
+def m_condition_embeddings(spark, d):
+    e = T.table(spark, d, "embeddings", ["vec_id", "embedding", "label"])
+    t = _points(e, "vec_id", F.col("embedding").cast("array<double>"), F.col("label") < 5)
+    return conditions.evaluate(t, conditions.rules(spark, conditions.learn(t, min_leaf=5)))
+
+
+@query()
+def m_condition_labels(spark, d):
+    x = T.table(spark, d, "documents", ["doc_id", "n_chars"]).join(T.table(spark, d, "labels", ["doc_id", "quality"]), "doc_id")
+    t = _points(x, "doc_id", F.array(F.col("n_chars").cast("double")), F.col("quality"))
+    return conditions.evaluate(t, conditions.rules(spark, conditions.learn(t, min_leaf=5)))
+
+
+@query(
+    f"""WITH {planted_sql(swapped=True)}, v AS (SELECT run, count(*) AS n_cases FROM runs GROUP BY run)
+    SELECT run, n_cases, NOT (contains(run, 'D') AND strpos(run, 'C') > strpos(run, 'D')) AS ok FROM v"""
+)
+def m_consistency(spark, d):
+    return conform.check_runs(orders_runs(spark, d, swap_every=20), _figure(spark)).select(F.array_join(log.acts(), "").alias("run"), "n_cases", "ok")
+
+
+@query("SELECT 15000 * (count(*) // 15000) + count(*) % 15000 AS n_cases, 0::BIGINT AS inconsistent, 0::BIGINT AS lost, 0::BIGINT AS spurious, true AS conformal FROM orders")
+def m_conformal(spark, d):
+    runs = log.variants(orders_runs(spark, d)).persist()
+    return conform.report(runs, mine.general_dag(runs)).select("n_cases", "inconsistent", "lost", "spurious", "conformal")
+
+
+@query(mined_sql(planted_sql(swapped=True), final=_DIFF))
+def m_edge_diff(spark, d):
+    return q_edge_diff(spark, d)
+
+
+@query(
+    mined_sql(
+        planted_sql(swapped=True),
+        final=f""", diff AS ({_DIFF}), n AS (SELECT count(*) FILTER (status <> 'extra') AS present, count(*) FILTER (status <> 'missing') AS found, count(*) FILTER (status = 'common') AS common FROM diff)
+        SELECT present, found, common, round(common / found, 6) AS precision, round(common / present, 6) AS recall, CASE WHEN common = present AND common = found THEN 'equal' WHEN common = present THEN 'supergraph' WHEN common = found THEN 'subgraph' ELSE 'neither' END AS verdict FROM n""",
+    )
+)
+def m_edge_scores(spark, d):
+    s = compare.edge_scores(_noisy(spark, d, 1), _figure(spark))
+    return s.select("present", "found", "common", F.round("precision", 6).alias("precision"), F.round("recall", 6).alias("recall"), "verdict")
+
+
+@query()
+def m_closure_scores(spark, d):
+    return compare.closure_scores(_noisy(spark, d, 1), _figure(spark))
+
+
+#: densities of the experiment's graphs: edges over possible edges, with the vertex tables (fixed values)
+GRID = {10: ("embeddings", "label", 24 / 45), 25: ("nation", "n_nationkey", 224 / 300), 50: ("part", "p_size", 1058 / 1225), 100: ("supplier", "s_suppkey", 4569 / 4950)}
+
+
+def vertex_table(spark, d, n: int) -> DataFrame:
+    name, column, _ = GRID[n]
+    names = T.table(spark, d, name, [column]).where(F.col(column) < n + (n == 50)).distinct()
+    order = Window.partitionBy(F.lit(0)).orderBy(column)  # at most n rows
+    return names.select((F.row_number().over(order) - 1).cast("long").alias("i"), F.concat(F.lit("x"), F.lpad(F.col(column).cast("string"), 3, "0")).alias("name"))
+
+
+def synthetic_graph(spark, d, n: int, seed: int = 42) -> DataFrame:
+    return synth.random_dag(vertex_table(spark, d, n), GRID[n][2], seed)
+
+
+@query(
+    f"""WITH v AS (SELECT row_number() OVER (ORDER BY n_nationkey) - 1 AS i, 'x' || lpad(n_nationkey::VARCHAR, 3, '0') AS name FROM nation),
+    a AS (SELECT x.i, y.i AS j FROM v x JOIN v y ON x.i < y.i WHERE ('0x' || substr(md5(x.i || ':' || y.i || ':42'), 1, 7))::BIGINT < {int(224 / 300 * 16**7)}),
+    b AS (SELECT i, j FROM a UNION SELECT 0, i FROM v WHERE i > 0 AND i NOT IN (SELECT j FROM a) UNION SELECT i, 24 FROM v WHERE i < 24 AND i NOT IN (SELECT i FROM a))
+    SELECT 'synthetic' AS process, p.name AS u, q.name AS v FROM b JOIN v p ON p.i = b.i JOIN v q ON q.i = b.j"""
+)
+def m_synth_graph(spark, d):
+    return synthetic_graph(spark, d, 25)
+
+
+@query()
+def m_synth_log(spark, d):
+    return log.variants(synth.simulate(synthetic_graph(spark, d, 10), 1000)).select(text(log.acts()).alias("run"), "n_cases")
+
+
+def _synth_mined(spark, d, n: int, m: int) -> DataFrame:
+    g = synthetic_graph(spark, d, n)
+    return compare.edge_scores(mine.general_dag(synth.simulate(g, m), check=False), g).withColumns({"n": F.lit(n), "m": F.lit(m)})
+
+
+@query()
+def m_synth_mine(spark, d):
+    out = None
+    for n in (10, 25):
+        for m in (100, 1000):
+            part = _synth_mined(spark, d, n, m)
+            out = part if out is None else out.unionByName(part)
+    return out
+
+
+@query(f"WITH {planted_sql()}, s AS (SELECT case_id, string_agg(activity, '' ORDER BY activity) AS acts FROM steps GROUP BY case_id) SELECT acts, count(*) AS n FROM s GROUP BY acts")
+def m_execute_model(spark, d):
+    cases = T.table(spark, d, "orders", ["o_orderkey", "o_totalprice", "o_orderpriority"]).withColumns({"process": F.lit("orders"), "case_id": F.col("o_orderkey")})
+    runs = synth.execute(graph.edges_frame(spark, FIGURE_1), {("A", "B"): "o_orderpriority <> '5-LOW'", ("C", "D"): "o_totalprice > 250000"}, cases)
+    return runs.groupBy(F.array_join(F.array_sort(log.acts()), "").alias("acts")).agg(F.count("*").alias("n"))
+
+
+_HASHED = """{planted}, h AS (SELECT case_id, run, length(run) AS n, ('0x' || substr(md5('orders:' || case_id || ':1'), 1, 7))::BIGINT / 268435456.0 AS a, ('0x' || substr(md5('orders:' || case_id || ':2'), 1, 7))::BIGINT / 268435456.0 AS b FROM runs)"""
+
+
+@query(
+    f"""WITH {_HASHED.format(planted=planted_sql())}, p AS (SELECT *, (floor(b * (n - 3)) + 2)::INT AS k FROM h)
+    SELECT case_id, CASE WHEN a < 0.1 AND n >= 4 THEN substr(run, 1, k - 1) || substr(run, k + 1, 1) || substr(run, k, 1) || substr(run, k + 2) ELSE run END AS run FROM p"""
+)
+def m_inject_swap(spark, d):
+    return noise.inject(orders_runs(spark, d), "swap", 0.1).select("case_id", F.array_join(log.acts(), "").alias("run"))
+
+
+@query(
+    f"""WITH {_HASHED.format(planted=planted_sql())}, p AS (SELECT *, (floor(b * (n - 2)) + 2)::INT AS k FROM h)
+    SELECT case_id, CASE WHEN a < 0.1 AND n >= 4 THEN substr(run, 1, k - 1) || substr(run, k + 1) ELSE run END AS run FROM p"""
+)
+def m_inject_drop(spark, d):
+    return noise.inject(orders_runs(spark, d), "drop", 0.1).select("case_id", F.array_join(log.acts(), "").alias("run"))
+
+
+@query(
+    f"""WITH {_HASHED.format(planted=planted_sql())}, p AS (SELECT *, (floor(b * (n - 2)) + 2)::INT AS k FROM h)
+    SELECT case_id, CASE WHEN a < 0.1 AND n >= 4 THEN substr(run, 1, k - 1) || 'X' || substr(run, k) ELSE run END AS run FROM p"""
+)
+def m_inject_insert(spark, d):
+    return noise.inject(orders_runs(spark, d), "insert", 0.1, name="X").select("case_id", F.array_join(log.acts(), "").alias("run"))
+
+
+@query("SELECT 'ABE' AS run")
+def m_extraneous(spark, d):
+    return conform.extraneous(_figure(spark), orders_runs(spark, d)).select(F.array_join("run", "").alias("run"))
+
+
+@query(
+    f"""WITH {EVENTS_ALL}, {_RUNS}, v AS (SELECT run, any_value(len) AS len, any_value(case_id) AS case_id FROM runs GROUP BY run), s AS (SELECT case_id, string_agg(DISTINCT activity, ',' ORDER BY activity) AS acts FROM steps GROUP BY case_id)
+    SELECT (SELECT sum(len * (len - 1) // 2)::BIGINT FROM v) AS pairs, (SELECT count(DISTINCT acts) FROM s) AS sets"""
+)
+def m_counters(spark, d):
+    from flowmine.plans import planner
+
+    return planner.counters(events_all(spark, d)).drop("process")
+
+
+# ------------------------------------------------------------------ baselines and ablations
+
+
+@query(
+    f"""WITH {planted_sql()}, p AS (SELECT substr(run, 1, i::INT - 1) AS source, substr(run, i::INT, 1) AS activity, substr(run, 1, i::INT) AS target FROM runs, generate_series(1, 5) g(i) WHERE i <= length(run))
+    SELECT source, activity, target, count(*) AS support FROM p GROUP BY ALL"""
+)
+def b_automaton(spark, d):
+    a = baselines.prefix_automaton(orders_runs(spark, d))
+    return a.select(F.array_join("source", "").alias("source"), "activity", F.array_join("target", "").alias("target"), "support")
+
+
+@query()
+def b_automaton_size(spark, d):
+    runs = log.variants(orders_runs(spark, d))
+    whole, merged = (baselines.model_size(baselines.prefix_automaton(runs, k)) for k in (None, 9))
+    return whole.withColumn("merged", F.lit(False)).unionByName(merged.withColumn("merged", F.lit(True)))
+
+
+@query()
+def b_seqpatterns(spark, d):
+    p = baselines.frequent_sequences(orders_runs(spark, d), 0.3)
+    return p.select(F.array_join(F.flatten("sequence"), ">").alias("pattern"), "freq")
+
+
+@query(f"WITH {planted_sql()} SELECT a.activity AS u, b.activity AS v, count(*) AS support FROM steps a JOIN steps b ON a.case_id = b.case_id AND b.pos = a.pos + 1 GROUP BY ALL")
+def b_directly_follows(spark, d):
+    return baselines.directly_follows(orders_runs(spark, d)).select("u", "v", "support")
+
+
+def _literal(runs: list[str]) -> str:
+    values = ", ".join(f"({k}, '{r}')" for k, r in enumerate(runs))
+    return f"steps AS (SELECT 'log' AS process, k AS case_id, substr(r, i::INT, 1) AS activity, 1 AS occ, i AS pos FROM (VALUES {values}) x(k, r), generate_series(1, 12) g(i) WHERE i <= length(r))"
+
+
+_EX7, _EX5 = ["ABCF", "ACDF", "ADEF", "AECF"], ["ADCE", "ABCDE"]
+
+
+@query(mined_sql(_literal(_EX7), components=False))
+def b_no_scc(spark, d):
+    return arcs(baselines.without_components(log.from_lists(spark, _EX7)))
+
+
+@query(mined_sql(_literal(_EX5), whole=True))
+def b_no_marking(spark, d):
+    return arcs(baselines.without_marking(log.from_lists(spark, _EX5)))
+
+
+@query(mined_sql(_literal(_EX5), whole=True))
+def b_special_on_partial(spark, d):
+    return arcs(baselines.special_on_partial(log.from_lists(spark, _EX5)))
+
+
+@query(mined_sql(planted_sql(swapped=True)))
+def b_no_threshold(spark, d):
+    return arcs(baselines.without_threshold(orders_runs(spark, d, swap_every=20)))
+
+
+@query(mined_sql(CONVERSATIONS.replace("steps AS (", "every AS (", 1) + ", steps AS (SELECT process, case_id, activity, 1 AS occ, pos FROM every WHERE occ = 1)"))
+def b_first_only(spark, d):
+    return arcs(baselines.first_occurrences(conversations(spark, d)))
+
+
+@query("SELECT * FROM (VALUES ('A','B'),('A','C'),('A','D'),('B','C'),('B','D'),('C','E'),('D','E')) f(u, v)")
+def b_exact_min(spark, d):
+    return spark.createDataFrame(baselines.exact_minimum(_EX5), "u string, v string")
+
+
+# ------------------------------------------------------------------ streaming
+
+
+@query(f"WITH {EVENTS_ALL}, {_RUNS} SELECT run, count(*) AS n_cases FROM runs GROUP BY run")
+def s_stream_equals_batch(spark, d):
+    """Events summarised by day batches and merged: the same variants as in one piece."""
+    from flowmine.streaming import stream
+
+    cases = events_all(spark, d).select("process", "case_id", log.acts().alias("acts"))
+    parts = [stream.summarise(cases.where(F.pmod("case_id", F.lit(3)) == k)) for k in range(3)]
+    return stream.merge_summaries(*parts).select(text("acts").alias("run"), "n_cases")
+
+
+@query("SELECT epoch_us(date_trunc('day', ts)) AS start, event_type AS activity, count(*) AS n FROM events GROUP BY ALL")
+def s_windows(spark, d):
+    from flowmine.streaming import stream
+
+    e = stream.as_events(T.table(spark, d, "events"))
+    return stream.rates(e).select(F.unix_micros("start").alias("start"), "activity", "n")
+
+
+@query(
+    f"""WITH {EVENTS_ALL}, x AS (SELECT case_id, event_id, activity, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY case_id ORDER BY ts, event_id) >= INTERVAL 12 HOURS THEN 1 ELSE 0 END AS new FROM ev),
+    y AS (SELECT *, sum(new) OVER (PARTITION BY case_id ORDER BY ts, event_id) AS k FROM x)
+    SELECT case_id, string_agg(activity, '>' ORDER BY ts, event_id) AS run FROM y GROUP BY case_id, k"""
+)
+def s_sessions(spark, d):
+    from flowmine.streaming import stream
+
+    return stream.session_cases(stream.as_events(T.table(spark, d, "events"))).select("case_id", text("acts").alias("run"))
