@@ -20,7 +20,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from flowmine import scratch
+from flowmine import scratch, shipping
 from flowmine.llm import textkernel as tk
 
 CHUNK_BYTES = 4 << 20
@@ -81,6 +81,7 @@ def chunk_table(docs: DataFrame, id_column: str = "doc_id", text_column: str = "
         if ids:
             yield flush()
 
+    shipping.ensure(docs.sparkSession)
     source = docs.select(F.col(id_column).cast("long").alias("doc_id"), F.col(text_column).cast("string").alias("text")).where("doc_id is not null")
     return scratch.materialise(source.mapInArrow(build, CHUNK_SCHEMA), "chunks", bucket_by="chunk_id")
 

@@ -20,6 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from flowmine import shipping
 from flowmine.llm import textkernel as tk
 from flowmine.llm.wordtokens import word_tokens
 
@@ -92,6 +93,7 @@ class Packer:
 
 def pack(docs: DataFrame, tokenizer_path: str, window: int = 4096, open_windows: int = 32, end_id: int = 2, id_column: str = "doc_id", text_column: str = "text", with_ids: bool = False) -> DataFrame:
     """One row per piece: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset[, ids binary]."""
+    shipping.ensure(docs.sparkSession)
     end = np.asarray([end_id], "<u4").tobytes()
 
     def run(batches):

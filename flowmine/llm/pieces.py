@@ -26,6 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from flowmine import shipping
 from flowmine.llm import textkernel as tk
 
 SPACE = "▁"
@@ -350,6 +351,8 @@ def _batches(batches, enc: Encoder):
 def encode(docs: DataFrame, model_path: str, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
     """(doc_id, ids array<int>) per row of docs."""
 
+    shipping.ensure(docs.sparkSession)
+
     def run(batches):
         for doc_ids, _, _, ids, valid in _batches(batches, encoder(model_path)):
             yield pa.RecordBatch.from_arrays([doc_ids, pa.array([x if ok else None for x, ok in zip(ids, valid)], pa.list_(pa.int32()))], names=["doc_id", "ids"])
@@ -360,6 +363,8 @@ def encode(docs: DataFrame, model_path: str, id_column: str = "doc_id", text_col
 def decode(encoded: DataFrame, model_path: str) -> DataFrame:
     """(doc_id, text) per row of (doc_id, ids)."""
 
+    shipping.ensure(encoded.sparkSession)
+
     def run(batches):
         enc = encoder(model_path)
         for batch in batches:
@@ -373,6 +378,8 @@ def round_trip(docs: DataFrame, model_path: str, id_column: str = "doc_id", text
     """(doc_id, n_pieces, ids_crc32, same) per row: the encoding's size and checksum (little-endian 32-bit ids), and whether decoding gives the text back."""
     import zlib
 
+    shipping.ensure(docs.sparkSession)
+
     def run(batches):
         enc = encoder(model_path)
         for doc_ids, part, own, ids, valid in _batches(batches, enc):

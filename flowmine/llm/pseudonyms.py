@@ -22,6 +22,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
+from flowmine import shipping
+
 ROUNDS = 8
 _DIGITS = "0123456789"
 _LOWER = "abcdefghijklmnopqrstuvwxyz"
@@ -210,6 +212,7 @@ class Pseudonyms:
 
 def pseudonymise(docs: DataFrame, key: bytes, text_column: str = "text") -> DataFrame:
     """docs with replaced texts, pii_found (long) and pii_kinds ('card:1,email:2')."""
+    shipping.ensure(docs.sparkSession)
     kept = docs.drop("pii_found", "pii_kinds")
     schema = T.StructType([*kept.schema.fields, T.StructField("pii_found", T.LongType()), T.StructField("pii_kinds", T.StringType())])
     at = kept.columns.index(text_column)

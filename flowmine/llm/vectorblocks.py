@@ -17,6 +17,8 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
+from flowmine import shipping
+
 QUERY_BLOCK = 1024
 SLICE = 16384
 #: rows handed over at once within a slice
@@ -51,6 +53,7 @@ def block_search(vectors: DataFrame, every: int, k: int, compare: Compare, usabl
     gives for each query its best (ids, scores) of those parts, at most k, ordered by falling score and
     rising id; it leaves out the query's own id.
     """
+    shipping.ensure(vectors.sparkSession)
     source = vectors.select(F.col(id_column).cast("long").alias("vec_id"), F.col(vector_column).cast("array<double>").alias("v"))
     asked = source.where(F.col("vec_id") % every == 0)
     n_queries, n = vectors.select(F.count_if(F.col(id_column) % every == 0), F.count("*")).first()
