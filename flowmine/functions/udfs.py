@@ -39,8 +39,8 @@ class ReducedEdges:
 
     def eval(self, edges):
         pairs = [tuple(e.split("->")) for e in edges or []]
-        names, succ = kernel.numbered(pairs)
-        for v, x in enumerate(kernel.reduce(kernel.topological(succ), succ)):
+        names, succ = kernel.in_order(*kernel.numbered(pairs))
+        for v, x in enumerate(kernel.reduce(succ)):
             for w in kernel.bits(x):
                 yield names[v], names[w]
 

@@ -6,6 +6,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from flowmine import shipping
 from flowmine.operators import graph, kernel, log, relations
 
 KEY = ["process", "u", "uo", "v", "vo"]
@@ -70,30 +71,23 @@ def check_runs(runs: DataFrame, edges: DataFrame, order_scope: str = "induced",
     if order_scope not in ("induced", "global"):
         raise ValueError(f"order_scope: {order_scope!r}")
     runs = log.variants(runs)
-    whole = graph.full(edges).groupBy("process").agg(F.collect_list(F.struct("u", "uo", "v", "vo")).alias("edges"))
-    work = runs.join(whole, "process", "left")
+    flat = runs.select("process", "n_cases", *(F.col("steps").getField(c).alias(c) for c in ("activity", "occ", "s", "e")))
 
-    def run(batches):
-        prepared: dict = {}
-        for pdf in batches:
-            oks, reasons = [], []
-            for process, steps, arcs in zip(pdf["process"], pdf["steps"], pdf["edges"]):
-                if process not in prepared:
-                    pairs = [((e["u"], int(e["uo"])), (e["v"], int(e["vo"]))) for e in (arcs if arcs is not None else [])]
-                    names, succ = kernel.numbered(pairs)
-                    targets = {v for _, v in pairs}
-                    sources = {x for x in names if x not in targets} if first is None else {(a, 1) for a in first}
-                    sinks = {x for k, x in enumerate(names) if not succ[k]} if last is None else {(a, 1) for a in last}
-                    named = {x: {names[w] for w in kernel.bits(succ[k])} for k, x in enumerate(names)}
-                    paths = {names[k]: {names[w] for w in kernel.bits(r)} for k, r in enumerate(kernel.reach(succ))} if order_scope == "global" else None
-                    prepared[process] = (named, set(names), sources, sinks, paths)
-                named, nodes, sources, sinks, paths = prepared[process]
-                why = run_problem([((s["activity"], int(s["occ"]) if labelled else 1), s["s"], s["e"]) for s in steps], named, nodes, sources, sinks, paths)
-                oks.append(not why)
-                reasons.append(why)
-            yield pd.DataFrame({"process": pdf["process"], "steps": pdf["steps"], "n_cases": pdf["n_cases"], "ok": oks, "reason": reasons})
-
-    return work.mapInPandas(run, f"process string, steps {runs.schema['steps'].dataType.simpleString()}, n_cases long, ok boolean, reason string")
+    def run(rows, pairs, support):
+        names, succ = kernel.numbered(pairs)
+        targets = {v for _, v in pairs}
+        sources = {x for x in names if x not in targets} if first is None else {(a, 1) for a in first}
+        sinks = {x for k, x in enumerate(names) if not succ[k]} if last is None else {(a, 1) for a in last}
+        named = {x: {names[w] for w in kernel.bits(succ[k])} for k, x in enumerate(names)}
+        paths = {names[k]: {names[w] for w in kernel.bits(r)} for k, r in enumerate(kernel.reach(succ))} if order_scope == "global" else None
+        reasons = [
+            run_problem([((a, int(o) if labelled else 1), s, e) for a, o, s, e in zip(*step)], named, set(names), sources, sinks, paths)
+            for step in zip(rows["activity"], rows["occ"], rows["s"], rows["e"])
+        ]
+        return rows.assign(ok=[not x for x in reasons], reason=reasons)[["process", "activity", "occ", "s", "e", "n_cases", "ok", "reason"]]
+
+    checked = graph.beside_graph(flat, edges, run, "process string, activity array<string>, occ array<int>, s array<int>, e array<int>, n_cases long, ok boolean, reason string")
+    return checked.select("process", F.arrays_zip("activity", "occ", "s", "e").alias("steps"), "n_cases", "ok", "reason")
 
 
 def dependencies(runs: DataFrame, how: str = "surviving", labelled: bool = False) -> DataFrame:
@@ -155,6 +149,7 @@ def extraneous(edges: DataFrame, runs: DataFrame, max_len: int = 12, limit: int
 
     Runs over the same activities count once, by their lexicographically first order.
     """
+    shipping.ensure(edges.sparkSession)
     seen = log.variants(runs).select("process", F.array_sort(F.array_distinct(log.acts())).alias("nodes")).distinct().groupBy("process").agg(F.collect_list("nodes").alias("seen"))
     whole = graph.full(edges).groupBy("process").agg(F.collect_list(F.struct("u", "v")).alias("edges"))
 

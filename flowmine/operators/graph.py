@@ -7,13 +7,14 @@ joins, doubling the path length each round and writing each round to the shared
 
 from __future__ import annotations
 
+import re
 from collections.abc import Callable
 
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from flowmine import scratch
+from flowmine import scratch, shipping
 from flowmine.operators import kernel
 
 KEY = ["process", "u", "uo", "v", "vo"]
@@ -38,10 +39,40 @@ def plain(edges: DataFrame) -> DataFrame:
     return edges.select("process", "u", "v", *(["support"] if "support" in edges.columns else []))
 
 
+def _pairs(pdf: pd.DataFrame) -> list:
+    return [((a, int(b)), (c, int(d))) for a, b, c, d in zip(pdf["u"], pdf["uo"], pdf["v"], pdf["vo"])]
+
+
+def beside_graph(rows: DataFrame, edges: DataFrame, fn: Callable[[pd.DataFrame, list, dict], pd.DataFrame], schema: str) -> DataFrame:
+    """fn(rows, edges, support by edge) for parts of the rows, each part beside the whole graph of its process.
+
+    The rows of a process are dealt to as many parts as a shuffle has partitions, and its graph is copied
+    once to each part (at most the square of its activities times the parts), so neither a large process
+    nor a large graph rests on one task, and nothing passes through the driver.
+    """
+    spark = rows.sparkSession
+    shipping.ensure(spark)
+    parts = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    salted = rows.withColumn("_part", F.pmod(F.xxhash64(*[c for c, kind in rows.dtypes if not kind.startswith("map")]), F.lit(parts)).cast("int"))
+    e = full(edges)
+    support = F.col("support") if "support" in e.columns else F.lit(1).cast("long").alias("support")
+    copies = e.select(*KEY, support, F.explode(F.sequence(F.lit(0), F.lit(parts - 1))).alias("_part"))
+
+    def run(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+        if not len(left):
+            return pd.DataFrame(columns=[c.split()[0] for c in re.split(r", (?![^<]*>)", schema)])
+        pairs = _pairs(right)
+        return fn(left.drop(columns="_part"), pairs, dict(zip(pairs, right["support"].tolist())))
+
+    return salted.groupBy("process", "_part").cogroup(copies.groupBy("process", "_part")).applyInPandas(run, schema)
+
+
 def _by_process(edges: DataFrame, fn: Callable[[list], list[tuple]], schema: str) -> DataFrame:
+    shipping.ensure(edges.sparkSession)
+
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         process = pdf["process"].iloc[0]
-        pairs = [((a, int(b)), (c, int(d))) for a, b, c, d in zip(pdf["u"], pdf["uo"], pdf["v"], pdf["vo"])]
+        pairs = _pairs(pdf)
         return pd.DataFrame([(process, *row) for row in fn(pairs)], columns=[c.split()[0] for c in schema.split(", ")])
 
     return full(edges).select(*KEY).groupBy("process").applyInPandas(run, schema)
@@ -89,10 +120,23 @@ def scc(edges: DataFrame, backend: str = "group") -> DataFrame:
 
 
 def drop_intra_scc(edges: DataFrame, components: DataFrame | None = None) -> DataFrame:
-    """Edges whose ends lie in different strong components."""
+    """Edges whose ends lie in different strong components, with their support.
+
+    Without given components each process's edges are read once and handled in one step.
+    """
     edges = full(edges)
-    comp = scc(edges) if components is None else components
-    side = lambda a, b, c: comp.select("process", F.col("node").alias(a), F.col("occ").alias(b), F.struct("component", "component_occ").alias(c))
+    if components is None:
+        shipping.ensure(edges.sparkSession)
+        columns = [*KEY, *(["support"] if "support" in edges.columns else [])]
+
+        def run(pdf: pd.DataFrame) -> pd.DataFrame:
+            pairs = _pairs(pdf)
+            names, succ = kernel.numbered(pairs)
+            comp = dict(zip(names, kernel.strong_components(succ)))
+            return pdf[[comp[x] != comp[y] for x, y in pairs]]
+
+        return edges.select(*columns).groupBy("process").applyInPandas(run, edges.select(*columns).schema)
+    side = lambda a, b, c: components.select("process", F.col("node").alias(a), F.col("occ").alias(b), F.struct("component", "component_occ").alias(c))
     return edges.join(side("u", "uo", "cu"), ["process", "u", "uo"]).join(side("v", "vo", "cv"), ["process", "v", "vo"]).where("cu <> cv").select(edges.columns)
 
 
@@ -114,12 +158,21 @@ def transitive_reduction(edges: DataFrame) -> DataFrame:
     """The smallest subgraph with the same closure; raises on a cycle."""
 
     def run(pairs):
-        names, succ = kernel.numbered(pairs)
-        left = kernel.reduce(kernel.topological(succ), succ)
+        names, succ = kernel.in_order(*kernel.numbered(pairs))
+        left = kernel.reduce(succ)
         return [(*names[v], *names[w]) for v, x in enumerate(left) for w in kernel.bits(x)]
 
-    kept = _by_process(edges, run, _PAIR)
-    return kept if "support" not in edges.columns else full(edges).join(kept, KEY, "left_semi").select(*KEY, "support")
+    if "support" not in edges.columns:
+        return _by_process(edges, run, _PAIR)
+    shipping.ensure(edges.sparkSession)
+
+    def with_support(pdf: pd.DataFrame) -> pd.DataFrame:
+        pairs = _pairs(pdf)
+        left = set(run(pairs))
+        return pdf[[(*x, *y) in left for x, y in pairs]]
+
+    whole = full(edges).select(*KEY, "support")
+    return whole.groupBy("process").applyInPandas(with_support, whole.schema)
 
 
 def reduce_by_definition(edges: DataFrame) -> DataFrame:

@@ -108,23 +108,39 @@ def reach(succ: list[int]) -> list[int]:
     return [out[c] for c in comp]
 
 
-def reduce(order: list[int], succ: list[int], keep: int = -1) -> list[int]:
-    """Successors left by the transitive reduction of the acyclic graph induced by the bit set keep.
+def in_order(names: list[Node], succ: list[int]) -> tuple[list[Node], list[int]]:
+    """The same graph with its vertices numbered in topological order; raises on a cycle."""
+    order = topological(succ)
+    place = {v: k for k, v in enumerate(order)}
+    moved = []
+    for v in order:
+        x = 0
+        for w in bits(succ[v]):
+            x |= 1 << place[w]
+        moved.append(x)
+    return [names[v] for v in order], moved
+
 
-    order is topological for the whole graph, so one order serves every induced subgraph.
+def reduce(succ: list[int], keep: int = -1) -> list[int]:
+    """Successors left by the transitive reduction of the subgraph induced by the bit set keep.
+
+    Vertices must be numbered in topological order; one numbering serves every induced subgraph. The
+    nearest successor is then the lowest bit, and whatever it reaches needs no edge of its own, so a
+    vertex costs as many steps as it keeps edges.
     """
-    below = [0] * len(succ)
-    left = [0] * len(succ)
-    place = {v: k for k, v in enumerate(order)}
-    for v in reversed(order):
+    n = len(succ)
+    below = [0] * n
+    left = [0] * n
+    for v in range(n - 1, -1, -1):
         if keep >= 0 and not keep >> v & 1:
             continue
         own = succ[v] & keep if keep >= 0 else succ[v]
-        covered = 0
-        # the nearest successors first: what they reach needs no edge of its own
-        for w in sorted(bits(own), key=place.__getitem__):
-            if not covered >> w & 1:
-                left[v] |= 1 << w
-                covered |= below[w]
-        below[v] = covered | own
+        reached = own
+        while own:
+            low = own & -own
+            w = low.bit_length() - 1
+            left[v] |= low
+            reached |= below[w]
+            own &= ~(below[w] | low)
+        below[v] = reached
     return left

@@ -8,6 +8,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from flowmine import scratch
 from flowmine.operators import graph, kernel, log, relations
 from flowmine.schema import EDGE_COLUMNS
 
@@ -19,9 +20,14 @@ def _refuse_repeats(runs: DataFrame) -> None:
         raise ValueError("a run holds an activity more than once; use cyclic()")
 
 
+def held(runs: DataFrame) -> DataFrame:
+    """VARIANT of runs; made from SEQUENCE it is written to the shared folder, for miners read it twice and the log only once."""
+    return runs if "n_cases" in runs.columns else scratch.materialise(log.variants(runs), "variants")
+
+
 def special_dag(runs: DataFrame, *, check: bool = True, threshold: Threshold = 1, overlap: str = "refute") -> DataFrame:
     """The unique minimal graph of runs that hold every activity exactly once: one pass over the runs."""
-    runs = log.variants(runs)
+    runs = held(runs) if check else log.variants(runs)
     if check and not log.is_complete(runs):
         raise ValueError("not every run holds each activity exactly once; use general_dag()")
     kept = relations.cancel_two_way(relations.pair_stats(runs), threshold, overlap)
@@ -35,56 +41,49 @@ def dependency_graph(runs: DataFrame, *, threshold: Threshold = 1, overlap: str
 
 
 def mark_edges(runs: DataFrame, edges: DataFrame, *, induced: str = "membership", labelled: bool = False) -> DataFrame:
-    """The edges that the transitive reduction of some run's induced subgraph needs.
+    """The edges, with their support, that the transitive reduction of some run's induced subgraph needs.
 
     With induced="membership" a run induces the edges between its activities, so one row for each set of
     activities is enough; with "order" also the run must have them in order, and one row a variant is
-    needed. The graph of a process travels as one array (at most n * n edges), joined to the small table
-    of sets; a task stops looking at a process once all its edges are marked.
+    needed. A part of the sets stands beside the whole graph of its process; it stops once all edges are
+    marked.
     """
     if induced not in ("membership", "order"):
         raise ValueError(f"induced: {induced!r}")
-    node = lambda s: F.struct(s["activity"].alias("a"), (s["occ"] if labelled else F.lit(1).cast("int")).alias("o"))
+    occ = lambda s: s["occ"] if labelled else F.lit(1).cast("int")
+    arrays = [F.transform("steps", lambda s: s["activity"]).alias("names"), F.transform("steps", occ).alias("occs")]
     if induced == "membership":
-        keys = runs.select("process", F.array_sort(F.array_distinct(F.transform("steps", node))).alias("nodes")).distinct().withColumn("times", F.lit(None).cast("array<struct<s:int,e:int>>"))
+        node = F.array_sort(F.array_distinct(F.transform("steps", lambda s: F.struct(s["activity"].alias("a"), occ(s).alias("o")))))
+        keys = runs.select("process", node.alias("x")).distinct().select("process", F.col("x.a").alias("names"), F.col("x.o").alias("occs"))
     else:
-        keys = runs.select("process", F.transform("steps", node).alias("nodes"), F.transform("steps", lambda s: F.struct(s["s"].alias("s"), s["e"].alias("e"))).alias("times")).distinct()
-    whole = graph.full(edges).groupBy("process").agg(F.collect_list(F.struct("u", "uo", "v", "vo")).alias("edges"))
-    work = keys.join(whole, "process")
-
-    def run(batches):
-        prepared: dict[str, tuple] = {}
-        marked: dict[str, list[int]] = {}
-        for pdf in batches:
-            for process, nodes, times, arcs in zip(pdf["process"], pdf["nodes"], pdf["times"], pdf["edges"]):
-                if process not in prepared:
-                    pairs = [((e["u"], int(e["uo"])), (e["v"], int(e["vo"]))) for e in arcs]
-                    names, succ = kernel.numbered(pairs)
-                    prepared[process] = ({x: k for k, x in enumerate(names)}, names, succ, kernel.topological(succ))
-                    marked[process] = [0] * len(names)
-                at, names, succ, order = prepared[process]
-                got = marked[process]
-                if got == succ:
-                    continue
-                here = [(at[x["a"], int(x["o"])], k) for k, x in enumerate(nodes) if (x["a"], int(x["o"])) in at]
-                keep = 0
-                for v, _ in here:
-                    keep |= 1 << v
-                if times is None:
-                    left = kernel.reduce(order, succ, keep)
-                else:
-                    own = [0] * len(succ)
-                    for v, i in here:
-                        for w, j in here:
-                            if succ[v] >> w & 1 and times[i]["e"] < times[j]["s"]:
-                                own[v] |= 1 << w
-                    left = kernel.reduce(order, own, keep)
-                for v, x in enumerate(left):
-                    got[v] |= x
-        rows = [(p, *prepared[p][1][v], *prepared[p][1][w]) for p, got in marked.items() for v, x in enumerate(got) for w in kernel.bits(x)]
-        yield pd.DataFrame(rows, columns=EDGE_COLUMNS)
-
-    return work.mapInPandas(run, "process string, u string, uo int, v string, vo int").distinct()
+        keys = runs.select("process", *arrays, F.transform("steps", lambda s: s["s"]).alias("begins"), F.transform("steps", lambda s: s["e"]).alias("ends")).distinct()
+
+    def run(rows, pairs, support):
+        names, succ = kernel.in_order(*kernel.numbered(pairs))
+        at = {x: k for k, x in enumerate(names)}
+        got = [0] * len(names)
+        times = zip(rows["begins"], rows["ends"]) if induced == "order" else ((None, None) for _ in range(len(rows)))
+        for acts, occs, (begins, ends) in zip(rows["names"], rows["occs"], times):
+            if got == succ:
+                break
+            here = [(at[a, o], k) for k, (a, o) in enumerate(zip(acts, occs)) if (a, o) in at]
+            keep = 0
+            for v, _ in here:
+                keep |= 1 << v
+            own = succ
+            if begins is not None:
+                own = [0] * len(succ)
+                for v, i in here:
+                    for w, j in here:
+                        if succ[v] >> w & 1 and ends[i] < begins[j]:
+                            own[v] |= 1 << w
+            for v, x in enumerate(kernel.reduce(own, keep)):
+                got[v] |= x
+        process = rows["process"].iloc[0]
+        found = [(process, *names[v], *names[w], support[names[v], names[w]]) for v, x in enumerate(got) for w in kernel.bits(x)]
+        return pd.DataFrame(found, columns=[*EDGE_COLUMNS, "support"])
+
+    return graph.beside_graph(keys, edges, run, "process string, u string, uo int, v string, vo int, support long").distinct()
 
 
 def general_dag(
@@ -95,7 +94,7 @@ def general_dag(
     scc=False, mark=False and first_only=True are the ablations: without the components' edges removed,
     with one global reduction in place of marking, and with later repeats of an activity ignored.
     """
-    runs = log.variants(runs)
+    runs = held(runs)
     if first_only:
         runs = runs.withColumn("steps", F.filter("steps", lambda s: s["occ"] == 1))
     elif check and not labelled:
@@ -105,8 +104,7 @@ def general_dag(
         return reduce_possibly_cyclic(edges, runs, mark)
     if not mark:
         return graph.transitive_reduction(edges)
-    kept = mark_edges(runs, edges, induced=induced, labelled=labelled)
-    return edges.join(kept, EDGE_COLUMNS, "left_semi")
+    return mark_edges(runs, edges, induced=induced, labelled=labelled)
 
 
 def reduce_possibly_cyclic(edges: DataFrame, runs: DataFrame, mark: bool) -> DataFrame:
@@ -114,28 +112,25 @@ def reduce_possibly_cyclic(edges: DataFrame, runs: DataFrame, mark: bool) -> Dat
     if not mark:
         return edges.join(graph.reduce_by_definition(edges), EDGE_COLUMNS, "left_semi")
     keys = runs.select("process", F.array_sort(F.array_distinct(log.acts())).alias("nodes")).distinct()
-    whole = graph.full(edges).groupBy("process").agg(F.collect_list(F.struct("u", "v")).alias("edges"))
-
-    def run(batches):
-        rows = set()
-        for pdf in batches:
-            for process, nodes, arcs in zip(pdf["process"], pdf["nodes"], pdf["edges"]):
-                inside = set(nodes)
-                pairs = [(e["u"], e["v"]) for e in arcs if e["u"] in inside and e["v"] in inside]
-                for u, v in pairs:
-                    rest, todo, seen = [p for p in pairs if p != (u, v)], [u], {u}
-                    while todo:
-                        x = todo.pop()
-                        for a, b in rest:
-                            if a == x and b not in seen:
-                                seen.add(b)
-                                todo.append(b)
-                    if v not in seen:
-                        rows.add((process, u, 1, v, 1))
-        yield pd.DataFrame(sorted(rows), columns=EDGE_COLUMNS)
-
-    kept = keys.join(whole, "process").mapInPandas(run, "process string, u string, uo int, v string, vo int").distinct()
-    return edges.join(kept, EDGE_COLUMNS, "left_semi")
+
+    def run(rows, pairs, support):
+        found = set()
+        for nodes in rows["nodes"]:
+            inside = set(nodes)
+            own = [(u, v) for (u, _), (v, _) in pairs if u in inside and v in inside]
+            for u, v in own:
+                rest, todo, seen = [p for p in own if p != (u, v)], [u], {u}
+                while todo:
+                    x = todo.pop()
+                    for a, b in rest:
+                        if a == x and b not in seen:
+                            seen.add(b)
+                            todo.append(b)
+                if v not in seen:
+                    found.add((rows["process"].iloc[0], u, 1, v, 1, support[(u, 1), (v, 1)]))
+        return pd.DataFrame(sorted(found), columns=[*EDGE_COLUMNS, "support"])
+
+    return graph.beside_graph(keys, edges, run, "process string, u string, uo int, v string, vo int, support long").distinct()
 
 
 def merge_instances(edges: DataFrame, self_loops: bool = False) -> DataFrame:
@@ -147,7 +142,7 @@ def merge_instances(edges: DataFrame, self_loops: bool = False) -> DataFrame:
 
 def cyclic_labelled(runs: DataFrame, *, threshold: Threshold = 1, overlap: str = "refute", max_repeat: int | None = None) -> DataFrame:
     """The graph over numbered occurrences, before they are merged."""
-    runs = log.variants(runs)
+    runs = held(runs)
     if max_repeat is not None and runs.where(F.exists("steps", lambda s: s["occ"] > max_repeat)).limit(1).count():
         raise ValueError(f"a run holds an activity more than {max_repeat} times")
     return general_dag(runs, threshold=threshold, overlap=overlap, labelled=True)
@@ -160,7 +155,7 @@ def cyclic(runs: DataFrame, *, threshold: Threshold = 1, overlap: str = "refute"
 
 def mine(runs: DataFrame, method: str = "auto", **options) -> DataFrame:
     """special, general or cyclic; "auto" takes the cheapest that the runs allow."""
-    runs = log.variants(runs)
+    runs = held(runs)
     if method == "auto":
         method = "special" if log.is_complete(runs) else "cyclic" if runs.where(log.repeats()).limit(1).count() else "general"
     return {"special": special_dag, "general": general_dag, "cyclic": cyclic}[method](runs, **options)

@@ -8,6 +8,8 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from flowmine import shipping
+from flowmine import shipping
 from flowmine.operators import graph, kernel
 from flowmine.schema import BEGIN, FINISH
 
@@ -36,20 +38,23 @@ def simulate(edges: DataFrame, m: int, seed: int = 1) -> DataFrame:
     come after and so can't run any more, and adds its successors; the run ends with the sink. Each case
     has its own generator, so the partitioning changes nothing.
     """
-    whole = graph.full(edges).groupBy("process").agg(F.collect_list(F.struct("u", "v")).alias("edges"))
-    cases = edges.sparkSession.range(m).withColumnRenamed("id", "case_id")
+    shipping.ensure(edges.sparkSession)
+    spark = edges.sparkSession
+    shipping.ensure(spark)
+    models: dict[str, list] = {}
+    for r in graph.full(edges).select("process", "u", "v").distinct().collect():  # the graphs to run, which are given
+        models.setdefault(r.process, []).append((r.u, r.v))
+    cases = spark.range(m).select(F.explode(F.array(*(F.lit(p) for p in sorted(models)))).alias("process"), F.col("id").alias("case_id"))
 
     def run(batches):
         prepared: dict = {}
+        for process, pairs in models.items():
+            names, succ = kernel.numbered(pairs)
+            targets = {v for _, v in pairs}
+            prepared[process] = (names, succ, kernel.reach(succ), [k for k, x in enumerate(names) if x not in targets], {k for k in range(len(names)) if not succ[k]})
         for pdf in batches:
             rows = []
-            for process, arcs, case in zip(pdf["process"], pdf["edges"], pdf["case_id"]):
-                if process not in prepared:
-                    pairs = [(e["u"], e["v"]) for e in arcs]
-                    names, succ = kernel.numbered(pairs)
-                    below = kernel.reach(succ)
-                    targets = {v for _, v in pairs}
-                    prepared[process] = (names, succ, below, [k for k, x in enumerate(names) if x not in targets], {k for k in range(len(names)) if not succ[k]})
+            for process, case in zip(pdf["process"], pdf["case_id"]):
                 names, succ, below, sources, sinks = prepared[process]
                 rng = random.Random(f"{seed}:{process}:{case}")
                 ready, gone, order = list(sources), 0, []
@@ -67,7 +72,7 @@ def simulate(edges: DataFrame, m: int, seed: int = 1) -> DataFrame:
                 rows.append((process, case, [(names[k], 1, i + 1, i + 1) for i, k in enumerate(order)]))
             yield pd.DataFrame(rows, columns=["process", "case_id", "steps"])
 
-    return cases.join(F.broadcast(whole)).mapInPandas(run, _RUNS)
+    return cases.mapInPandas(run, _RUNS)
 
 
 def execute(edges: DataFrame, conditions: dict[tuple[str, str], str], cases: DataFrame, join: str = "any", seed: int = 1) -> DataFrame:
@@ -79,6 +84,8 @@ def execute(edges: DataFrame, conditions: dict[tuple[str, str], str], cases: Dat
     """
     if join not in ("any", "all"):
         raise ValueError(f"join: {join!r}")
+    shipping.ensure(edges.sparkSession)
+    shipping.ensure(edges.sparkSession)
     arcs = [(r.u, r.v) for r in edges.select("u", "v").distinct().collect()]  # one model
     taken = F.array(*(F.coalesce(F.expr(conditions.get(e, "true")), F.lit(False)) for e in arcs))
     names, succ = kernel.numbered(arcs)

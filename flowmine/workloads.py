@@ -755,6 +755,19 @@ def _synth_mined(spark, d, n: int, m: int) -> DataFrame:
     return compare.edge_scores(mine.general_dag(synth.simulate(g, m), check=False), g).withColumns({"n": F.lit(n), "m": F.lit(m)})
 
 
+def _grid_query(n: int, m: int) -> None:
+    def run(spark, d):
+        return _synth_mined(spark, d, n, m)
+
+    run.__name__ = f"w_grid_n{n}_m{m}"
+    query()(run)
+
+
+for _n in GRID:
+    for _m in (100, 1000, 10_000):
+        _grid_query(_n, _m)
+
+
 @query()
 def m_synth_mine(spark, d):
     out = None
