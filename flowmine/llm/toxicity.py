@@ -158,10 +158,11 @@ class Matcher:
                 doc = np.searchsorted(bounds, hits, side="right") - 1
                 for d in np.unique(doc):
                     mine = hits[doc == d]
-                    out[i + d] = self._document(part[own[d] : own[d + 1]].tobytes().decode("utf-8", "replace"), mine, code, begins - own[d], reports, int(bounds[d + 1] - bounds[d]), weights)
+                    out[i + d] = self._document(part[own[d] : own[d + 1]].tobytes().decode("utf-8", "replace"), mine, code, begins - own[d], reports, int(bounds[d]), int(bounds[d + 1]), weights)
         return out
 
-    def _document(self, text, hits, code, begins, reports, n_words, weights):
+    def _document(self, text, hits, code, begins, reports, first, after, weights):
+        """Features of one document, whose words are those from first to after - 1 of its block."""
         quoted_at = []
         if _QUOTES.search(text):
             data = text.encode()
@@ -174,7 +175,7 @@ class Matcher:
             term, misspelt = divmod(int(code[k]) - 1, 2)
             w = float(weights[term])
             terms.add(term)
-            near = np.searchsorted(reports, [k - WINDOW, k + WINDOW + 1])
+            near = np.searchsorted(reports, [max(first, k - WINDOW), min(after, k + WINDOW + 1)])
             inside = any(a < begins[k] < b for a, b in quoted_at) or near[1] > near[0]
             if misspelt:
                 fuzzy += w
@@ -183,7 +184,7 @@ class Matcher:
             else:
                 abuse += w
                 top = max(top, w)
-        return [np.log1p(abuse), np.log1p(quote), np.log1p(fuzzy), np.log1p(len(terms)), min(1.0, len(hits) / max(n_words, 1) * 10), top, float(abuse > 0)]
+        return [np.log1p(abuse), np.log1p(quote), np.log1p(fuzzy), np.log1p(len(terms)), min(1.0, len(hits) / max(after - first, 1) * 10), top, float(abuse > 0)]
 
 
 def bucket_of(id_column: str, parts: int) -> Column:
