@@ -47,8 +47,8 @@ def session_cases(events: DataFrame, gap: str = "12 hours", delay: str = "1 hour
 def assemble_cases(events: DataFrame, gap_ms: int = 12 * 3600 * 1000, delay: str = "1 hour") -> DataFrame:
     """The same with explicit state: a buffer per case, emitted when the watermark passes its last record by the gap.
 
-    Records of a case that come after it was closed start a new one; `late` marks closed cases whose
-    records arrived out of order within the buffer.
+    A buffer that spans a gap gives several cases. Records of a case that come after it was closed start a
+    new one; `late` marks closed cases whose records arrived out of order within the buffer.
     """
 
     def update(key, batches, state):
@@ -56,7 +56,9 @@ def assemble_cases(events: DataFrame, gap_ms: int = 12 * 3600 * 1000, delay: str
         if state.hasTimedOut:
             order = sorted(range(len(times)), key=lambda k: (times[k], ties[k]))
             state.remove()
-            yield pd.DataFrame({"process": [key[0]], "case_id": [key[1]], "acts": [[names[k] for k in order]], "late": [order != list(range(len(order)))]})
+            cuts = [0] + [i for i in range(1, len(order)) if times[order[i]] - times[order[i - 1]] >= 1000 * gap_ms] + [len(order)]
+            parts = [order[a:b] for a, b in zip(cuts, cuts[1:])]
+            yield pd.DataFrame({"process": key[0], "case_id": key[1], "acts": [[names[k] for k in p] for p in parts], "late": [p != sorted(p) for p in parts]})
             return
         times, ties, names = list(times), list(ties), list(names)
         for pdf in batches:
