@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from flowmine import shipping
+from flowmine import scratch, shipping
 from flowmine.operators import baselines, compare, conditions, conform, graph, log, mine, noise, relations, synth
 from flowmine.sources import tables as T
 
@@ -657,7 +657,7 @@ def m_condition_stump(spark, d):
 
 @query(f"WITH {_TRAINING} SELECT u, v, sum(label)::BIGINT AS tp, 0::BIGINT AS fp, 0::BIGINT AS fn, (count(*) - sum(label))::BIGINT AS tn FROM t GROUP BY ALL")
 def m_condition_rules(spark, d):
-    t = _training(spark, d)
+    t = scratch.materialise(_training(spark, d), "training")
     return conditions.evaluate(t, conditions.rules(spark, conditions.learn(t))).drop("process", "accuracy")
 
 
@@ -751,7 +751,8 @@ def m_synth_log(spark, d):
 
 
 def _synth_mined(spark, d, n: int, m: int) -> DataFrame:
-    g = synthetic_graph(spark, d, n)
+    # the given graph, at most n * n edges, is made once for the runs and for the comparison
+    g = spark.createDataFrame(synthetic_graph(spark, d, n).collect(), "process string, u string, v string")
     return compare.edge_scores(mine.general_dag(synth.simulate(g, m), check=False), g).withColumns({"n": F.lit(n), "m": F.lit(m)})
 
 
