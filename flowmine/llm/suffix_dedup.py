@@ -54,33 +54,50 @@ def _sliding(x: np.ndarray, width: int, pick) -> np.ndarray:
 
 
 def anchors(raw: np.ndarray, offs: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray]:
-    """Ascending positions of the anchors in raw, and their grams' hashes."""
+    """Ascending positions of the anchors in raw, and their grams' hashes.
+
+    A long document is worked on in parts that overlap by what an anchor depends on, so memory follows the
+    part.
+    """
     spots, values = [], []
-    span = window - GRAM + 1
-    with np.errstate(over="ignore"):
-        for i, j in tk.blocks(offs):
-            base, own = offs[i], offs[i : j + 1] - offs[i]
-            part = raw[base : offs[j]]
-            n = len(part)
-            if n < window:
-                continue
-            up, down = tk._POWERS.upto(n + 1)
-            total = np.empty(n + 1, np.uint64)
-            total[0] = 0
-            np.cumsum(tk._BYTE[part] * up[:n], out=total[1:])
-            h = tk.mix((total[GRAM:] - total[:-GRAM]) * down[: n - GRAM + 1]) | np.uint64(1)
-            low = _sliding(h, span, np.minimum)  # of the window starting there
-            for end in own[1:]:  # windows must not leave their document
-                low[max(0, end - window + 1) : min(end, len(low))] = 0
-            padded = np.concatenate([np.zeros(span - 1, np.uint64), low, np.zeros(span - 1, np.uint64)])
-            at = np.flatnonzero(_sliding(padded, span, np.maximum) == h)
+    for i, j in tk.blocks(offs):
+        base, n = offs[i], offs[j] - offs[i]
+        if n <= 4 * tk.BLOCK_BYTES:
+            at, h = _anchors(raw[base : offs[j]], offs[i : j + 1] - base, window)
             spots.append(at + base)
-            values.append(tk.mix(h[at] ^ tk._SHINGLE[4]))  # minima lie low; mixed again, they spread evenly
+            values.append(h)
+            continue
+        for lo in range(0, n, tk.BLOCK_BYTES):
+            hi = min(n, lo + tk.BLOCK_BYTES)
+            a, b = max(0, lo - window), min(n, hi + window)
+            at, h = _anchors(raw[base + a : base + b], np.array([0, b - a]), window)
+            own = (at + a >= lo) & (at + a < hi)
+            spots.append(at[own] + base + a)
+            values.append(h[own])
     if not spots:
         return np.zeros(0, np.int64), np.zeros(0, np.uint64)
     return np.concatenate(spots), np.concatenate(values)
 
 
+def _anchors(part: np.ndarray, own: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray]:
+    """The same for a block; own are the documents' bounds in it."""
+    n, span = len(part), window - GRAM + 1
+    if n < window:
+        return np.zeros(0, np.int64), np.zeros(0, np.uint64)
+    with np.errstate(over="ignore"):
+        up, down = tk._POWERS.upto(n + 1)
+        total = np.empty(n + 1, np.uint64)
+        total[0] = 0
+        np.cumsum(tk._BYTE[part] * up[:n], out=total[1:])
+        h = tk.mix((total[GRAM:] - total[:-GRAM]) * down[: n - GRAM + 1]) | np.uint64(1)
+        low = _sliding(h, span, np.minimum)  # of the window starting there
+        for end in own[1:]:  # windows must not leave their document
+            low[max(0, end - window + 1) : min(end, len(low))] = 0
+        padded = np.concatenate([np.zeros(span - 1, np.uint64), low, np.zeros(span - 1, np.uint64)])
+        at = np.flatnonzero(_sliding(padded, span, np.maximum) == h)
+        return at, tk.mix(h[at] ^ tk._SHINGLE[4])  # minima lie low; mixed again, they spread evenly
+
+
 def document_grams(offs: np.ndarray, at: np.ndarray, h: np.ndarray) -> list[np.ndarray]:
     """Each document's distinct anchor grams."""
     cut = np.searchsorted(at, offs)

@@ -82,9 +82,21 @@ def blocks(offs: np.ndarray, size: int = BLOCK_BYTES):
 def words(raw: np.ndarray, offs: np.ndarray, fold: bool = True, space: np.ndarray = _SPACE):
     """Word hashes of a block of documents, with word bounds and each document's range of words.
 
-    offs are the documents' bounds in raw, starting at 0.
+    offs are the documents' bounds in raw, starting at 0. A single long document is worked on in parts cut
+    at white space, so memory follows the part.
     """
     n = len(raw)
+    if len(offs) == 2 and n > 4 * BLOCK_BYTES:
+        cuts = [0]
+        while n - cuts[-1] > 2 * BLOCK_BYTES:
+            ahead = np.flatnonzero(space[raw[cuts[-1] + BLOCK_BYTES : cuts[-1] + 2 * BLOCK_BYTES]])
+            if not len(ahead):
+                break
+            cuts.append(cuts[-1] + BLOCK_BYTES + int(ahead[0]))
+        if len(cuts) > 1:
+            parts = [words(raw[a:b], np.array([0, b - a]), fold, space) for a, b in zip(cuts, [*cuts[1:], n])]
+            hashes, begins, ends = (np.concatenate([p[k] + (a if k else np.uint64(0)) for p, a in zip(parts, cuts)]) for k in range(3))
+            return hashes, begins, ends, np.array([0, len(hashes)])
     edge = np.zeros(n + 1, dtype=bool)
     edge[offs] = True
     word = ~space[raw]

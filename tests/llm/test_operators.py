@@ -107,6 +107,17 @@ def test_suffix_dedup(spark):
     assert suffix_dedup.suffix_dedup(frame(spark, ["a"]).where("false")).count() == 0
 
 
+def test_long_documents_in_parts(monkeypatch):
+    from flowmine.llm import textkernel as tk
+
+    raw = np.frombuffer(" ".join(sample_texts(4)[k] or "" for k in range(60)).encode()[:60_000], np.uint8)
+    whole = tk.words(raw, np.array([0, len(raw)])), suffix_dedup.anchors(raw, np.array([0, len(raw)]), 50)
+    monkeypatch.setattr(tk, "BLOCK_BYTES", 700)
+    parts = tk.words(raw, np.array([0, len(raw)])), suffix_dedup.anchors(raw, np.array([0, len(raw)]), 50)
+    for a, b in zip(whole, parts):
+        assert all(np.array_equal(x, y) for x, y in zip(a, b))
+
+
 def test_loser_tree():
     rng = random.Random(2)
     for _ in range(30):
