@@ -39,9 +39,7 @@ def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 def cut_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Strings of 50 bytes that a document with a smaller id holds are cut out; n_chars follows the text."""
     shipping.ensure(spark)
-    cut = suffix_dedup(docs, with_kept=True).select("doc_id", "kept")
-    rest = docs.drop("text").dropDuplicates(["doc_id"])
-    return rest.join(cut, "doc_id").withColumn("text", F.col("kept")).withColumn("n_chars", F.length("kept").cast("long")).select(docs.columns)
+    return suffix_dedup(docs, as_documents=True).withColumn("n_chars", F.length("text").cast("long"))
 
 
 def hide_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

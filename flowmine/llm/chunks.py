@@ -46,12 +46,27 @@ def release() -> None:
         pass
 
 
-def chunk_table(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
+def to_stream(batches: list[pa.RecordBatch]) -> bytes:
+    sink = pa.BufferOutputStream()
+    with pa.ipc.new_stream(sink, batches[0].schema) as out:
+        for b in batches:
+            out.write_batch(b)
+    return sink.getvalue().to_pybytes()
+
+
+def from_stream(data: bytes) -> pa.Table:
+    return pa.ipc.open_stream(data).read_all().combine_chunks()
+
+
+def chunk_table(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text", carry: list[str] | None = None) -> DataFrame:
     """Writes the chunk table of docs, bucketed by chunk_id so that joins with answers move only the answers.
 
-    Null texts are empty ones; rows without an id take no part.
+    Null texts are empty ones; rows without an id take no part. Columns to carry travel with their rows'
+    chunk, as an Arrow stream in column `carried`.
     """
 
+    schema = CHUNK_SCHEMA + ", carried binary" * bool(carry)
+
     def build(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
@@ -59,14 +74,17 @@ def chunk_table(docs: DataFrame, id_column: str = "doc_id", text_column: str = "
         ids: list[np.ndarray] = []
         sizes: list[np.ndarray] = []
         data: list[bytes] = []
+        more: list[pa.RecordBatch] = []
         held = 0
 
         def flush():
-            nonlocal k, ids, sizes, data, held
+            nonlocal k, ids, sizes, data, held, more
             all_ids, lens = np.concatenate(ids), np.concatenate(sizes)
             row = [base + k, len(all_ids), held, squeeze(all_ids), squeeze(np.concatenate([[0], np.cumsum(lens)]).astype(np.int64)), squeeze(b"".join(data))]
-            k, ids, sizes, data, held = k + 1, [], [], [], 0
-            return pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(row, [pa.int64()] * 3 + [pa.binary()] * 3)], names=[x.split()[0] for x in CHUNK_SCHEMA.split(", ")])
+            if carry:
+                row.append(squeeze(to_stream(more)))
+            k, ids, sizes, data, held, more = k + 1, [], [], [], 0, []
+            return pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(row, [pa.int64()] * 3 + [pa.binary()] * 4)], names=[x.split()[0] for x in schema.split(", ")])
 
         for batch in batches:
             raw, offs = tk.string_buffers(batch.column(1))
@@ -75,6 +93,8 @@ def chunk_table(docs: DataFrame, id_column: str = "doc_id", text_column: str = "
                 ids.append(own[i:j].copy())
                 sizes.append(np.diff(offs[i : j + 1]))
                 data.append(raw[offs[i] : offs[j]].tobytes())
+                if carry:
+                    more.append(pa.RecordBatch.from_arrays([c.slice(i, j - i) for c in batch.columns[2:]], names=carry))
                 held += len(data[-1])
                 if held >= CHUNK_BYTES or sum(map(len, ids)) >= 40_000:
                     yield flush()
@@ -82,8 +102,8 @@ def chunk_table(docs: DataFrame, id_column: str = "doc_id", text_column: str = "
             yield flush()
 
     shipping.ensure(docs.sparkSession)
-    source = docs.select(F.col(id_column).cast("long").alias("doc_id"), F.col(text_column).cast("string").alias("text")).where("doc_id is not null")
-    return scratch.materialise(source.mapInArrow(build, CHUNK_SCHEMA), "chunks", bucket_by="chunk_id")
+    source = docs.select(F.col(id_column).cast("long").alias("doc_id"), F.col(text_column).cast("string").alias("text"), *(F.col(c).alias(f"_{n}") for n, c in enumerate(carry or []))).where("doc_id is not null")
+    return scratch.materialise(source.mapInArrow(build, schema), "chunks", bucket_by="chunk_id")
 
 
 def rows_of(batch: pa.RecordBatch) -> Iterator[dict]:

@@ -34,6 +34,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from flowmine.llm import chunks as ck
 from flowmine.llm import textkernel as tk
@@ -261,13 +262,15 @@ def window_hits(rows: np.ndarray, docs: np.ndarray, same_gram: np.ndarray, windo
     return out
 
 
-def suffix_dedup(docs: DataFrame, window: int = 50, id_column: str = "doc_id", text_column: str = "text", with_kept: bool = False) -> DataFrame:
-    """(doc_id, n_bytes, n_removed, n_spans, kept_sha256[, kept]) per row of docs.
+def suffix_dedup(docs: DataFrame, window: int = 50, id_column: str = "doc_id", text_column: str = "text", as_documents: bool = False) -> DataFrame:
+    """(doc_id, n_bytes, n_removed, n_spans, kept_sha256) per row of docs.
 
-    kept is the remaining text; characters that the removal cut apart are left out of it.
+    With as_documents=True the rows of docs themselves, each with its remaining text; characters that the
+    removal cut apart are left out. Their other columns travel with the chunks, so nothing is joined back.
     """
     width = 10 + 2 * (window - GRAM)
-    table = ck.chunk_table(docs, id_column, text_column)
+    carry = [c for c in docs.columns if c != text_column] if as_documents else None
+    table = ck.chunk_table(docs, id_column, text_column, carry)
 
     counts, _ = ck.repeat_counts(table, lambda raw, offs: document_grams(offs, *anchors(raw, offs, window)), 1 / 18)
     total = table.agg(F.sum("n_bytes")).first()[0] or 0
@@ -349,6 +352,8 @@ def suffix_dedup(docs: DataFrame, window: int = 50, id_column: str = "doc_id", t
         ck.release()
         return answer
 
+    docs_columns = docs.columns
+
     def cut_out(batches):
         for batch in batches:
             for row in ck.rows_of(batch):
@@ -360,19 +365,30 @@ def suffix_dedup(docs: DataFrame, window: int = 50, id_column: str = "doc_id", t
                     np.add.at(change, starts, 1)
                     np.add.at(change, starts + steps + window, -1)
                 gone = np.cumsum(change[:-1]) > 0
+                if as_documents:
+                    keep = ~gone
+                    texts = [raw[offs[d] : offs[d + 1]][keep[offs[d] : offs[d + 1]]].tobytes().decode("utf-8", "ignore") for d in range(len(ids))]
+                    rest = ck.from_stream(ck.expand(row["carried"]).tobytes())
+                    columns = [pa.array(texts, pa.string()) if c == text_column else rest.column(c).combine_chunks() for c in docs_columns]
+                    yield pa.RecordBatch.from_arrays(columns, names=docs_columns)
+                    continue
                 out = []
                 for d in range(len(ids)):
                     mine, lost = raw[offs[d] : offs[d + 1]], gone[offs[d] : offs[d + 1]]
                     kept = mine[~lost].tobytes()
                     spans = int(lost[0]) + int((lost[1:] & ~lost[:-1]).sum()) if len(lost) else 0
-                    out.append((int(ids[d]), len(mine), len(mine) - len(kept), spans, hashlib.sha256(kept).hexdigest()) + ((kept.decode("utf-8", "ignore"),) if with_kept else ()))
+                    out.append((int(ids[d]), len(mine), len(mine) - len(kept), spans, hashlib.sha256(kept).hexdigest()))
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(c, t) for c, t in zip(zip(*out), [pa.int64()] * 4 + [pa.string(), pa.string()])],
-                    names=[x.split()[0] for x in _RESULT.split(", ")] + ["kept"] * with_kept,
+                    [pa.array(c, t) for c, t in zip(zip(*out), [pa.int64()] * 4 + [pa.string()])],
+                    names=[x.split()[0] for x in _RESULT.split(", ")],
                 )
 
     sent = ck.join_counts(table, counts).select("chunk_id", "doc_ids", "offsets", "data", "answers0").mapInArrow(
         send, "chunk_id long, range int, shared binary, rest binary, docs binary, spots binary, owner binary, items binary"
     )
     found = sent.groupBy("range").applyInArrow(merge, "chunk_id long, found binary")
-    return ck.join_counts(table, found).select("doc_ids", "offsets", "data", "answers0").mapInArrow(cut_out, _RESULT + ", kept string" * with_kept)
+    joined = ck.join_counts(table, found)
+    if as_documents:
+        shape = T.StructType([T.StructField(f.name, T.StringType() if f.name == text_column else f.dataType) for f in docs.schema.fields])
+        return joined.select("doc_ids", "offsets", "data", "answers0", "carried").mapInArrow(cut_out, shape)
+    return joined.select("doc_ids", "offsets", "data", "answers0").mapInArrow(cut_out, _RESULT)

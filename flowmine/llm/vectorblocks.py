@@ -64,17 +64,18 @@ def block_search(vectors: DataFrame, every: int, k: int, compare: Compare, usabl
 
         def run(batches):
             for batch in batches:
+                own, parts = [], []
                 for ids, matrix in vectors_of(batch, usable):
                     spread = (ids.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(33)) % np.uint64(groups)
-                    for g in np.unique(spread):
-                        at = np.flatnonzero(spread == g)
+                    order = np.argsort(spread, kind="stable")
+                    for at in np.split(order, np.flatnonzero(np.diff(spread[order])) + 1):
                         for cut in range(0, len(at), PART):
                             now = at[cut : cut + PART]
-                            blob = np.int64(matrix.shape[1]).tobytes() + ids[now].tobytes() + np.ascontiguousarray(matrix[now]).tobytes()
-                            for o in range(other):
-                                yield pa.RecordBatch.from_arrays(
-                                    [pa.array([g if query else o], pa.int32()), pa.array([o if query else g], pa.int32()), pa.array([blob], pa.binary())], names=["block", "slice", "part"]
-                                )
+                            own.append(int(spread[now[0]]))
+                            parts.append(np.int64(matrix.shape[1]).tobytes() + ids[now].tobytes() + np.ascontiguousarray(matrix[now]).tobytes())
+                for o in range(other):
+                    block, piece = (own, [o] * len(own)) if query else ([o] * len(own), own)
+                    yield pa.RecordBatch.from_arrays([pa.array(block, pa.int32()), pa.array(piece, pa.int32()), pa.array(parts, pa.binary())], names=["block", "slice", "part"])
 
         return run
 
