@@ -10,11 +10,16 @@ from pathlib import Path
 from pyspark.sql import SparkSession
 
 _shipped: set[str] = set()
+#: rows handed to Python at once, where the session doesn't say: texts are long, and both sides hold a batch
+BATCH_ROWS = 1000
 
 
 def ensure(spark: SparkSession) -> None:
-    """Sends the package to the workers once per application."""
+    """Sends the package to the workers once per application, and keeps batches to Python small."""
     sc = spark.sparkContext
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if spark.conf.get(key, None) is None:
+        spark.conf.set(key, str(BATCH_ROWS))
     if sc.applicationId in _shipped:
         return
     root = Path(__file__).resolve().parent
