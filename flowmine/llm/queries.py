@@ -86,6 +86,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
+    from flowmine.llm import oracles
     from flowmine.llm.licenses import scan_sql
 
-    return {"op10_licenses": scan_sql()}
+    return {"op1_ngram_join": oracles.NGRAM_JOIN, "op6_exact_top_k": oracles.EXACT_TOP_K, "op10_licenses": scan_sql()}

@@ -71,7 +71,8 @@ def test_registered(spark, sf):
     names = __spark_entry__.queries()
     assert [sum(k.startswith(f"op{n}_") for k in names) for n in range(1, 11)] == [1] * 10 and "pipeline" in names
     con = duckdb.connect()
-    con.execute(f"CREATE VIEW documents AS SELECT * FROM '{sf}/documents.parquet'")
+    for table in ("documents", "embeddings"):
+        con.execute(f"CREATE VIEW {table} AS SELECT * FROM '{sf}/{table}.parquet'")
     for name, sql in llm.oracle_sql().items():
         got = llm.queries()[name](spark, sf)
         columns = sorted(got.columns)
