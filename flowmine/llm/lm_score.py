@@ -156,6 +156,9 @@ def _counts(table: DataFrame, parts: int, part: int) -> DataFrame:
         ending = (distinct % np.uint64(ENDINGS)).astype(np.int64)
         by_ending = lambda x: np.bincount(ending, weights=x, minlength=ENDINGS).astype(np.int64).tolist()
         top = np.lexsort((distinct, -sums))[: CLASSES + 1]
+        end = int(np.searchsorted(distinct, END))
+        if end < len(distinct) and distinct[end] == END and end not in top:  # its count is always told
+            top = np.append(top, end)
         top = top[sums[top] > 0]
         first = [k == 0 for k in range(len(keys))]
         return pa.table(
@@ -190,7 +193,7 @@ def lm_score(docs: DataFrame, parts: int = 7, part: int = 2, rounds: int = 3, id
     ends = next((r.c for r in frequent if r.key == end_key), None)
     if ends is None:
         found = answers.select(F.explode("top").alias("t")).where(F.col("t.key") == end_key).select("t.c").first()
-        ends = found[0] if found else table.agg(F.sum("n_docs")).first()[0] or 0
+        ends = found[0] if found else 0  # no training document
     words = [r for r in frequent if r.key != end_key][:CLASSES]
     keys = np.array([r.key for r in words], np.int64).view(np.uint64)
     order = np.argsort(keys)

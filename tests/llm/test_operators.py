@@ -298,6 +298,13 @@ def test_lm_score(spark):
     assert lm_score.lm_score(frame(spark, ["a"]).where("false")).count() == 0
 
 
+def test_lm_counts_ends_among_commoner_words(spark):
+    texts = [" ".join(f"w{(7 * k + d) % 3000}" for k in range(6000)) for d in range(30)]
+    rows = lm_score.lm_score(frame(spark, texts)).collect()
+    assert sum(r.held_out for r in rows) >= 2
+    assert all(math.isfinite(r.score) and r.base_score < 0 for r in rows)
+
+
 def test_lm_is_normalised():
     m = lm_score.Model(5, np.full(5, 0.2))
     z = m.log_partition()
