@@ -7,7 +7,10 @@ words fall into classes by their last letter and whether a sign follows it.
 
 The model predicts a class from the two before it: ``(A[u] + B[v]) . R[w] + b[w]``. It is trained in numpy
 against noise words drawn from the class unigram, on class triples counted over all training
-documents; tasks train on their own triples and the models are averaged between rounds. Scores are
+documents; tasks train on their own triples and the models are averaged between rounds. In every round
+each training token is drawn at least once, whatever a task holds, and the steps grow with the tokens; the
+averages depend on how the triples were dealt to tasks. The number of common words grows
+with the cube root of the corpus, so that the work of normalising, its third power, grows as the corpus does. Scores are
 normalised: the partition function of every context comes from one batched matrix product. A word of a
 common class adds its own share of that class, ``(c + 1) / (N + V + 1)`` over the class's words.
 
@@ -38,10 +41,16 @@ _LETTER[128:] = 26
 _LETTER[48:58] = 27
 #: the end of a text among the words' hashes
 END = np.uint64(0xE0D0E0D0E0D0E0FF)
+#: common words of a small corpus
 CLASSES = 254
 DIM = 24
 NOISE = 64
 BATCH = 8192
+#: batches that a small group of triples gets at least
+LEAST_BATCHES = 10
+#: tokens and distinct triples of a group that trains one model
+GROUP_TOKENS = 4_000_000
+GROUP_TRIPLES = 2_000_000
 WORDS_A_BUCKET = 400_000
 
 
@@ -66,6 +75,17 @@ def chunk_words(raw: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarr
     return (np.concatenate(parts) if parts else np.zeros(0, np.uint64)), np.array(bounds)
 
 
+def classes_for(n_bytes: int) -> int:
+    return max(CLASSES, math.ceil(n_bytes ** (1 / 3)))
+
+
+def draws(total: int, rng: np.random.Generator):
+    """Batches of token numbers below total, each of them at least once."""
+    order = rng.permutation(total)
+    for k in range(max(LEAST_BATCHES, -(-total // BATCH))):
+        yield order[np.arange(k * BATCH, (k + 1) * BATCH) % total]
+
+
 class Model:
     """Parameters of the class model; contexts have one more class, the beginning."""
 
@@ -86,15 +106,14 @@ class Model:
             at += x.size
         return self
 
-    def train(self, triples: np.ndarray, counts: np.ndarray, unigram: np.ndarray, batches: int, rate: float, seed: int) -> None:
-        """Noise-contrastive steps (adaptive rates) on batches drawn in proportion to the counts."""
+    def train(self, triples: np.ndarray, counts: np.ndarray, unigram: np.ndarray, rate: float, seed: int) -> None:
+        """Noise-contrastive steps (adaptive rates); every occurrence of a triple is drawn."""
         rng = np.random.Generator(np.random.PCG64(seed))
         cumulative, noise_cumulative = np.cumsum(counts), np.cumsum(unigram)
         log_noise = np.log(NOISE * unigram).astype(np.float32)
         squares = [np.full(x.shape, 1e-4, np.float32) for x in (self.a, self.b, self.r, self.bias)]
-        for _ in range(batches):
-            pick = np.searchsorted(cumulative, rng.random(BATCH) * cumulative[-1], side="right").clip(0, len(triples) - 1)
-            u, v, w = triples[pick].T
+        for at in draws(int(cumulative[-1]), rng):
+            u, v, w = triples[np.searchsorted(cumulative, at, side="right")].T
             noise = np.searchsorted(noise_cumulative, rng.random(NOISE) * noise_cumulative[-1], side="right").clip(0, len(unigram) - 1)
             context = self.a[u] + self.b[v]
             real = (context * self.r[w]).sum(1) + self.bias[w] - log_noise[w]
@@ -125,9 +144,9 @@ class Model:
         return out
 
 
-def _counts(table: DataFrame, parts: int, part: int) -> DataFrame:
+def _counts(table: DataFrame, parts: int, part: int, total: int) -> DataFrame:
     """(chunk_id, bucket, counts, n, v, top): exact training counts of each chunk's distinct words in ascending order; a bucket's totals by ending and most frequent words stand on one of its rows."""
-    total = table.agg(F.sum("n_bytes")).first()[0] or 0
+    classes = classes_for(total)
     buckets = max(4, math.ceil(total / 40 / WORDS_A_BUCKET))
 
     def send(batches):
@@ -155,7 +174,7 @@ def _counts(table: DataFrame, parts: int, part: int) -> DataFrame:
         out = np.split(sums[back], np.cumsum([len(k) for k in keys])[:-1])
         ending = (distinct % np.uint64(ENDINGS)).astype(np.int64)
         by_ending = lambda x: np.bincount(ending, weights=x, minlength=ENDINGS).astype(np.int64).tolist()
-        top = np.lexsort((distinct, -sums))[: CLASSES + 1]
+        top = np.lexsort((distinct, -sums))[: classes + 1]
         end = int(np.searchsorted(distinct, END))
         if end < len(distinct) and distinct[end] == END and end not in top:  # its count is always told
             top = np.append(top, end)
@@ -182,24 +201,27 @@ def lm_score(docs: DataFrame, parts: int = 7, part: int = 2, rounds: int = 3, id
     Documents whose crc32 of the id modulo `parts` is `part` are held out from all counts and training.
     """
     table = ck.chunk_table(docs, id_column, text_column)
-    answers = _counts(table, parts, part)
+    total = table.agg(F.sum("n_bytes")).first()[0] or 0
+    classes = classes_for(total)
+    answers = _counts(table, parts, part, total)
     n_of, v_of = np.zeros(ENDINGS, np.int64), np.zeros(ENDINGS, np.int64)
     for at, a, b in answers.select(F.posexplode(F.arrays_zip("n", "v"))).groupBy("pos").agg(F.sum("col.n"), F.sum("col.v")).collect():  # one row per ending
         n_of[at], v_of[at] = a, b
     n, v = int(n_of.sum()), int(v_of.sum())
-    # of fixed size: the most frequent words
-    frequent = answers.select(F.explode("top").alias("t")).select("t.key", "t.c").orderBy(F.desc("c"), "key").limit(CLASSES + 1).collect()
+    # the most frequent words, the cube root of the corpus
+    frequent = answers.select(F.explode("top").alias("t")).select("t.key", "t.c").orderBy(F.desc("c"), "key").limit(classes + 1).collect()
     end_key = int(END.astype(np.int64))
     ends = next((r.c for r in frequent if r.key == end_key), None)
     if ends is None:
         found = answers.select(F.explode("top").alias("t")).where(F.col("t.key") == end_key).select("t.c").first()
         ends = found[0] if found else 0  # no training document
-    words = [r for r in frequent if r.key != end_key][:CLASSES]
+    words = [r for r in frequent if r.key != end_key][:classes]
     keys = np.array([r.key for r in words], np.int64).view(np.uint64)
     order = np.argsort(keys)
     keys, order = keys[order], order.astype(np.int32)
     k = len(keys)
     end_class, other, begin = k, k + 1, k + 1 + ENDINGS
+    base = begin + 1
     own = np.array([r.c for r in words], np.float64)
     ending = (np.array([r.key for r in words], np.int64).view(np.uint64) % np.uint64(ENDINGS)).astype(np.int64)
     n_of[ENDINGS - 1] -= ends
@@ -237,7 +259,7 @@ def lm_score(docs: DataFrame, parts: int = 7, part: int = 2, rounds: int = 3, id
                 c = classes_of(h)
                 two, one = contexts(c, bounds)
                 learn = np.repeat(~held_out(ids, parts, part), np.diff(bounds))
-                code = ((two.astype(np.int64) * 1024 + one) * 1024 + c)[learn]
+                code = ((two.astype(np.int64) * base + one) * base + c)[learn]
                 distinct, counts = np.unique(code, return_counts=True)
                 yield pa.RecordBatch.from_arrays([pa.array([len(code)], pa.int64()), pa.array([ck.squeeze(distinct)], pa.binary()), pa.array([ck.squeeze(counts.astype(np.int32))], pa.binary())], names=["n", "code", "counts"])
 
@@ -249,25 +271,25 @@ def lm_score(docs: DataFrame, parts: int = 7, part: int = 2, rounds: int = 3, id
         def learn(batches, now=now, turn=turn):
             from pyspark import TaskContext
 
-            codes, counts = [], []
+            codes, counts, tokens = [], [], 0
             for batch in batches:
                 for row in ck.rows_of(batch):
                     codes.append(ck.expand(row["code"], np.int64))
                     counts.append(ck.expand(row["counts"], np.int32))
-                    if sum(map(len, codes)) < 2_000_000:
+                    tokens += row["n"]
+                    if sum(map(len, codes)) < GROUP_TRIPLES and tokens < GROUP_TOKENS:
                         continue
                     yield trained(codes, counts, now, turn, TaskContext.get().partitionId())
-                    codes, counts = [], []
+                    codes, counts, tokens = [], [], 0
             if codes:
                 yield trained(codes, counts, now, turn, TaskContext.get().partitionId())
 
         def trained(codes, counts, now, turn, seed):
-            code, weight = np.concatenate(codes), np.concatenate(counts).astype(np.float64)
-            total = weight.sum()
+            code, weight = np.concatenate(codes), np.concatenate(counts).astype(np.int64)
+            total = int(weight.sum())
             mine = Model(begin, unigram).unpack(now)
             if total:
-                batches = int(np.clip(total / BATCH / 4, 10, 80))
-                mine.train(np.stack([code >> 20, code >> 10 & 1023, code & 1023], axis=1), weight, unigram, batches, 0.2 / (1 + turn), 1000 * turn + seed)
+                mine.train(np.stack([code // base // base, code // base % base, code % base], axis=1).astype(np.int32), weight, unigram, 0.2 / (1 + turn), 1000 * turn + seed)
             flat = mine.pack().astype(np.float64) * total
             return pa.RecordBatch.from_arrays([pa.array([seed % 32], pa.int32()), pa.array([float(total)]), pa.array([flat.tobytes()], pa.binary())], names=["part", "weight", "model"])
 
@@ -301,8 +323,8 @@ def lm_score(docs: DataFrame, parts: int = 7, part: int = 2, rounds: int = 3, id
                 rare = cls >= other
                 mine_of = cls[rare] - other
                 logp[rare] += np.log((c[rare] + 1) / (n_other + v_other + 1)[mine_of])
-                base = np.log10((c + 1) / (n + v + 1))
-                sums = [np.add.reduceat(x, bounds[:-1]) for x in (base, logp / np.log(10))]
+                alone = np.log10((c + 1) / (n + v + 1))
+                sums = [np.add.reduceat(x, bounds[:-1]) for x in (alone, logp / np.log(10))]
                 yield pa.RecordBatch.from_arrays(
                     [pa.array(ids), pa.array(held_out(ids, parts, part)), pa.array(np.diff(bounds).astype(np.int64)), pa.array(np.add.reduceat((c > 0).astype(np.int64), bounds[:-1])), pa.array(np.full(len(ids), n, np.int64)), pa.array(sums[0]), pa.array(sums[1])],
                     names=["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"],

@@ -305,6 +305,20 @@ def test_lm_counts_ends_among_commoner_words(spark):
     assert all(math.isfinite(r.score) and r.base_score < 0 for r in rows)
 
 
+def test_lm_learns_from_every_token():
+    # the rarest triple stands once among more tokens than 80 batches hold: its word must move
+    counts = np.array([800_000, 1])
+    unigram = np.full(4, 0.25)
+    seen = np.concatenate(list(lm_score.draws(int(counts.sum()), np.random.default_rng(1))))
+    assert len(np.unique(seen)) == counts.sum() and len(seen) < counts.sum() + lm_score.BATCH
+    m = lm_score.Model(4, unigram)
+    before = m.a[2].copy()
+    m.train(np.array([[0, 1, 1], [2, 3, 3]]), counts, unigram, 0.2, 1)
+    assert (m.a[2] != before).all()
+    assert len(list(lm_score.draws(3, np.random.default_rng(1)))) == lm_score.LEAST_BATCHES
+    assert [lm_score.classes_for(n) for n in (0, 10**6, 10**9, 10**12)] == [254, 254, 1000, 10_000]
+
+
 def test_lm_is_normalised():
     m = lm_score.Model(5, np.full(5, 0.2))
     z = m.log_partition()
