@@ -4,8 +4,9 @@ Found values are checked (Luhn sums, octets, calendar days, IBAN remainders and
 permuted within their own format by a keyed Feistel network with cycle walking: a card number becomes
 another card number of the same length and grouping with a right check digit, a day another day, an
 address another address. The permutation depends on the key and the kind alone, so equal values stay
-equal across documents and different values stay different. Values that fail their check are left as
-they are, and text without findings is returned unchanged.
+equal across documents and different values equal across documents and different values stay different. Where a match fails its check, its shorter
+forms that end between two groups, the other kinds from the same start and then all later starts are tried;
+values that fail their check are left as they are, and text without findings is returned unchanged.
 
 Null texts stay null with zero findings; empty ones stay empty. All other columns pass through; input
 columns named like the two result columns are replaced by them. Repeated rows give repeated results; an
@@ -84,6 +85,8 @@ class Pseudonyms:
         r"|(?P<card>(?<![\w.+-])\d(?:[ -]?\d){12,18}(?![\w-]))"
         r"|(?P<phone>(?<![\w.])(?:\+\d{1,3}[ .-]?(?:\(\d{1,4}\)[ .-]?)?\d{2,4}(?:[ .-]?\d{2,4}){1,4}|\(\d{3}\) ?\d{3}[ .-]\d{4}|\d{3}[.-]\d{3}[.-]\d{4})(?!\d))"
     )
+    #: each kind alone, in the same order
+    ALONE = {k: re.compile(p) for k, p in re.findall(r"\(\?P<(\w+)>(.*)\)\|?$", PATTERN.pattern.replace(")|(?P<", ")\n(?P<"), re.M)}
     #: a text without any of these holds nothing of the above
     TRIGGER = re.compile(r"[0-9@]|(?i:password|passwd|pwd|token|secret|api[_-]?key)")
 
@@ -185,29 +188,53 @@ class Pseudonyms:
         keep = len(re.match(r"\+?(\d*)", x)[1]) if x[0] == "+" and not re.fullmatch(r"\+\d+", x) else (1 if x[0] == "+" else 0)
         return _refill(x, digits[:keep] + self._number("phone", digits[keep:]), _DIGITS)
 
+    def first_valid(self, text: str, start: int) -> tuple[str, int, int, str] | None:
+        """(kind, from, to, new value) of the first valid value at start: kinds in order, longer forms first."""
+        for kind in self.kinds:
+            m = self.ALONE[kind].match(text, start)
+            if not m:
+                continue
+            lo, hi = m.span("value") if kind == "secret" else m.span()
+            new = getattr(self, kind)(text[lo:hi])
+            if new is not None:
+                return kind, lo, hi, new
+            if kind == "phone" and self._card_inside(text, start + 1, hi):
+                continue
+            for end in self._shorter(kind, text, lo, hi):
+                new = getattr(self, kind)(text[lo:end])
+                if new is not None:
+                    return kind, lo, end, new
+        return None
+
+    def _shorter(self, kind: str, text: str, lo: int, hi: int) -> list[int]:
+        """Ends of the shorter forms of a value in groups, longest first; rows of single digits are no groups."""
+        if kind not in ("card", "iban", "phone"):
+            return []
+        ends = [k for k in range(hi - 1, lo, -1) if text[k] in " -." and text[k - 1].isalnum() and (text[k - 2].isalnum() or k - 1 == lo)]
+        least = {"card": 13, "iban": 15, "phone": 7}[kind]
+        return [k for k in ends if sum(c.isalnum() for c in text[lo:k]) >= least]
+
+    def _card_inside(self, text: str, lo: int, hi: int) -> bool:
+        starts = (k for k in range(lo, hi) if text[k].isdigit() and not text[k - 1].isdigit())
+        cards = (m for k in starts if (m := self.ALONE["card"].match(text, k)))
+        return any(self.card(text[m.start() : k]) for m in cards for k in [m.end(), *self._shorter("card", text, *m.span())])
+
     def apply(self, text: str) -> tuple[str, dict[str, int]]:
         if not self.TRIGGER.search(text):
             return text, {}
         found: dict[str, int] = {}
 
-        def swap(m: re.Match) -> str:
-            kind = m.lastgroup if m.lastgroup != "value" else "secret"
-            kind = next(k for k in self.kinds if m[k] is not None)
-            whole = m[0]
-            if kind == "secret":
-                value = m["value"]
-                new = self.secret(value)
-                new = new if new is None else whole[: m.start("value") - m.start()] + new + whole[m.end("value") - m.start() :]
-            else:
-                new = getattr(self, kind)(whole)
-                if new is None and kind == "card" and len(re.sub(r"\D", "", whole)) <= 15:
-                    return whole
-            if new is None:
-                return whole
+        out, last, at = [], 0, 0
+        while m := self.PATTERN.search(text, at):
+            hit = self.first_valid(text, m.start())
+            if hit is None:
+                at = m.start() + 1  # the patterns do not start inside a word
+                continue
+            kind, lo, hi, new = hit
             found[kind] = found.get(kind, 0) + 1
-            return new
-
-        return self.PATTERN.sub(swap, text), found
+            out += [text[last:lo], new]
+            last = at = hi
+        return "".join([*out, text[last:]]), found
 
 
 def pseudonymise(docs: DataFrame, key: bytes, text_column: str = "text") -> DataFrame:

@@ -159,6 +159,25 @@ def test_pseudonyms(spark):
     assert pseudonyms.pseudonymise(docs.where("false"), b"k" * 16).count() == 0
 
 
+def test_pseudonyms_inside_failed_matches():
+    p = pseudonyms.Pseudonyms(b"k" * 16)
+    assert tuple(p.ALONE) == p.kinds
+    card, iban, mail = "4111 1111 1111 1111", "NO93 8601 1117 947", "alexander@example.com"
+    for text, value, kind in (
+        (card + " 12/27", card, "card"),
+        ("4111111111111111 123", "4111111111111111", "card"),
+        ("ID42 " + card, card, "card"),
+        ("+44 " + card, card, "card"),
+        ("BE68 5390 0754 7034 2024", "BE68 5390 0754 7034", "iban"),
+        (iban + " 2024", iban, "iban"),
+        ("password: " + mail, mail, "email"),
+        ("+1 988 555 2485 2024 1234", "+1 988 555 2485", "phone"),
+    ):
+        new, found = p.apply("see " + text + " there")
+        assert value not in new and found == {kind: 1}, text
+        assert new.startswith("see ") and new.endswith(" there")
+
+
 def test_pieces_equal_the_library(spark):
     sentencepiece = pytest.importorskip("sentencepiece")
     path = tokenizers.path("piece_bpe_32k.model")
