@@ -2,7 +2,8 @@
 
 A text's canonical form drops copyright lines, case, punctuation and line breaks, and gives equivalent
 spellings one form. Its digest is joined by hash with the digests of known licenses, so only entire
-texts match, never parts of them. The lines of a text are looked up in the same way among the known
+texts match, never parts of them. A second form finds licenses in their usual layouts: it drops only lines that
+name a holder or a year, and list markers. The lines of a text are looked up in the same way among the known
 one-line notices. The table of known texts is a constant of this module, so its size is bounded.
 
 Null and empty texts have an empty canonical form and no license. Repeated rows give repeated results;
@@ -32,6 +33,20 @@ STEPS = (
     (r"\b([0-9]+) 0\b", "$1"),
 )
 
+#: a second form for entire licenses: only real notice lines and list markers go before the other steps
+LAYOUT_STEPS = (
+    (r"(?m)^[ \t*#/;]+", " "),
+    (
+        r"(?m)^[ \t]*(?:(?:copyright[ \t:]*)?(?:©|\(c\)[ \t]*[0-9<\[{])|copyright[ \t:]*\(c\)|all rights reserved"
+        r"|copyright(?![ \t]*\r?$|[ \t]+(?:notices?|holders?|owners?|licen[cs]es?|laws?|interests?|statements?|disclaimers?|and|or|in|to|on|of|as|is|are)\b))[^\n]*$",
+        " ",
+    ),
+    (r"(?m)(^|[:.;][ \t]+)[ \t]*(?:[•·-]|\(?[0-9]{1,2}[.)])[ \t]+", "$1 "),
+    *STEPS[1:],
+)
+#: every text of a known license has one of these
+LICENSE_HINT = r"(?i)licen[cs]e|permission|redistribution"
+
 #: every line that is one of the known notices has this
 HINT = r"(?i)licen[cs]e|\bCC0"
 
@@ -91,9 +106,19 @@ KNOWN = (
 )
 
 
-def canonical(text: Column) -> Column:
+#: looked up by the second form alone
+MORE_KNOWN = (
+    ("MIT", "The MIT License (MIT) " + _MIT_BODY),
+    ("MIT", "MIT License (MIT) " + _MIT_BODY),
+    ("ISC", "The ISC License " + _PERMISSION + _ISC_NOTICE + _ISC_WARRANTY),
+    ("BSD-2-Clause", "BSD 2-Clause License " + _BSD_HEAD + _BSD_TAIL),
+    ("BSD-3-Clause", "BSD 3-Clause License " + _BSD_HEAD + _BSD_THIRD + _BSD_TAIL),
+)
+
+
+def canonical(text: Column, steps: tuple = STEPS) -> Column:
     out = F.lower(F.coalesce(text, F.lit("")))
-    for pattern, new in STEPS:
+    for pattern, new in steps:
         out = F.regexp_replace(out, pattern, new)
     return F.trim(out)
 
@@ -108,6 +133,12 @@ def known_table(spark) -> DataFrame:
     return spark.range(1).select(F.explode(known_entries()).alias("x")).groupBy("x.digest").agg(F.min("x.license_id").alias("license_id"))
 
 
+def layout_table(spark) -> DataFrame:
+    """(layout, layout_license): one row per distinct second form."""
+    entries = F.array(*(F.struct(F.md5(canonical(F.lit(text), LAYOUT_STEPS)).alias("layout"), F.lit(name).alias("name")) for name, text in KNOWN + MORE_KNOWN))
+    return spark.range(1).select(F.explode(entries).alias("x")).groupBy("x.layout").agg(F.min("x.name").alias("layout_license"))
+
+
 def scan(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
     """(doc_id, canonical_digest, license_id, notices) per row of docs.
 
@@ -118,9 +149,10 @@ def scan(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text")
     hinted = F.filter(F.split(text, "\n"), lambda x: x.rlike(HINT))
     lines = F.transform(hinted, lambda x: F.md5(canonical(x)))
     named = F.transform(F.filter(known_entries(), lambda k: F.array_contains(F.col("lines"), k["digest"])), lambda k: k["license_id"])
-    digests = docs.select(F.col(id_column).cast("long").alias("doc_id"), F.md5(canonical(text)).alias("canonical_digest"), lines.alias("lines"))
+    digests = docs.select(F.col(id_column).cast("long").alias("doc_id"), F.md5(canonical(text)).alias("canonical_digest"), lines.alias("lines"), F.when(text.rlike(LICENSE_HINT), F.md5(canonical(text, LAYOUT_STEPS))).alias("layout"))
+    digests = digests.join(F.broadcast(layout_table(docs.sparkSession)), "layout", "left")
     return digests.join(F.broadcast(known_table(docs.sparkSession)), F.col("canonical_digest") == F.col("digest"), "left").select(
-        "doc_id", "canonical_digest", "license_id", F.array_join(F.array_sort(F.array_distinct(named)), ",").alias("notices")
+        "doc_id", "canonical_digest", F.coalesce("license_id", "layout_license").alias("license_id"), F.array_join(F.array_sort(F.array_distinct(named)), ",").alias("notices")
     )
 
 

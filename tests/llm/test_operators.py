@@ -405,3 +405,16 @@ def test_licenses(spark):
     rows = {r.doc_id: r for r in licenses.scan(docs).collect()}
     assert [rows[k].license_id for k in range(1, 8)] == ["MIT", None, None, None, None, None, "MIT"]
     assert rows[4].notices == "MIT" and rows[5].notices == "" and licenses.scan(docs.where("false")).count() == 0
+
+
+def test_licenses_in_usual_layouts(spark):
+    notice = "Copyright (c) 2020, Jane Doe <jane@example.org>\n\n"
+    isc = licenses._PERMISSION + licenses._ISC_NOTICE.replace("above copyright", "above\ncopyright") + "\n\n" + licenses._ISC_WARRANTY.strip()
+    bsd = (licenses._BSD_HEAD + licenses._BSD_THIRD + licenses._BSD_TAIL).replace("copyright", "\ncopyright").replace("COPYRIGHT", "\nCOPYRIGHT")
+    starred = bsd
+    for k in "123":
+        starred = starred.replace(f" {k}. ", "\n\n* ")
+    mit = licenses._MIT_BODY.replace("The above copyright", "\n\nThe above\ncopyright").replace("COPYRIGHT HOLDERS", "\nCOPYRIGHT HOLDERS")
+    texts = ["ISC License\n\n" + notice + isc, "Copyright Jane Doe\n\n" + mit, "The MIT License (MIT)\n\n" + notice + mit, notice + bsd, notice + starred, notice + mit + "\nand more"]
+    rows = {r.doc_id: r.license_id for r in licenses.scan(frame(spark, texts)).collect()}
+    assert [rows[k] for k in range(1, 7)] == ["ISC", "MIT", "MIT", "BSD-3-Clause", "BSD-3-Clause", None]
