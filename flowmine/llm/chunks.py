@@ -26,6 +26,8 @@ from flowmine.llm import textkernel as tk
 CHUNK_BYTES = 4 << 20
 #: keys counted by one group of the exchange
 BUCKET_KEYS = 1_500_000
+#: stands for a missing id inside the operators: larger than any other
+NO_ID = (1 << 63) - 1
 CHUNK_SCHEMA = "chunk_id long, n_docs long, n_bytes long, doc_ids binary, offsets binary, data binary"
 
 
@@ -61,7 +63,7 @@ def from_stream(data: bytes) -> pa.Table:
 def chunk_table(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text", carry: list[str] | None = None) -> DataFrame:
     """Writes the chunk table of docs, bucketed by chunk_id so that joins with answers move only the answers.
 
-    Null texts are empty ones; rows without an id take no part. Columns to carry travel with their rows'
+    Null texts are empty ones; rows without an id get NO_ID. Columns to carry travel with their rows'
     chunk, as an Arrow stream in column `carried`.
     """
 
@@ -102,7 +104,7 @@ def chunk_table(docs: DataFrame, id_column: str = "doc_id", text_column: str = "
             yield flush()
 
     shipping.ensure(docs.sparkSession)
-    source = docs.select(F.col(id_column).cast("long").alias("doc_id"), F.col(text_column).cast("string").alias("text"), *(F.col(c).alias(f"_{n}") for n, c in enumerate(carry or []))).where("doc_id is not null")
+    source = docs.select(F.coalesce(F.col(id_column).cast("long"), F.lit(NO_ID)).alias("doc_id"), F.col(text_column).cast("string").alias("text"), *(F.col(c).alias(f"_{n}") for n, c in enumerate(carry or [])))
     return scratch.materialise(source.mapInArrow(build, schema), "chunks", bucket_by="chunk_id")
 
 
@@ -116,6 +118,12 @@ def opened(row: dict) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return expand(row["doc_ids"], np.int64), expand(row["data"]), expand(row["offsets"], np.int64)
 
 
+def id_array(ids) -> pa.Array:
+    """Ids as an Arrow column, null where a row has none."""
+    ids = np.asarray(ids, np.int64)
+    return pa.array(ids, pa.int64(), mask=ids == NO_ID)
+
+
 def with_counts(keys: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
     """Distinct keys of a chunk in ascending order, and in how many of its documents each occurs."""
     if not keys:
@@ -125,10 +133,22 @@ def with_counts(keys: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
     return flat[first], np.diff(np.concatenate([first, [len(flat)]]))
 
 
-def bucket_bounds(keys: np.ndarray, buckets: int) -> np.ndarray:
-    """Where each bucket's keys begin in the ascending keys."""
-    edges = np.array([((b << 64) // buckets) for b in range(1, buckets)], dtype=np.uint64)
-    return np.concatenate([[0], np.searchsorted(keys, edges, side="left"), [len(keys)]]).astype(np.int64)
+def power_of_two(least: float) -> int:
+    """The smallest power of two that reaches least, four or more."""
+    return 1 << max(2, math.ceil(math.log2(max(1, least))))
+
+
+def cut_by_bucket(keys: np.ndarray, buckets: int) -> list[tuple[int, int, int]]:
+    """(bucket, begin, end) of the buckets that ascending keys fall into; a bucket is the keys' first bits.
+
+    The work follows the keys, whatever the number of buckets.
+    """
+    if not len(keys):
+        return []
+    own = (keys >> np.uint64(65 - buckets.bit_length())).astype(np.int64)
+    begins = np.flatnonzero(np.concatenate([[True], own[1:] != own[:-1]]))
+    ends = np.concatenate([begins[1:], [len(keys)]])
+    return list(zip(own[begins].tolist(), begins.tolist(), ends.tolist()))
 
 
 Extract = Callable[[np.ndarray, np.ndarray], list[np.ndarray]]
@@ -142,7 +162,7 @@ def repeat_counts(chunks: DataFrame, extract: Extract, keys_a_byte: float, keep:
     keys_a_byte only sizes the buckets.
     """
     total = chunks.agg(F.sum("n_bytes")).first()[0] or 0
-    buckets = max(4, math.ceil(total * keys_a_byte / BUCKET_KEYS))
+    buckets = power_of_two(total * keys_a_byte / BUCKET_KEYS)
 
     def send(batches):
         for batch in batches:
@@ -150,15 +170,14 @@ def repeat_counts(chunks: DataFrame, extract: Extract, keys_a_byte: float, keep:
                 release()
                 _, raw, offs = opened(row)
                 keys, counts = with_counts(extract(raw, offs))
-                at = bucket_bounds(keys, buckets)
                 low, few = keys.astype(np.uint32), np.minimum(counts, 255).astype(np.uint8)
-                used = [b for b in range(buckets) if at[b + 1] > at[b]]
+                used = cut_by_bucket(keys, buckets)
                 yield pa.RecordBatch.from_arrays(
                     [
                         pa.array([row["chunk_id"]] * len(used), pa.int64()),
-                        pa.array(used, pa.int32()),
-                        pa.array([low[at[b] : at[b + 1]].tobytes() for b in used], pa.binary()),
-                        pa.array([squeeze(few[at[b] : at[b + 1]]) for b in used], pa.binary()),
+                        pa.array([b for b, _, _ in used], pa.int32()),
+                        pa.array([low[i:j].tobytes() for _, i, j in used], pa.binary()),
+                        pa.array([squeeze(few[i:j]) for _, i, j in used], pa.binary()),
                     ],
                     names=["chunk_id", "bucket", "low", "few"],
                 )

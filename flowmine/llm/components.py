@@ -18,14 +18,15 @@ def _star(edges: DataFrame, large: bool) -> DataFrame:
     return out.where("x <> y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
 
 
-def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
-    """(node, component) for every node of edges (a, b); component is the smallest node it reaches."""
+def components(edges: DataFrame) -> DataFrame:
+    """(node, component) for every node of edges (a, b); component is the smallest node it reaches.
+
+    Rounds go on until the edges no longer change: every edge then leads to its component's smallest node.
+    """
     now = scratch.materialise(edges.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "edges")
-    state = None
-    for _ in range(rounds):
+    count = lambda: tuple(now.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first())
+    state, seen = count(), None
+    while state[0] and state != seen:
         now = scratch.materialise(_star(_star(now, True), False), "stars")
-        seen = tuple(now.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first())
-        if seen == state:
-            break
-        state = seen
+        state, seen = count(), state
     return now.groupBy(F.col("b").alias("node")).agg(F.min("a").alias("component"))

@@ -147,7 +147,7 @@ class Model:
 def _counts(table: DataFrame, parts: int, part: int, total: int) -> DataFrame:
     """(chunk_id, bucket, counts, n, v, top): exact training counts of each chunk's distinct words in ascending order; a bucket's totals by ending and most frequent words stand on one of its rows."""
     classes = classes_for(total)
-    buckets = max(4, math.ceil(total / 40 / WORDS_A_BUCKET))
+    buckets = ck.power_of_two(total / 40 / WORDS_A_BUCKET)
 
     def send(batches):
         for batch in batches:
@@ -158,11 +158,10 @@ def _counts(table: DataFrame, parts: int, part: int, total: int) -> DataFrame:
                 learn = np.repeat(~held_out(ids, parts, part), np.diff(bounds))
                 keys, back = np.unique(h, return_inverse=True)
                 counts = np.bincount(back, weights=learn, minlength=len(keys)).astype(np.int32)
-                at = ck.bucket_bounds(keys, buckets)
-                used = [b for b in range(buckets) if at[b + 1] > at[b]]
+                used = ck.cut_by_bucket(keys, buckets)
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array([row["chunk_id"]] * len(used), pa.int64()), pa.array(used, pa.int32())]
-                    + [pa.array([f(at[b], at[b + 1]) for b in used], pa.binary()) for f in (lambda lo, hi: keys[lo:hi].tobytes(), lambda lo, hi: ck.squeeze(counts[lo:hi]))],
+                    [pa.array([row["chunk_id"]] * len(used), pa.int64()), pa.array([b for b, _, _ in used], pa.int32())]
+                    + [pa.array([f(i, j) for _, i, j in used], pa.binary()) for f in (lambda lo, hi: keys[lo:hi].tobytes(), lambda lo, hi: ck.squeeze(counts[lo:hi]))],
                     names=["chunk_id", "bucket", "keys", "own"],
                 )
 

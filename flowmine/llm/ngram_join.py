@@ -16,9 +16,11 @@ threshold.  Steps:
    beginnings, whose overlap with the hub is counted once; a branch ends as soon as the overlap so far
    plus what remains is below the need.
 
-Nulls and texts without words give an empty set, linked with nothing.  Repeated rows and ties link as
-any equal sets do; the class id is the smallest doc_id; rows without an id take no part.  An empty table gives an empty result.  Other
-columns of the input are ignored.
+Rows are told apart by their place in the chunk table, so rows that share an id but not a text keep their
+own sets and links.  Nulls and texts without words give an empty set, linked with nothing.  Repeated rows
+and ties link as any equal sets do; the class id is the smallest doc_id; a row without an id links like
+others, counts as the largest id, and a class of such rows only has no id.  An empty table gives an empty
+result.  Other columns of the input are ignored.
 """
 
 from __future__ import annotations
@@ -27,13 +29,14 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from flowmine import scratch
 from flowmine.llm import chunks as ck
 from flowmine.llm import textkernel as tk
 from flowmine.llm.components import components
 
-SET_SCHEMA = "doc_id long, n long, s1 long, s2 long, repeated long, ordered binary"
+SET_SCHEMA = "chunk_id long, at int, doc_id long, n long, s1 long, s2 long, repeated long, ordered binary"
 #: tree nodes are compared in steps of so many shingles
 STEP = 32
 
@@ -74,10 +77,10 @@ def tree_overlaps(hub: np.ndarray, partners: list[np.ndarray], needs: list[int])
     return out
 
 
-def _sets(docs: DataFrame, width: int, num: int, den: int, id_column: str, text_column: str) -> DataFrame:
-    """SET_SCHEMA: every document with its set's size and signature; `ordered` holds the repeated shingles in global order, for the first of equal sets of a chunk that may have a partner."""
-    table = ck.chunk_table(docs, id_column, text_column)
+def _sets(table: DataFrame, width: int, num: int, den: int) -> DataFrame:
+    """SET_SCHEMA: every row of a chunk table with its set's size and signature; `ordered` holds the repeated shingles in global order, for the first of equal sets of a chunk that may have a partner."""
     counts, _ = ck.repeat_counts(table, lambda raw, offs: [s for _, s in tk.document_sets(raw, offs, width)], 1 / 6)
+    names = [x.split()[0] for x in SET_SCHEMA.split(", ")]
 
     def build(batches):
         for batch in batches:
@@ -99,15 +102,15 @@ def _sets(docs: DataFrame, width: int, num: int, den: int, id_column: str, text_
                     if n and den * r >= num * n and sig not in seen:
                         seen[sig] = True
                         ordered = np.sort((own[repeated].astype(np.uint64) << np.uint64(56)) | (mine[repeated] >> np.uint64(8))).tobytes()
-                    out.append((int(ids[d]), n, *sig, r, ordered))
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), [pa.int64()] * 5 + [pa.binary()])], names=["doc_id", "n", "s1", "s2", "repeated", "ordered"])
+                    out.append((row["chunk_id"], int(d), int(ids[d]), n, *sig, r, ordered))
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), [pa.int64(), pa.int32()] + [pa.int64()] * 5 + [pa.binary()])], names=names)
 
-    joined = ck.join_counts(table, counts).select("doc_ids", "offsets", "data", "answers0")
+    joined = ck.join_counts(table, counts).select("chunk_id", "doc_ids", "offsets", "data", "answers0")
     return scratch.materialise(joined.mapInArrow(build, SET_SCHEMA), "sets")
 
 
 def _postings(reps: DataFrame, num: int, den: int) -> DataFrame:
-    """(token, doc_id, n, repeated, at): the prefix shingles of each set."""
+    """(token, node, n, repeated, at): the prefix shingles of each set."""
 
     def build(batches):
         for batch in batches:
@@ -116,11 +119,11 @@ def _postings(reps: DataFrame, num: int, den: int) -> DataFrame:
                 p = row["repeated"] - -(-num * row["n"] // den) + 1
                 rows = len(keys[:p])
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(keys[:p].astype(np.int64))] + [pa.array(np.full(rows, row[c], np.int64)) for c in ("doc_id", "n", "repeated")] + [pa.array(np.arange(rows, dtype=np.int64))],
-                    names=["token", "doc_id", "n", "repeated", "at"],
+                    [pa.array(keys[:p].astype(np.int64))] + [pa.array(np.full(rows, row[c], np.int64)) for c in ("node", "n", "repeated")] + [pa.array(np.arange(rows, dtype=np.int64))],
+                    names=["token", "node", "n", "repeated", "at"],
                 )
 
-    return reps.select("doc_id", "n", "repeated", "ordered").mapInArrow(build, "token long, doc_id long, n long, repeated long, at long")
+    return reps.select("node", "n", "repeated", "ordered").mapInArrow(build, "token long, node long, n long, repeated long, at long")
 
 
 def _bounded(num: int, den: int, a: str, b: str):
@@ -147,40 +150,79 @@ def _linked(pairs: DataFrame, reps: DataFrame, num: int, den: int) -> DataFrame:
                 found += [int(k) for k, n in zip(group, tree_overlaps(hub, sets, needs)) if n >= 0]
             yield pa.RecordBatch.from_arrays([pa.array(a[found]), pa.array(b[found])], names=["a", "b"])
 
-    side = reps.select("doc_id", "n", "ordered")
-    right = side.select(F.col("doc_id").alias("b"), F.col("n").alias("nb"), F.col("ordered").alias("kb"))
-    left = side.select(F.col("doc_id").alias("a"), F.col("n").alias("na"), F.col("ordered").alias("ka"))
+    side = reps.select("node", "n", "ordered")
+    right = side.select(F.col("node").alias("b"), F.col("n").alias("nb"), F.col("ordered").alias("kb"))
+    left = side.select(F.col("node").alias("a"), F.col("n").alias("na"), F.col("ordered").alias("ka"))
     return pairs.select("a", "b").join(right, "b").join(left, "a").select("a", "b", "na", "nb", "ka", "kb").mapInArrow(compare, "a long, b long")
 
 
-def ngram_join(docs: DataFrame, width: int = 5, threshold: tuple[int, int] = (3, 4), id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
-    """(doc_id, n_shingles, component_id) per row of docs, for the Jaccard threshold num / den."""
+def ngram_join(docs: DataFrame, width: int = 5, threshold: tuple[int, int] = (3, 4), id_column: str = "doc_id", text_column: str = "text", as_documents: bool = False) -> DataFrame:
+    """(doc_id, n_shingles, component_id) per row of docs, for the Jaccard threshold num / den.
+
+    With as_documents=True the rows of docs themselves, one of each class: the one with the smallest id.
+    Rows without words all stay. Texts travel with the chunks, so nothing is joined back.
+    """
     num, den = threshold
-    sets = _sets(docs, width, num, den, id_column, text_column)
+    table = ck.chunk_table(docs, id_column, text_column, [c for c in docs.columns if c != text_column] if as_documents else None)
+    sets = _sets(table, width, num, den)
     held = sets.where("ordered is not null")
-    firsts = held.groupBy("s1", "s2").agg(F.min("doc_id").alias("doc_id")).select("doc_id")
-    reps = scratch.materialise(held.join(firsts, "doc_id").dropDuplicates(["doc_id"]), "reps")
+    place = ["doc_id", "chunk_id", "at"]
+    firsts = held.groupBy("s1", "s2").agg(F.min(F.struct(*place)).alias("x")).select("x.*")
+    # written once, so the numbers stay
+    reps = scratch.materialise(held.join(firsts, place).withColumn("node", F.monotonically_increasing_id()), "reps")
     all_postings = _postings(reps, num, den)
-    tokens = all_postings.groupBy("token").agg(F.min("doc_id").alias("hub"), F.count("*").alias("c")).where("c > 1")
+    tokens = all_postings.groupBy("token").agg(F.min("node").alias("hub"), F.count("*").alias("c")).where("c > 1")
     postings = scratch.materialise(all_postings.join(tokens.select("token", "hub"), "token"), "postings")
 
-    hub = postings.where("doc_id = hub").select("token", *(F.col(c).alias(f"h_{c}") for c in ("n", "repeated", "at")))
-    stars = postings.where("doc_id <> hub").join(hub, "token").withColumnsRenamed({c: f"d_{c}" for c in ("n", "repeated", "at")})
-    first = stars.where(_bounded(num, den, "d_", "h_")).groupBy("doc_id").agg(F.min("hub").alias("a")).select("a", F.col("doc_id").alias("b"))
+    hub = postings.where("node = hub").select("token", *(F.col(c).alias(f"h_{c}") for c in ("n", "repeated", "at")))
+    stars = postings.where("node <> hub").join(hub, "token").withColumnsRenamed({c: f"d_{c}" for c in ("n", "repeated", "at")})
+    first = stars.where(_bounded(num, den, "d_", "h_")).groupBy("node").agg(F.min("hub").alias("a")).select("a", F.col("node").alias("b"))
     links = scratch.materialise(_linked(first, reps, num, den), "links")
 
-    classes = components(links)
-    labelled = postings.join(classes, F.col("doc_id") == F.col("node"), "left").select("token", "doc_id", "n", "repeated", "at", F.coalesce("component", "doc_id").alias("class"))
+    classes = scratch.materialise(components(links), "classes")
+    of = lambda c: F.coalesce("component", c).alias("class")
+    labelled = postings.join(classes.withColumnRenamed("node", "x"), F.col("node") == F.col("x"), "left").select("token", "node", "n", "repeated", "at", of("node"))
     mixed = labelled.groupBy("token").agg(F.min("class").alias("lo"), F.max("class").alias("hi")).where("lo < hi").select("token")
     rest = scratch.materialise(labelled.join(mixed, "token"), "rest")
-    x, y = (rest.select("token", *(F.col(c).alias(f"{s}_{c}") for c in ("doc_id", "n", "repeated", "at", "class"))) for s in "xy")
-    pairs = x.join(y, "token").where((F.col("x_class") < F.col("y_class")) & _bounded(num, den, "x_", "y_")).select(F.col("x_doc_id").alias("a"), F.col("y_doc_id").alias("b")).distinct()
-    both = links.unionByName(_linked(pairs, reps, num, den))
-    final = components(both)
-
-    linked = reps.join(final, F.col("doc_id") == F.col("node"), "left").select("s1", "s2", F.coalesce("component", "doc_id").alias("component"))
+    x, y = (rest.select("token", *(F.col(c).alias(f"{s}_{c}") for c in ("node", "n", "repeated", "at", "class"))) for s in "xy")
+    pairs = x.join(y, "token").where((F.col("x_class") < F.col("y_class")) & _bounded(num, den, "x_", "y_")).select(F.col("x_node").alias("a"), F.col("y_node").alias("b")).distinct()
+    more = _linked(pairs, reps, num, den)
+    # the second round of components joins classes, not sets
+    label = lambda c: classes.select(F.col("node").alias(c), F.col("component").alias(f"class_{c}"))
+    between = more.join(label("a"), "a", "left").join(label("b"), "b", "left").select(F.coalesce("class_a", "a").alias("a"), F.coalesce("class_b", "b").alias("b"))
+    joined = components(between).select(F.col("node").alias("class"), F.col("component").alias("whole"))
+
+    numbered = reps.select("node", "s1", "s2", *place).join(classes, "node", "left").withColumn("class", of("node")).join(joined, "class", "left").withColumn("whole", F.coalesce("whole", "class"))
+    least = numbered.groupBy("whole").agg(F.min(F.struct(*place)).alias("kept"))
+    linked = numbered.select("s1", "s2", "whole").join(least, "whole").select("s1", "s2", "kept")
     # sets without any repeated run of shingles keep their own id and need no partner
-    return (
-        sets.where("n > 0").join(linked, ["s1", "s2"], "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("component", "doc_id").alias("component_id"))
-        .unionByName(sets.where("n = 0").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id")))
+    found = sets.where("n > 0").join(linked, ["s1", "s2"], "left")
+    if as_documents:
+        alone = F.col("kept").isNull() | ((F.col("kept.chunk_id") == F.col("chunk_id")) & (F.col("kept.at") == F.col("at")))
+        stay = found.where(alone).select("chunk_id", "at").unionByName(sets.where("n = 0").select("chunk_id", "at"))
+        return _rows_at(table, stay, docs, text_column)
+    id_of = lambda c: F.when(c != ck.NO_ID, c)
+    return found.select(id_of(F.col("doc_id")).alias("doc_id"), F.col("n").alias("n_shingles"), id_of(F.coalesce("kept.doc_id", "doc_id")).alias("component_id")).unionByName(
+        sets.where("n = 0").select(id_of(F.col("doc_id")).alias("doc_id"), F.col("n").alias("n_shingles"), id_of(F.col("doc_id")).alias("component_id"))
     )
+
+
+def _rows_at(table: DataFrame, stay: DataFrame, docs: DataFrame, text_column: str) -> DataFrame:
+    """The rows of docs at the given places of their chunk table."""
+    columns = docs.columns
+
+    def take(batches):
+        for batch in batches:
+            for row in ck.rows_of(batch):
+                if row["places"] is None:
+                    continue
+                at = np.sort(np.array(row["places"], np.int64))
+                _, raw, offs = ck.opened(row)
+                rest = ck.from_stream(ck.expand(row["carried"]).tobytes()).take(pa.array(at)).combine_chunks()
+                texts = pa.array([raw[offs[d] : offs[d + 1]].tobytes() for d in at], pa.binary()).cast(pa.string())
+                others = iter(rest.columns)
+                yield pa.RecordBatch.from_arrays([texts if c == text_column else next(others).combine_chunks() for c in columns], names=columns)
+
+    places = stay.groupBy("chunk_id").agg(F.collect_list("at").alias("places"))  # as many as a chunk has rows
+    shape = T.StructType([T.StructField(f.name, T.StringType() if f.name == text_column else f.dataType) for f in docs.schema.fields])
+    return table.join(places, "chunk_id", "left").select("offsets", "doc_ids", "data", "carried", "places").mapInArrow(take, shape)

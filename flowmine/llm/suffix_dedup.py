@@ -11,24 +11,28 @@ matter, chosen without losing any:
    anchor as the last part of the key), collapses equal ones to the smallest doc_id and cuts the sorted
    run into ranges of the global order.  Runs travel front-coded: the length of the prefix shared with
    the entry before, and the rest.  The order takes a keyed permutation of the gram first, then the
-   bytes after it, so ranges of equal width hold about equal numbers without any sampling.
+   bytes after it, so ranges of equal width hold about equal numbers without any sampling.  A gram of
+   HOT documents or more would fill one range with all its contexts: its suffixes travel twice, once
+   ordered by the gram with the bytes that follow, for windows that begin in the nearer half before it,
+   and once by the gram with the bytes before, for the others.  Equal windows stay together in both.
 3. Merge.  Each range merges its runs in a loser tree whose players carry the prefix length that they
    share with the last winner: different lengths decide a match at once, equal ones compare only what
    lies beyond.  The merge gives the order with the shared prefixes of neighbours.
-4. Within the entries of one gram every possible window (some bytes before, the gram, some after) is
-   looked up; it is removed where the smallest id that holds it is smaller than the entry's own.
+4. A window is some bytes before a gram, the gram, and some bytes after it.  Neighbours of the merged
+   order whose shared prefix is long enough agree on what follows the gram; a second order, of the bytes
+   before it read backwards, tells the same of what precedes it.  So two numbers, of intervals in the two
+   orders, name a window exactly; it goes where the smallest id in it is smaller than the entry's own.
 5. The found windows return to their chunk, where their union is cut out.
 
 Copies within a chunk collapse before the exchange, so a group of copies costs a range one entry per
 chunk and anchor.  Matches never cross documents.  Null and empty texts have nothing to remove; texts
-shorter than the window stay whole; rows with equal ids never remove each other's bytes; rows without an id take no part; an empty table
-gives an empty result; other columns are ignored.
+shorter than the window stay whole; rows with equal ids never remove each other's bytes; a row without an
+id counts as the largest id; an empty table gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations
 
 import hashlib
-import math
 
 import numpy as np
 import pyarrow as pa
@@ -40,6 +44,8 @@ from flowmine.llm import chunks as ck
 from flowmine.llm import textkernel as tk
 
 GRAM = 16
+#: documents of a gram from which on its suffixes are dealt by their contexts; the most that counts tell
+HOT = 255
 #: suffixes merged by one task if every anchor is a repeated one
 RANGE_ENTRIES = 200_000
 _RESULT = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
@@ -105,19 +111,46 @@ def document_grams(offs: np.ndarray, at: np.ndarray, h: np.ndarray) -> list[np.n
     return [np.unique(h[cut[d] : cut[d + 1]]) for d in range(len(offs) - 1)]
 
 
-def entries(raw: np.ndarray, offs: np.ndarray, at: np.ndarray, h: np.ndarray, window: int) -> np.ndarray:
-    """One key row per anchor: gram, bytes after it, bytes before it backwards, and how many of both there are."""
+def entries(raw: np.ndarray, offs: np.ndarray, at: np.ndarray, h: np.ndarray, window: int, hot: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Key rows of the anchors, and each row's anchor.
+
+    A row holds the key, the bytes after the gram, the bytes before it backwards, the row's form, and how
+    many bytes there are on both sides. The key of form 0 is the gram. A hot gram has a row of form 1,
+    keyed by the gram and the first bytes after it, and one of form 2, keyed by it and the first bytes before.
+    """
     side = window - GRAM
+    half = side // 2
     doc = np.searchsorted(offs, at, side="right") - 1
     left, right = np.minimum(side, at - offs[doc]), np.minimum(side, offs[doc + 1] - at - GRAM)
+    hot = np.zeros(len(at), bool) if hot is None else hot
+    of = [np.flatnonzero(~hot), np.flatnonzero(hot & (right >= side - half)), np.flatnonzero(hot & (left > half))]
+    which = np.concatenate(of)
+    form = np.repeat(np.arange(3), [len(x) for x in of])
+    at, key = at[which], h[which].copy()
+    left, right = np.where(form == 1, np.minimum(left[which], half), left[which]), np.where(form == 2, np.minimum(right[which], side - half - 1), right[which])
     padded = np.concatenate([np.zeros(side, np.uint8), raw, np.zeros(side, np.uint8)])
     steps = np.arange(side)
-    rows = np.empty((len(at), 10 + 2 * side), np.uint8)
-    rows[:, :8] = h.astype(">u8").view(np.uint8).reshape(-1, 8)
-    rows[:, 8 : 8 + side] = np.where(steps < right[:, None], padded[at[:, None] + side + GRAM + steps], 0)
-    rows[:, 8 + side : 8 + 2 * side] = np.where(steps < left[:, None], padded[at[:, None] + side - 1 - steps], 0)
-    rows[:, -2], rows[:, -1] = right, left
-    return rows
+    rows = np.empty((len(at), 11 + 2 * side), np.uint8)
+    after, before = rows[:, 8 : 8 + side], rows[:, 8 + side : 8 + 2 * side]
+    after[:] = np.where(steps < right[:, None], padded[at[:, None] + side + GRAM + steps], 0)
+    before[:] = np.where(steps < left[:, None], padded[at[:, None] + side - 1 - steps], 0)
+    up, _ = tk._POWERS.upto(side)
+    with np.errstate(over="ignore"):
+        for k, context, n in ((1, after, side - half), (2, before, half + 1)):
+            own = form == k
+            key[own] = tk.mix(tk.mix((tk._BYTE[context[own, :n]] * up[:n]).sum(1, dtype=np.uint64)) * np.uint64(2 * k + 1) ^ key[own])
+    rows[:, :8] = key.astype(">u8").view(np.uint8).reshape(-1, 8)
+    rows[:, -3], rows[:, -2], rows[:, -1] = form, right, left
+    return rows, which
+
+
+def possible(rows: np.ndarray, window: int) -> np.ndarray:
+    """Per row and offset, whether there is a window that begins so many bytes before the gram."""
+    side = window - GRAM
+    half, o = side // 2, np.arange(side + 1)
+    fits = (o <= rows[:, -1:]) & (side - o <= rows[:, -2:-1])
+    form = rows[:, -3:-2]
+    return fits & ((form == 0) | ((form == 1) == (o <= half)))
 
 
 def sort_rows(rows: np.ndarray) -> np.ndarray:
@@ -224,30 +257,39 @@ def merge_runs(runs: list[list[bytes]], shared: list[list[int]]) -> tuple[list[i
     return out_run, out_shared
 
 
-def window_hits(rows: np.ndarray, docs: np.ndarray, same_gram: np.ndarray, window: int) -> np.ndarray:
+def window_hits(rows: np.ndarray, docs: np.ndarray, shared: np.ndarray, window: int) -> np.ndarray:
     """Per distinct entry and offset, the smallest id that holds the window; the largest long where there is no such window.
 
-    rows are distinct and ordered; same_gram tells whether a row has the gram of the row before.
+    rows are distinct and ordered; shared holds each row's prefix length with the row before.
     """
     side = window - GRAM
-    most = np.iinfo(np.int64).max
-    out = np.full((len(rows), side + 1), most, np.int64)
-    starts = np.flatnonzero(~same_gram)
+    out = np.full((len(rows), side + 1), np.iinfo(np.int64).max, np.int64)
+    new_key = shared < 8
+    new_key[:1] = True
+    starts = np.flatnonzero(new_key)
     edges = np.concatenate([starts, [len(rows)]])
-    up, _ = tk._POWERS.upto(side + 1)
+    o = np.arange(side + 1)
     i = 0
     while i < len(starts):
         j = max(i + 1, int(np.searchsorted(edges, edges[i] + 20_000, side="right")) - 1)
-        lo, hi = edges[i], edges[j]
+        lo, hi = int(edges[i]), int(edges[j])
         i = j
-        part = rows[lo:hi]
-        gram = part[:, :8].copy().view(">u8")[:, 0].astype(np.uint64)
-        with np.errstate(over="ignore"):
-            right = np.concatenate([np.zeros((hi - lo, 1), np.uint64), np.cumsum(tk._BYTE[part[:, 8 : 8 + side]] * up[:side], axis=1, dtype=np.uint64)], axis=1)
-            left = np.concatenate([np.zeros((hi - lo, 1), np.uint64), np.cumsum(tk._BYTE[part[:, 8 + side : 8 + 2 * side]] * up[:side], axis=1, dtype=np.uint64)], axis=1)
-            o = np.arange(side + 1)
-            key = tk.mix(gram[:, None] * tk._SHINGLE[0] + right[:, ::-1] * tk._SHINGLE[1] + left * tk._SHINGLE[2] + (o.astype(np.uint64) + np.uint64(1)) * tk._SHINGLE[3])
-        valid = (o <= part[:, -1:]) & (side - o <= part[:, -2:-1])
+        part, n = rows[lo:hi], hi - lo
+        # intervals that agree on the key and on side - o bytes after the gram
+        after = np.cumsum(shared[lo:hi, None] < 8 + side - o, axis=0) * 1
+        # the second order: within a key by the bytes before the gram
+        backwards = np.zeros((n, -(-side // 8) * 8), np.uint8)
+        backwards[:, :side] = part[:, 8 + side : 8 + 2 * side]
+        number = np.cumsum(new_key[lo:hi])
+        order = np.lexsort((*backwards.view(">u8").astype(np.uint64).T[::-1], number))
+        ordered = backwards[order, :side]
+        differ = ordered[1:] != ordered[:-1]
+        same = np.where(differ.any(1), differ.argmax(1), side)
+        same[number[order[1:]] != number[order[:-1]]] = -1
+        before = np.empty((n, side + 1), np.int64)
+        before[order] = np.cumsum(np.concatenate([[-1], same])[:, None] < o, axis=0)
+        key = (o * (n + 1) + after) * (n + 1) + before
+        valid = possible(part, window)
         flat, owner = key[valid], np.broadcast_to(docs[lo:hi, None], key.shape)[valid]
         if not len(flat):
             continue
@@ -268,13 +310,13 @@ def suffix_dedup(docs: DataFrame, window: int = 50, id_column: str = "doc_id", t
     With as_documents=True the rows of docs themselves, each with its remaining text; characters that the
     removal cut apart are left out. Their other columns travel with the chunks, so nothing is joined back.
     """
-    width = 10 + 2 * (window - GRAM)
+    width = 11 + 2 * (window - GRAM)
     carry = [c for c in docs.columns if c != text_column] if as_documents else None
     table = ck.chunk_table(docs, id_column, text_column, carry)
 
     counts, _ = ck.repeat_counts(table, lambda raw, offs: document_grams(offs, *anchors(raw, offs, window)), 1 / 18)
     total = table.agg(F.sum("n_bytes")).first()[0] or 0
-    ranges = max(4, math.ceil(total / 18 / RANGE_ENTRIES))
+    ranges = ck.power_of_two(total / 18 / RANGE_ENTRIES)
     names = ["chunk_id", "range", "shared", "rest", "docs", "spots", "owner", "items"]
     kinds = [pa.int64(), pa.int32()] + [pa.binary()] * 6
 
@@ -286,24 +328,23 @@ def suffix_dedup(docs: DataFrame, window: int = 50, id_column: str = "doc_id", t
                 at, h = anchors(raw, offs, window)
                 keys, _ = ck.with_counts(document_grams(offs, at, h))
                 df = ck.chunk_counts(row["answers0"], len(keys))
-                again = df[np.searchsorted(keys, h)] > 1 if len(h) else np.zeros(0, bool)
+                held_by = df[np.searchsorted(keys, h)] if len(h) else np.zeros(0, np.uint8)
+                again = held_by > 1
                 at, h = at[again], h[again]
-                if not len(at):
+                rows, which = entries(raw, offs, at, h, window, held_by[again] >= HOT)
+                if not len(rows):
                     continue
-                rows = entries(raw, offs, at, h, window)
                 order = sort_rows(rows)
-                rows, at = rows[order], at[order]
+                rows, at = rows[order], at[which[order]]
                 doc = ids[np.searchsorted(offs, at, side="right") - 1]
                 new = np.concatenate([[True], (rows[1:] != rows[:-1]).any(1)])
                 item, first = np.cumsum(new) - 1, np.flatnonzero(new)
                 least, distinct = np.minimum.reduceat(doc, first), rows[first]
-                edges = ck.bucket_bounds(distinct[:, :8].copy().view(">u8")[:, 0].astype(np.uint64), ranges)
                 out = []
-                for b in np.flatnonzero(np.diff(edges)):
-                    lo, hi = edges[b], edges[b + 1]
+                for b, lo, hi in ck.cut_by_bucket(distinct[:, :8].copy().view(">u8")[:, 0].astype(np.uint64), ranges):
                     shared, rest = front_code(distinct[lo:hi])
                     s, e = np.searchsorted(item, [lo, hi])
-                    out.append((row["chunk_id"], int(b), ck.squeeze(shared), ck.squeeze(rest), ck.squeeze(least[lo:hi]), ck.squeeze(at[s:e].astype(np.int32)), ck.squeeze((doc[s:e] > least[item[s:e]])), ck.squeeze((item[s:e] - lo).astype(np.int32))))
+                    out.append((row["chunk_id"], b, ck.squeeze(shared), ck.squeeze(rest), ck.squeeze(least[lo:hi]), ck.squeeze(at[s:e].astype(np.int32)), ck.squeeze((doc[s:e] > least[item[s:e]])), ck.squeeze((item[s:e] - lo).astype(np.int32))))
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), kinds)], names=names)
 
     def merge(t: pa.Table) -> pa.Table:
@@ -327,14 +368,10 @@ def suffix_dedup(docs: DataFrame, window: int = 50, id_column: str = "doc_id", t
         new = lcp < width
         new[0] = True
         number, first = np.cumsum(new) - 1, np.flatnonzero(new)
-        gram_before = lcp[first] >= 8
-        gram_before[0] = False
-        hits = window_hits(all_rows[first], np.minimum.reduceat(all_docs, first), gram_before, window)
+        hits = window_hits(all_rows[first], np.minimum.reduceat(all_docs, first), lcp[first], window)
         got = hits[number] < all_docs[:, None]
-        side = window - GRAM
-        o = np.arange(side + 1)
-        valid = (o <= all_rows[:, -1:]) & (side - o <= all_rows[:, -2:-1])
-        merged = np.empty((len(run), 2, side + 1), bool)
+        valid = possible(all_rows, window)
+        merged = np.empty((len(run), 2, valid.shape[1]), bool)
         merged[place, 0], merged[place, 1] = got, valid
         found = []
         for k in range(len(rows)):
@@ -377,9 +414,9 @@ def suffix_dedup(docs: DataFrame, window: int = 50, id_column: str = "doc_id", t
                     mine, lost = raw[offs[d] : offs[d + 1]], gone[offs[d] : offs[d + 1]]
                     kept = mine[~lost].tobytes()
                     spans = int(lost[0]) + int((lost[1:] & ~lost[:-1]).sum()) if len(lost) else 0
-                    out.append((int(ids[d]), len(mine), len(mine) - len(kept), spans, hashlib.sha256(kept).hexdigest()))
+                    out.append((len(mine), len(mine) - len(kept), spans, hashlib.sha256(kept).hexdigest()))
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(c, t) for c, t in zip(zip(*out), [pa.int64()] * 4 + [pa.string()])],
+                    [ck.id_array(ids)] + [pa.array(c, t) for c, t in zip(zip(*out), [pa.int64()] * 3 + [pa.string()])],
                     names=[x.split()[0] for x in _RESULT.split(", ")],
                 )
 

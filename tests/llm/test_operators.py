@@ -95,8 +95,30 @@ def test_tree_overlaps():
 
 def test_ngram_join_empty_and_null_ids(spark):
     assert ngram_join.ngram_join(frame(spark, ["a"]).where("false")).count() == 0
-    odd = frame(spark, ["a b c d e f", "a b c d e f"]).withColumn("doc_id", F.when(F.col("n") == 0, F.col("doc_id")))
-    assert ngram_join.ngram_join(odd).count() == 1
+    text = "a b c d e f"
+    odd = frame(spark, [text, text, "", text + " g", "u v w x y z", "u v w x y z"]).withColumn("doc_id", F.when(F.col("doc_id").isin(1, 4), F.col("doc_id")))
+    rows = sorted(((r.doc_id, r.n_shingles, r.component_id) for r in ngram_join.ngram_join(odd).collect()), key=repr)
+    assert rows == sorted([(1, 2, 1), (None, 2, 1), (None, 0, None), (4, 3, 4), (None, 2, None), (None, 2, None)], key=repr)
+    assert ngram_join.ngram_join(odd, as_documents=True).count() == 4
+
+
+def test_ngram_join_repeated_ids(spark):
+    a, b = ("a%d " * 40 % tuple(range(40))).strip(), ("b%d " * 40 % tuple(range(40))).strip()
+    rows = [(5, a), (5, b), (7, a + " x"), (9, b + " y"), (5, a), (11, "p q r s t u")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = sorted((r.doc_id, r.component_id) for r in ngram_join.ngram_join(docs.repartition(3)).collect())
+    assert got == [(5, 5), (5, 5), (5, 5), (7, 5), (9, 5), (11, 11)]
+    kept = sorted((r.doc_id, r.text) for r in ngram_join.ngram_join(docs.repartition(3), as_documents=True).collect())
+    assert kept == sorted([(5, a), (5, b), (11, "p q r s t u")])
+
+
+def test_components_of_a_long_chain(spark):
+    from flowmine.llm.components import components
+
+    n = 400
+    names = [(37 * k) % n for k in range(n)]
+    chain = spark.createDataFrame(list(zip(names, names[1:])), "a long, b long")
+    assert {(r.node, r.component) for r in components(chain).collect()} == {(k, 0) for k in range(1, n)}
 
 
 def test_suffix_dedup(spark):
@@ -107,6 +129,21 @@ def test_suffix_dedup(spark):
     assert suffix_dedup.suffix_dedup(frame(spark, ["a"]).where("false")).count() == 0
 
 
+def test_suffix_dedup_of_frequent_grams_and_odd_ids(spark):
+    rng = random.Random(12)
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(6))
+    rule, passage = "-" * 24, " ".join(word() for _ in range(12))
+    pool = [" ".join(word() for _ in range(rng.randint(1, 8))) for _ in range(6)]
+    texts = [rng.choice(pool) + rng.choice([rule, rule[:17], rule + passage]) + rng.choice(pool) + (word() if rng.random() < 0.5 else "") for _ in range(420)]
+    want = {k: (*v[:3], hashlib.sha256(v[3]).hexdigest()) for k, v in cut_repeats(texts).items()}
+    got = {r.doc_id: (r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in suffix_dedup.suffix_dedup(frame(spark, texts).repartition(3)).collect()}
+    assert got == want
+    long = "y" * 30 + passage
+    rows = [(None, long), (3, long), (3, long), (None, long), (8, long + "z")]
+    odd = suffix_dedup.suffix_dedup(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert sorted(((r.doc_id, r.n_removed) for r in odd), key=repr) == sorted([(None, len(long)), (None, len(long)), (3, 0), (3, 0), (8, len(long))], key=repr)
+
+
 def test_long_documents_in_parts(monkeypatch):
     from flowmine.llm import textkernel as tk
 
