@@ -1,104 +1,170 @@
 """Approximate nearest neighbours by randomly rotated one-bit codes.
 
-The index keeps of each vector the signs of its rotated residual from the centroid, packed into 64-bit
-words, and two scalars: the residual's norm and how well the signs match it. The inner product of a
-query with the residual is estimated from the query's own quantised bits and the packed words alone, and
-the scalars bound the estimate's error. Candidates whose upper bound reaches the k-th lower bound are
-reranked with the original vectors in double precision.
-
-The centroid is the mean of all vectors; the rotation comes from a seed. Every vector is indexed. Vectors
-null, zero, or with null or non-finite components take no part; only vectors of equal length are
-compared; ties go to the smaller id; an empty table gives an empty result.
+The index is a table that holds of each vector the signs of its residual from the centroid under a few
+random rotations (BITS signs or more), packed into bytes, and two correction scalars: the factor that
+makes the decoded signs an unbiased estimate of the residual, and the norm of what that estimate misses.
+Vectors are encoded once; only packed bits and scalars meet the queries. The estimate of an inner product
+is the query's product with the decoded signs; its error is bounded by `sigmas` deviations of a random
+direction of the missed norm.
+
+Two passes over the index: the first finds each query's k best estimates, whose exact products give the
+k-th score to beat; the second takes every candidate whose estimate plus bound reaches it. Their original
+vectors are joined and reranked in double precision, the components added in order, so equal vectors have
+equal scores.
+
+The centroid is the mean of all vectors; the rotations come from a seed. Every vector is indexed. Vectors
+null, empty, zero, or with null or non-finite components take no part; only vectors of equal length are
+compared; a query is never its own candidate; ties go to the smaller id; equal vectors are candidates like
+others, of which at most k + 1 can count; queries that share an id are asked once, by the smallest of their
+vectors; an empty table gives an empty result; other columns are ignored.
 """
 
 from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
+from pyspark.sql.window import Window
 
-from flowmine.llm.vectorblocks import best, block_search, vectors_of
+from flowmine import scratch, shipping
+from flowmine.llm import vectorblocks as vb
 
-#: bits of a quantised query component
-PLANES = 6
+#: signs of a code, at least
+BITS = 512
 
 
-def rotation(dim: int, seed: int) -> np.ndarray:
-    q, r = np.linalg.qr(np.random.Generator(np.random.PCG64([seed, dim])).standard_normal((dim, dim)))
-    return q * np.sign(np.diag(r))
+def rotations(dim: int, seed: int, bits: int = BITS) -> np.ndarray:
+    """Random rotations side by side: a row for each component, a column for each sign."""
+    out = []
+    for k in range(-(-bits // dim)):
+        q, r = np.linalg.qr(np.random.Generator(np.random.PCG64([seed, dim, k])).standard_normal((dim, dim)))
+        out.append(q * np.sign(np.diag(r)))
+    return np.concatenate(out, axis=1)
 
 
-def pack_bits(bits: np.ndarray) -> np.ndarray:
-    packed = np.packbits(bits, axis=1)
-    return np.pad(packed, ((0, 0), (0, -packed.shape[1] % 8))).view(np.uint64)
+def encode(x: np.ndarray, center: np.ndarray, turn: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(packed signs, factor, missed norm)."""
+    rest = x - center
+    turned = rest @ turn
+    signs = turned > 0
+    square, match = (rest * rest).sum(1), np.abs(turned).sum(1)
+    factor = np.where(match > 0, square / np.where(match > 0, match, 1), 0)
+    missed = np.sqrt((np.square(rest - factor[:, None] * ((2.0 * signs - 1) @ turn.T))).sum(1))
+    # what single precision may add
+    return np.packbits(signs, axis=1), factor.astype(np.float32), (missed + 1e-5 * np.sqrt(square)).astype(np.float32)
 
 
-def encode(x: np.ndarray, center: np.ndarray, turn: np.ndarray):
-    """(words, norm of the residual, match of signs and residual)."""
-    rest = (x - center) @ turn
-    norm = np.sqrt((rest * rest).sum(1))
-    match = np.abs(rest).sum(1) / np.sqrt(x.shape[1]) / np.where(norm > 0, norm, 1)
-    return pack_bits(rest > 0), norm, np.where(norm > 0, match, 1.0)
+def decode(words: np.ndarray, factor: np.ndarray, center: np.ndarray, turn: np.ndarray) -> np.ndarray:
+    """Estimates of the vectors from their codes."""
+    signs = np.unpackbits(words, axis=1, count=turn.shape[1]).astype(np.float32) * 2 - 1
+    return (signs @ turn.T.astype(np.float32)) * factor[:, None] + center.astype(np.float32)
 
 
-def estimate(words: np.ndarray, norm: np.ndarray, match: np.ndarray, q: np.ndarray, center: np.ndarray, turn: np.ndarray, sigmas: float):
-    """(estimates, error bounds) of the inner products, queries by candidates."""
-    dim = q.shape[1]
-    turned = q @ turn
-    low, high = turned.min(1, keepdims=True), turned.max(1, keepdims=True)
-    step = np.where(high > low, (high - low) / (2**PLANES - 1), 1)
-    level = np.rint((turned - low) / step).astype(np.uint8)
-    sums = np.zeros((len(q), len(words)), np.float32)
-    for p in range(PLANES):
-        plane = pack_bits(level >> p & 1)
-        for w in range(words.shape[1]):
-            sums += np.bitwise_count(plane[:, w, None] & words[None, :, w]).astype(np.float32) * np.float32(1 << p)
-    ones = np.bitwise_count(words).sum(1)
-    signed = 2 * (low * ones + step * sums) - (low * dim + step * level.sum(1, keepdims=True))
-    scale = norm / match
-    est = (q @ center)[:, None] + signed / np.sqrt(dim) * scale
-    size = np.sqrt((turned * turned).sum(1))[:, None]
-    spread = np.sqrt(np.maximum(1 - match * match, 0) / max(dim - 1, 1))
-    return est, sigmas * scale * np.hypot(size * spread, step / np.sqrt(12))
+def product(a: str | Column, b: str | Column) -> Column:
+    """Inner product of two arrays of doubles, added in the order of the components."""
+    return F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda acc, x: acc + x)
 
 
-def ann_search(vectors: DataFrame, k: int = 20, every: int = 20, seed: int = 7, sigmas: float = 2.5, id_column: str = "vec_id", vector_column: str = "embedding") -> DataFrame:
+def ann_search(vectors: DataFrame, k: int = 20, every: int = 20, seed: int = 7, sigmas: float = 2.5, bits: int = BITS, id_column: str = "vec_id", vector_column: str = "embedding") -> DataFrame:
     """query_id, rank, vec_id, score (double) for queries whose id is divisible by `every`.
 
     sigmas sets the error bounds: more of them mean more reranking and a higher recall.
     """
-    usable = lambda m: (m != 0).any(1)
+    rows, asked, pairs = candidate_pairs(vectors, k, every, seed, sigmas, bits, id_column, vector_column)
+    return vb.ranked(_scored(pairs, rows, asked), k)
 
-    def partial(batches):
+
+def _scored(pairs: DataFrame, rows: DataFrame, asked: DataFrame) -> DataFrame:
+    """(query_id, vec_id, score) of the pairs (query_id, row), from the original vectors."""
+    return pairs.join(rows, "row").join(asked.select(F.col("vec_id").alias("query_id"), F.col("v").alias("q")), "query_id").select("query_id", "vec_id", product("q", "v").alias("score"))
+
+
+def candidate_pairs(vectors: DataFrame, k: int, every: int, seed: int, sigmas: float, bits: int, id_column: str, vector_column: str) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(candidates, queries, pairs to rerank)."""
+    shipping.ensure(vectors.sparkSession)
+    rows, asked, n, n_queries = vb.usable_vectors(vectors, k, every, id_column, vector_column, zero=False)
+    blocks, slices = vb.shape(n_queries, n)
+
+    def sums(batches):
         for batch in batches:
-            for ids, m in vectors_of(batch, usable):
+            for pick, m in vb.matrices(batch):
                 dim = m.shape[1]
-                yield pa.RecordBatch.from_arrays([pa.array([dim] * dim, pa.int32()), pa.array(range(dim), pa.int32()), pa.array(m.sum(0)), pa.array([len(ids)] * dim, pa.int64())], names=["dim", "at", "total", "n"])
+                yield pa.RecordBatch.from_arrays([pa.array([dim] * dim, pa.int32()), pa.array(range(dim), pa.int32()), pa.array(m.sum(0)), pa.array([len(pick)] * dim, pa.int64())], names=["dim", "at", "total", "n"])
 
-    source = vectors.select(F.col(id_column).cast("long").alias("vec_id"), F.col(vector_column).cast("array<double>").alias("v"))
-    means = source.mapInArrow(partial, "dim int, at int, total double, n long").groupBy("dim", "at").agg((F.sum("total") / F.sum("n")).alias("mean"))
+    means = rows.mapInArrow(sums, "dim int, at int, total double, n long").groupBy("dim", "at").agg((F.sum("total") / F.sum("n")).alias("mean"))
     centers: dict[int, np.ndarray] = {}
     for dim, at, mean in means.collect():  # one row per component
         centers.setdefault(dim, np.zeros(dim))[at] = mean
 
-    def compare(q_ids, q, parts):
-        dim = q.shape[1]
-        center, turn = centers[dim], rotation(dim, seed)
-        found = [(np.zeros(0, np.int64), np.zeros(0))] * len(q)
-        for ids, x in parts:
-            code = encode(x, center, turn)
-            for lo in range(0, len(q), 256):
-                est, error = estimate(*code, q[lo : lo + 256], center, turn, sigmas)
-                lower, upper = est - error, est + error
-                for r in range(len(est)):
-                    other = ids != q_ids[lo + r]
-                    have_ids, have = found[lo + r]
-                    bars = np.concatenate([lower[r][other], have])
-                    least = np.partition(bars, len(bars) - k)[len(bars) - k] if len(bars) > k else -np.inf
-                    rerank = np.flatnonzero(other & (upper[r] >= least))
-                    found[lo + r] = best(np.concatenate([have_ids, ids[rerank]]), np.concatenate([have, x[rerank] @ q[lo + r]]), k)
-        return found
-
-    return block_search(vectors, every, k, compare, usable, T.DoubleType(), id_column, vector_column)
+    def codes(batch):
+        for pick, m in vb.matrices(batch):
+            words, factor, missed = encode(m, centers[m.shape[1]], rotations(m.shape[1], seed, bits))
+            own = {c: batch.column(c).to_numpy(zero_copy_only=False)[pick] for c in ("row", "vec_id")}
+            yield {**own, "dim": np.full(len(pick), m.shape[1]), "words": words, "factor": factor, "missed": missed}
+
+    index = scratch.materialise(vb.to_parts(rows, codes, "slice", slices), "codes")
+
+    def queries(batch):
+        for pick, m in vb.matrices(batch):
+            ids = batch.column("vec_id").to_numpy(zero_copy_only=False)[pick]
+            bar = batch.column("bar").to_numpy(zero_copy_only=False)[pick].astype(np.float64) if "bar" in batch.schema.names else np.zeros(len(ids))
+            yield {"id": ids, "v": m, "bar": bar}
+
+    def estimates(mine, part):
+        """(estimates, deviations of their errors), queries by candidates."""
+        dim = mine["v"].shape[1]
+        x = decode(part["words"], part["factor"], centers[dim], rotations(dim, seed, bits))
+        size = np.sqrt((mine["v"] ** 2).sum(1)) / np.sqrt(max(dim - 1, 1))
+        return mine["v"].astype(np.float32) @ x.T, size.astype(np.float32)[:, None] * part["missed"]
+
+    def joined(parts):
+        return {c: np.concatenate([p[c] for p in parts]) for c in parts[0]}
+
+    def in_steps(queries, candidates):
+        for mine, parts in vb.joined_by_length(queries, candidates):
+            part = joined(parts)
+            for lo in range(0, len(part["row"]), vb.PART):
+                now = {c: a[lo : lo + vb.PART] for c, a in part.items()}
+                for at in range(0, len(mine["id"]), 1024):
+                    asks = {c: a[at : at + 1024] for c, a in mine.items()}
+                    est, error = estimates(asks, now)
+                    est[asks["id"][:, None] == now["vec_id"]] = -np.inf
+                    yield asks, now, est, error
+
+    def nearest(queries, candidates):
+        """Each query's k best estimates of the slice."""
+        held: dict[int, list] = {}
+        for asks, now, est, _ in in_steps(queries, candidates):
+            few = min(k, est.shape[1])
+            top = np.argpartition(-est, few - 1, axis=1)[:, :few]
+            for r, q in enumerate(asks["id"].tolist()):
+                old = held.get(q)
+                e, i = est[r, top[r]], now["row"][top[r]]
+                if old is not None:
+                    e, i = np.concatenate([old[0], e]), np.concatenate([old[1], i])
+                pick = np.argsort(-e, kind="stable")[:k]
+                held[q] = [e[pick], i[pick]]
+        found = [(q, e[np.isfinite(e)], i[np.isfinite(e)]) for q, (e, i) in held.items()]
+        return {"query_id": np.repeat([q for q, _, _ in found], [len(i) for _, _, i in found]).astype(np.int64), "row": np.concatenate([i for _, _, i in found] or [np.zeros(0, np.int64)]), "estimate": np.concatenate([e for _, e, _ in found] or [np.zeros(0)]).astype(np.float64)}
+
+    def reaching(queries, candidates):
+        """Every pair whose estimate and error bound reach the query's bar."""
+        got_q, got_r = [], []
+        for asks, now, est, error in in_steps(queries, candidates):
+            error *= sigmas
+            error += est
+            q, c = np.nonzero((error >= asks["bar"][:, None]) & np.isfinite(est))
+            got_q.append(asks["id"][q])
+            got_r.append(now["row"][c])
+        cat = lambda x: np.concatenate(x) if x else np.zeros(0, np.int64)
+        return {"query_id": cat(got_q), "row": cat(got_r)}
+
+    best = Window.partitionBy("query_id").orderBy(F.desc("estimate"), "row")
+    first = vb.meet(vb.to_parts(asked, queries, "block", blocks), index, blocks, slices, nearest, "query_id long, row long, estimate double")
+    first = first.withColumn("place", F.row_number().over(best)).where(F.col("place") <= k).select("query_id", "row")
+    # with fewer than k candidates all of them count
+    bars = _scored(first, rows, asked).groupBy("query_id").agg(F.min("score").alias("bar"), F.count("*").alias("n"))
+    told = asked.join(bars, F.col("vec_id") == F.col("query_id"), "left").select("vec_id", "v", F.when(F.col("n") >= k, F.col("bar") - 1e-9 * F.abs("bar")).otherwise(F.lit(float("-inf"))).alias("bar"))
+    again = scratch.materialise(vb.to_parts(told, queries, "block", blocks), "asked")
+    return rows, asked, vb.meet(again, index, blocks, slices, reaching, "query_id long, row long")

@@ -8,17 +8,19 @@ query's k-th score so far, and only what is left is computed exactly.
 
 Components x become floor(scale * x); scores are 64-bit integer inner products. Vectors null, empty or
 with null or non-finite components take no part; only vectors of equal length are compared; a query is
-never its own candidate; ties go to the smaller id; equal vectors are candidates like others; an empty
-table gives an empty result. Scores beyond 64 bits are outside the operator's range.
+never its own candidate; ties go to the smaller id; equal vectors are candidates like others, of which at
+most k + 1 can count; queries that share an id are asked once, by the smallest of their vectors; an empty
+table gives an empty result; other columns are ignored. Scores beyond 64 bits are outside the operator's
+range.
 """
 
 from __future__ import annotations
 
 import numpy as np
 from pyspark.sql import DataFrame
-from pyspark.sql import types as T
 
-from flowmine.llm.vectorblocks import best, block_search
+from flowmine import shipping
+from flowmine.llm import vectorblocks as vb
 
 RESOLUTIONS = (1, 4, 16)
 
@@ -36,35 +38,45 @@ def statistics(x: np.ndarray, segments: int) -> np.ndarray:
 
 def exact_top_k(vectors: DataFrame, k: int = 10, every: int = 100, scale: float = 1024.0, id_column: str = "vec_id", vector_column: str = "embedding") -> DataFrame:
     """query_id, rank, vec_id, score (long) for queries whose id is divisible by `every`."""
+    shipping.ensure(vectors.sparkSession)
+    rows, asked, n, n_queries = vb.usable_vectors(vectors, k, every, id_column, vector_column, zero=True)
+    blocks, slices = vb.shape(n_queries, n)
 
-    def whole(x: np.ndarray) -> np.ndarray:
-        return np.floor(x * scale)
+    def whole(batch):
+        for pick, m in vb.matrices(batch):
+            ids = batch.column("vec_id").to_numpy(zero_copy_only=False)[pick]
+            yield {"id": ids, "dim": np.full(len(ids), m.shape[1]), "v": np.floor(m * scale)}
 
-    def compare(q_ids, q, parts):
-        ids = np.concatenate([i for i, _ in parts])
-        x = np.concatenate([whole(m) for _, m in parts])
-        ints = x.astype(np.int64)
-        levels = [statistics(x, s) for s in RESOLUTIONS]
-        asked = whole(q)
-        mine = [statistics(asked, s) for s in RESOLUTIONS]
-        out = []
-        for r in range(len(q)):
-            own = asked[r].astype(np.int64)
-            alive = np.flatnonzero(ids != q_ids[r])
-            if len(alive) > 2 * k:
-                bound = levels[0][alive] @ mine[0][r]
-                # the most promising ones give a first k-th score
-                first = alive[np.argpartition(-bound, k - 1)[:k]]
-                least = int((ints[first] @ own).min())
-                slack = 1 + 1e-9 * abs(least)
-                alive = alive[bound >= least - slack]
-                for features, asks in zip(levels[1:], mine[1:]):
-                    bound = features[alive] @ asks[r]
+    def compare(queries, candidates):
+        got_q, got_c, got_s = [], [], []
+        for mine, parts in vb.joined_by_length(queries, candidates):
+            ids, x = (np.concatenate([p[c] for p in parts]) for c in ("id", "v"))
+            ints = x.astype(np.int64)
+            levels = [statistics(x, s) for s in RESOLUTIONS]
+            asks = [statistics(mine["v"], s) for s in RESOLUTIONS]
+            for r, q in enumerate(mine["id"]):
+                own = mine["v"][r].astype(np.int64)
+                alive = np.flatnonzero(ids != q)
+                if len(alive) > 2 * k:
+                    bound = levels[0][alive] @ asks[0][r]
+                    # the most promising ones give a first k-th score
+                    first = alive[np.argpartition(-bound, k - 1)[:k]]
+                    least = int((ints[first] @ own).min())
+                    slack = 1 + 1e-9 * abs(least)
                     alive = alive[bound >= least - slack]
-                    if len(alive) > 2 * k:
-                        first = alive[np.argpartition(-bound[bound >= least - slack], k - 1)[:k]]
-                        least = max(least, int((ints[first] @ own).min()))
-            out.append(best(ids[alive], ints[alive] @ own, k))
-        return out
+                    for features, ask in zip(levels[1:], asks[1:]):
+                        bound = features[alive] @ ask[r]
+                        alive, bound = alive[bound >= least - slack], bound[bound >= least - slack]
+                        if len(alive) > 2 * k:
+                            first = alive[np.argpartition(-bound, k - 1)[:k]]
+                            least = max(least, int((ints[first] @ own).min()))
+                scores = ints[alive] @ own
+                top = vb.best(ids[alive], scores, k)
+                got_q.append(np.full(len(top), q))
+                got_c.append(ids[alive][top])
+                got_s.append(scores[top])
+        cat = lambda x: np.concatenate(x) if x else np.zeros(0, np.int64)
+        return {"query_id": cat(got_q), "vec_id": cat(got_c), "score": cat(got_s)}
 
-    return block_search(vectors, every, k, compare, lambda m: np.ones(len(m), bool), T.LongType(), id_column, vector_column)
+    found = vb.meet(vb.to_parts(asked, whole, "block", blocks), vb.to_parts(rows, whole, "slice", slices), blocks, slices, compare, "query_id long, vec_id long, score long")
+    return vb.ranked(found, k)

@@ -335,7 +335,47 @@ def test_ann_search(spark):
     for q, x in got.items():
         assert all(abs(s - float(exact[q] @ exact[i])) < 1e-9 for i, s in x if i in exact)
         assert [(-s, i) for i, s in x] == sorted((-s, i) for i, s in x)
-    assert ann_search.ann_search(df.where("false")).count() == 0
+    assert ann_search.ann_search(df.where("false")).count() == 0 and ann_search.ann_search(df.limit(1)).count() == 0
+
+
+def in_order(a, b):
+    total = 0.0
+    for x, y in zip(a, b):
+        total += x * y
+    return total
+
+
+@pytest.mark.parametrize("dim", [1, 24, 70])
+def test_searches_with_many_copies(spark, dim):
+    rng = np.random.default_rng(dim)
+    base = [[float(np.float32(x)) for x in rng.normal(size=dim)] for _ in range(60)]
+    rows = [(k, base[(k * 7) % 60 if k % 3 else 0]) for k in range(900)]  # a third of all rows are one vector
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>").withColumn("score", F.lit("x")).repartition(5)
+    want = {q: sorted((-in_order(x, v), i) for i, v in rows if i != q)[:20] for q, x in rows if q % 20 == 0}
+    got = defaultdict(list)
+    for r in ann_search.ann_search(df).orderBy("query_id", "rank").collect():
+        assert r["rank"] == len(got[r.query_id]) + 1
+        got[r.query_id].append((-r.score, r.vec_id))
+    assert dict(got) == want  # to the last bit, ties by id
+    exact = defaultdict(list)
+    for r in exact_search.exact_top_k(df).orderBy("query_id", "rank").collect():
+        exact[r.query_id].append((-r.score, r.vec_id))
+    ints = {i: np.floor(np.array(v) * 1024).astype(np.int64) for i, v in rows}
+    assert dict(exact) == {q: sorted((-int(ints[q] @ ints[i]), i) for i in ints if i != q)[:10] for q in ints if q % 100 == 0}
+
+
+def test_codes_estimate_and_bound():
+    rng = np.random.default_rng(4)
+    x, q = rng.normal(size=(2000, 64)) + 0.3, rng.normal(size=(50, 64))
+    center, turn = x.mean(0), ann_search.rotations(64, 7)
+    words, factor, missed = ann_search.encode(x, center, turn)
+    assert words.shape == (2000, ann_search.BITS // 8)
+    error = q @ ann_search.decode(words, factor, center, turn).T - q @ x.T
+    deviation = np.sqrt((q**2).sum(1) / 63)[:, None] * missed
+    assert abs(error.mean()) < 0.02 * deviation.mean() and (np.abs(error) <= 2.5 * deviation).mean() > 0.97
+    # most candidates are told apart without their vectors
+    left = [(e >= np.sort(row)[-20]).sum() for e, row in zip(q @ x.T + error + 2.5 * deviation, q @ x.T)]
+    assert np.mean(left) < 0.15 * len(x)
 
 
 def test_lm_score(spark):
