@@ -401,26 +401,81 @@ def test_lm_counts_ends_among_commoner_words(spark):
     assert all(math.isfinite(r.score) and r.base_score < 0 for r in rows)
 
 
-def test_lm_learns_from_every_token():
-    # the rarest triple stands once among more tokens than 80 batches hold: its word must move
-    counts = np.array([800_000, 1])
-    unigram = np.full(4, 0.25)
-    seen = np.concatenate(list(lm_score.draws(int(counts.sum()), np.random.default_rng(1))))
-    assert len(np.unique(seen)) == counts.sum() and len(seen) < counts.sum() + lm_score.BATCH
-    m = lm_score.Model(4, unigram)
-    before = m.a[2].copy()
-    m.train(np.array([[0, 1, 1], [2, 3, 3]]), counts, unigram, 0.2, 1)
-    assert (m.a[2] != before).all()
-    assert len(list(lm_score.draws(3, np.random.default_rng(1)))) == lm_score.LEAST_BATCHES
-    assert [lm_score.classes_for(n) for n in (0, 10**6, 10**9, 10**12)] == [254, 254, 1000, 10_000]
-
-
-def test_lm_is_normalised():
-    m = lm_score.Model(5, np.full(5, 0.2))
-    z = m.log_partition()
-    for u in range(6):
-        p = np.exp((m.a[u] + m.b) @ m.r.T + m.bias - z[u][:, None])
-        assert p.sum(1) == pytest.approx(np.ones(6), abs=1e-5)
+def lm_layout(k=300, seed=3):
+    rng = np.random.default_rng(seed)
+    keys = rng.permutation(np.unique(rng.integers(0, 2**63, 2 * k).astype(np.uint64)))[:k]
+    return lm_score.Layout(keys, np.sort(rng.integers(1, 500, k))[::-1].astype(float), 40, rng.integers(0, 50, 64))
+
+
+def test_lm_layout():
+    x = lm_layout()
+    assert (x.codes_of(np.append(x.keys, lm_score.END))[:-1] == x.order).all() and x.codes_of(np.array([lm_score.END]))[0] == x.end
+    assert x.codes_of(np.array([64 * 7 + 5], np.uint64))[0] == x.other + 5
+    assert sorted(x.slot[x.slot >= 0]) == list(range(x.slots)) and np.diff(x.low).max() <= 17
+    for code in np.flatnonzero(x.slot >= 0):
+        k = x.cls[code] - x.shared
+        assert x.low[k] <= x.slot[code] < x.low[k + 1]
+    empty = lm_score.Layout(np.zeros(0, np.uint64), np.zeros(0), 0, np.zeros(64))
+    assert empty.slots == 0 and empty.classes == 65
+    assert [lm_score.vocabulary_for(n) for n in (0, 10**9, 10**12, 10**14)] == [10_000, 10_000, 63_096, 398_108]
+
+
+def naive_log_probability(m, u, v, w):
+    """Of code w after u, v, from the rows of the model alone."""
+    x, d = m.layout, lm_score.DIM
+    context = m.rows[u, :d].astype(float) + m.rows[m.b + v, :d]
+    energy = lambda rows: rows[:, :d].astype(float) @ context + rows[:, d]
+    e = energy(m.rows[m.r : m.inner])
+    out = e[x.cls[w]] - np.log(np.exp(e).sum())
+    if x.slot[w] >= 0:
+        k = x.cls[w] - x.shared
+        e = energy(m.rows[m.inner + x.low[k] : m.inner + x.low[k + 1]])
+        out += e[x.slot[w] - x.low[k]] - np.log(np.exp(e).sum())
+    return out
+
+
+def test_lm_is_normalised_and_learns_every_token():
+    x = lm_layout()
+    m = lm_score.Model(x)
+    learner = lm_score.Learner(m, 0.2, 1)
+    rng = np.random.default_rng(2)
+    codes = rng.integers(0, x.begin, 20_000).astype(np.int32)
+    rare = [5, 250, 299]  # words that occur once move, and so do their contexts
+    codes[np.isin(codes, rare)] = 7
+    codes[[500, 9_000, 15_000]] = rare
+    two, one = x.contexts(codes, np.array([0, 400, len(codes)]))
+    assert two[0] == one[0] == two[1] == one[400] == two[401] == x.begin and (two[402], one[402]) == (codes[400], codes[401])
+    before = m.rows.copy()
+    learner.learn(two, one, codes)
+    assert learner.moved[: x.n].sum() == learner.moved[x.n : m.r].sum() == learner.moved[m.r : m.inner].sum() == len(codes)
+    assert learner.moved[m.inner :].sum() == (x.slot[codes] >= 0).sum()
+    new = learner.model.rows
+    for code in rare:
+        assert learner.moved[code] == 1 and (new[code] != before[code]).any() and (new[m.r + x.cls[code]] != before[m.r + x.cls[code]]).any()
+    assert (m.rows == before).all()
+    got = learner.model.log_probabilities(two[:300], one[:300], codes[:300])
+    assert got == pytest.approx([naive_log_probability(learner.model, *t) for t in zip(two[:300], one[:300], codes[:300])], abs=1e-4)
+    every = np.arange(x.begin, dtype=np.int32)
+    total = np.exp(learner.model.log_probabilities(np.full(len(every), 3), np.full(len(every), x.begin), every)).sum()
+    assert total == pytest.approx(1, abs=1e-4)
+
+
+def test_lm_scores_from_the_model(spark):
+    texts = [t if t != LONG else LONG[:3000] for t in sample_texts(10)]
+    docs = frame(spark, texts).withColumn("doc_id", F.when(F.col("doc_id") != 6, F.col("doc_id"))).withColumn("score", F.lit(1))
+    coded, model, n = lm_score.fit(docs.repartition(3), 7, 2, 2)
+    rows = {r.doc_id: r for r in lm_score.scores(coded, model, n, 7, 2).collect()}
+    words = {k if k != 6 else None: [*re.findall(r"[^\x20\x09-\x0D]+", re.sub("[A-Z]", lambda m: m[0].lower(), t or "")), None] for k, t in enumerate(texts, 1)}
+    counts = Counter(w for k, ws in words.items() if k and zlib.crc32(str(k).encode()) % 7 != 2 for w in ws)
+    assert n == sum(counts.values()) and rows[None].held_out is None
+    x = model.layout
+    for k, ws in words.items():
+        raw = np.frombuffer((texts[(k or 6) - 1] or "").encode(), np.uint8)
+        codes = x.codes_of(lm_score.chunk_words(raw, np.array([0, len(raw)]))[0])
+        assert len(codes) == len(ws) and all((c >= x.other) == (counts[w] == 0) for c, w in zip(codes, ws))
+        two, one = x.contexts(codes, np.array([0, len(codes)]))
+        want = sum(naive_log_probability(model, *t) for t in zip(two, one, codes))  # an unknown word has the share (0 + 1) / (0 + 0 + 1)
+        assert rows[k].score == pytest.approx(want / math.log(10), rel=1e-4) and rows[k].n_known == sum(counts[w] > 0 for w in ws)
 
 
 def test_automaton_against_edit_distance():
