@@ -3,8 +3,10 @@
 Found values are checked (Luhn sums, octets, calendar days, IBAN remainders and the like) and then
 permuted within their own format by a keyed Feistel network with cycle walking: a card number becomes
 another card number of the same length and grouping with a right check digit, a day another day, an
-address another address. The permutation depends on the key and the kind alone, so equal values stay
-equal across documents and different values equal across documents and different values stay different. Where a match fails its check, its shorter
+address another address. Values are normalised before they are permuted (a number to its digits, a phone
+number to its national digits after the country's code, a mail address to small letters, a date to its day)
+and get their own layout back after it. The permutation depends on the key and the kind alone, so equal
+values stay equal across documents and layouts, and different values stay different. Where a match fails its check, its shorter
 forms that end between two groups, the other kinds from the same start and then all later starts are tried;
 values that fail their check are left as they are, and text without findings is returned unchanged.
 
@@ -31,6 +33,11 @@ _LOWER = "abcdefghijklmnopqrstuvwxyz"
 _EPOCH, _DAYS = datetime.date(1900, 1, 1).toordinal(), 73_049  # 1900 to 2099
 
 
+#: country codes of one and of two digits; all others have three (fixed values of the public numbering plan)
+ZONES = "17"
+TWO_DIGITS = frozenset("20 27 30 31 32 33 34 36 39 40 41 43 44 45 46 47 48 49 51 52 53 54 55 56 57 58 60 61 62 63 64 65 66 81 82 84 86 90 91 92 93 94 95 98".split())
+
+
 class Feistel:
     """Keyed permutations of the integers below any size."""
 
@@ -60,6 +67,13 @@ def luhn_digit(body: str) -> str:
     return str(-total % 10)
 
 
+def country_code(digits: str) -> str:
+    """The country's code at the beginning of an international number."""
+    if digits[0] in ZONES:
+        return digits[0]
+    return digits[:2] if digits[:2] in TWO_DIGITS else digits[:3]
+
+
 def _refill(shape: str, symbols: str, alphabet: str) -> str:
     """shape with its characters of the alphabet replaced in turn."""
     it = iter(symbols)
@@ -115,9 +129,10 @@ class Pseudonyms:
         return str(self.feistel.permute(kind, int(digits), 10 ** len(digits))).zfill(len(digits))
 
     def email(self, x: str) -> str | None:
-        name, _, domain = x.rpartition("@")
+        name, _, domain = x.lower().rpartition("@")
         host, _, top = domain.rpartition(".")
-        return f"{self._text('email', name)}@{self._text('host', host)}.{top}"
+        new = f"{self._text('email', name)}@{self._text('host', host)}.{top}"
+        return "".join(b.upper() if a.isupper() else b for a, b in zip(x, new))
 
     def aws(self, x: str) -> str | None:
         return x[:4] + self._text("aws", x[4:])
@@ -185,8 +200,10 @@ class Pseudonyms:
         digits = re.sub(r"\D", "", x)
         if not 7 <= len(digits) <= 15:
             return None
-        keep = len(re.match(r"\+?(\d*)", x)[1]) if x[0] == "+" and not re.fullmatch(r"\+\d+", x) else (1 if x[0] == "+" else 0)
-        return _refill(x, digits[:keep] + self._number("phone", digits[keep:]), _DIGITS)
+        head = len(country_code(digits)) if x[0] == "+" else 0
+        trunk = "0" * (x[0] == "+" and re.fullmatch(r"\+[\d .-]*\(0\).*", x) is not None and digits[head] == "0")
+        rest = digits[head + len(trunk) :]
+        return _refill(x, digits[:head] + trunk + self._number("phone", rest), _DIGITS)
 
     def first_valid(self, text: str, start: int) -> tuple[str, int, int, str] | None:
         """(kind, from, to, new value) of the first valid value at start: kinds in order, longer forms first."""
