@@ -31,12 +31,14 @@ SEEDS = ("idiot", "moron", "stupid", "loser", "scum", "trash", "worthless", "pat
 REPORTING = ("said", "says", "called", "wrote", "quote", "quoted", "quotes", "quoting", "word", "term", "slur", "insult", "dit", "sagte", "dijo")
 WINDOW = 6
 FIT_ROWS = 40_000
-MAX_TERMS = 3000
+#: states and words that a task remembers before it starts anew
+REMEMBERED = 1_000_000
 #: signs within words, which spelling tricks use; other punctuation ends a word
 _INNER = b"@$*'-"
 _ENDS = np.ones(256, bool)
 _ENDS[128:] = False
 _ENDS[[*range(48, 58), *range(65, 91), *range(97, 123), *_INNER]] = False
+_SIGNS = re.compile(r"[^\w@$*'-]+")
 _QUOTES = re.compile('["“”«»„]')
 FEATURES = 7
 
@@ -62,6 +64,10 @@ class TermAutomaton:
             self.term[node] = k
         self.size = [len(t) for t in terms]
         self.fuzzy_from = fuzzy_from
+        self.forget()
+
+    def forget(self) -> None:
+        """Drops the states made so far; they are made again as words need them."""
         self.states: dict[frozenset, int] = {}
         self.members: list[frozenset] = []
         self.steps: list[dict[str, int]] = []
@@ -119,14 +125,19 @@ class Matcher:
         self.hashes, self.codes = np.zeros(0, np.uint64), np.zeros(0, np.int32)
 
     def _code(self, word: str) -> int:
-        """0: nothing, -1: reporting word, else 1 + 2 * term + (misspelt)."""
-        word = word.lower().strip("@$*'-")
-        if word in self.reporting:
-            return -1
-        if not 3 <= len(word) <= 64:
-            return 0
-        term, edits = self.automaton.match(word)
-        return 0 if term < 0 else 1 + 2 * term + (edits > 0)
+        """0: nothing, -1: reporting word, else 1 + 2 * term + (misspelt).
+
+        Signs outside ASCII (typographic quotes, dashes, wide spaces) end a word like others do; of several
+        words so joined the first that says something counts.
+        """
+        for part in _SIGNS.split(word.lower()):
+            part = part.strip("@$*'-")
+            if part in self.reporting:
+                return -1
+            term, edits = self.automaton.match(part) if part else (-1, 0)
+            if term >= 0:
+                return 1 + 2 * term + (edits > 0)
+        return 0
 
     def features(self, raw: np.ndarray, offs: np.ndarray, weights: np.ndarray) -> np.ndarray:
         out = np.zeros((len(offs) - 1, FEATURES))
@@ -142,7 +153,9 @@ class Matcher:
                 known = at < len(self.hashes)
                 known[known] = self.hashes[at[known]] == distinct[known]
                 if not known.all():
-                    if len(self.hashes) > 1_000_000:
+                    if len(self.automaton.states) > REMEMBERED:
+                        self.automaton.forget()
+                    if len(self.hashes) > REMEMBERED:
                         self.hashes, self.codes, known = np.zeros(0, np.uint64), np.zeros(0, np.int32), np.zeros(len(distinct), bool)
                     new = np.flatnonzero(~known)
                     flat = part.tobytes()
@@ -194,7 +207,7 @@ def bucket_of(id_column: str, parts: int) -> Column:
 
 def _word_counts(sample: DataFrame) -> DataFrame:
     """(word, around, toxic documents, others): around is a hash of the word before, for toxic documents only."""
-    find = re.compile(r"[^\W\d_]{3,40}")
+    find = re.compile(r"[^\W\d_]{3,}")
 
     def run(batches):
         for batch in batches:
@@ -215,16 +228,16 @@ def _word_counts(sample: DataFrame) -> DataFrame:
     return sample.select("text", "toxic").mapInArrow(run, "word string, around long, toxic long, other long").groupBy("word", "around").agg(F.sum("toxic").alias("toxic"), F.sum("other").alias("other"))
 
 
-def learn_lexicon(sample: DataFrame, max_terms: int = MAX_TERMS) -> tuple[list[str], np.ndarray]:
-    """Terms and weights, the strongest first."""
+def learn_lexicon(sample: DataFrame) -> tuple[list[str], np.ndarray]:
+    """Terms and weights, the strongest first; every term with enough evidence, so the bounded sample bounds the lexicon."""
     n_toxic, n = sample.agg(F.sum("toxic"), F.count("*")).first()
     terms: dict[str, float] = {}
     if n and n_toxic and n_toxic < n:
         words = _word_counts(sample).groupBy("word").agg(F.sum("toxic").alias("p"), F.sum("other").alias("q"), F.count_if(F.col("toxic") > 0).alias("settings"))
         ratio = (F.col("p") + 0.5) / (n_toxic + 1) / ((F.col("q") + 0.5) / (n - n_toxic + 1))
         strong = words.where("settings >= 4 and p >= 5").withColumn("lift", F.log(ratio)).where(F.col("lift") > 2.5)
-        # ordered and limited: the lexicon has a fixed largest size
-        terms = {r.word: float(r.lift) for r in strong.orderBy(F.desc(F.col("lift") * F.log(F.col("p"))), "word").limit(max_terms).collect()}
+        # five of the at most 2 * fit_rows toxic documents hold each
+        terms = {r.word: float(r.lift) for r in strong.orderBy(F.desc(F.col("lift") * F.log(F.col("p"))), "word").collect()}
     for s in SEEDS:
         terms.setdefault(s, 3.0)
     return list(terms), np.array(list(terms.values()))

@@ -215,6 +215,52 @@ def test_pseudonyms_inside_failed_matches():
         assert new.startswith("see ") and new.endswith(" there")
 
 
+def test_pseudonyms_link_layouts():
+    p = pseudonyms.Pseudonyms(b"k" * 16)
+    digits = lambda x: re.sub(r"\D", "", x)
+    groups = [
+        ["+44 20 7946 0958", "+442079460958", "+44 (20) 7946 0958", "+44-20-7946-0958"],
+        ["+1 988 555 2485", "+19885552485", "+1 (988) 555-2485"],
+        ["+421 2 5932 0000".replace(" 2 ", " 22 "), "+4212259320000"],
+        ["4111 1111 1111 1111", "4111111111111111", "4111-1111-1111-1111"],
+        ["GB82 WEST 1234 5698 7654 32", "GB82WEST12345698765432"],
+    ]
+    for group in groups:
+        new = [p.apply(f"see {x} now")[0] for x in group]
+        assert len({digits(x) for x in new}) == 1, group
+        for x, y in zip(group, new):
+            assert f"see {x} now" != y and re.sub(r"[0-9A-Z]", "9", f"see {x} now") == re.sub(r"[0-9A-Z]", "9", y)
+    trunk = p.apply("call +44 (0)20 7946 0958 now")[0]
+    assert digits(trunk) == "440" + digits(p.apply("call +442079460958 now")[0])[2:]
+    assert p.apply("(988) 555-2485")[0].replace("(", "").replace(") ", "-") == p.apply("988-555-2485")[0] and digits(p.apply("+1 988 555 2485")[0])[1:] == digits(p.apply("988-555-2485")[0])
+    mails = [p.apply(f"to {x} .")[0] for x in ("bob@x.com", "Bob@x.com", "BOB@X.COM")]
+    assert len({m.lower() for m in mails}) == 1 and mails[1][3].isupper() and mails[0] != "to bob@x.com ."
+    days = [p.apply(x)[0] for x in ("2024-02-29", "29.02.2024")]
+    assert days[0].split("-") == days[1].split(".")[::-1]
+
+
+def test_pseudonyms_query_against_brute_force(spark, sf):
+    """Every row on its own, with the values found by the patterns one by one."""
+    from flowmine.llm import queries
+
+    p = pseudonyms.Pseudonyms(queries.PSEUDONYM_KEY)
+    texts = {r.doc_id: r.text for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
+    rows = queries.op3_pseudonyms(spark, sf).collect()
+    assert len(rows) == len(texts)
+    for r in rows:
+        text, at, out, found = texts[r.doc_id], 0, [], Counter()
+        while at < len(text):  # no search: every position is tried
+            hit = p.first_valid(text, at) if any(p.ALONE[k].match(text, at) for k in p.kinds) else None
+            if hit is None:
+                out.append(text[at])
+                at += 1
+            else:
+                out += [text[at : hit[1]], hit[3]]
+                at = hit[2]
+                found[hit[0]] += 1
+        assert r.text == "".join(out) and r.pii_found == sum(found.values()) and r.pii_kinds == ",".join(f"{k}:{n}" for k, n in sorted(found.items()))
+
+
 def test_pieces_equal_the_library(spark):
     sentencepiece = pytest.importorskip("sentencepiece")
     path = tokenizers.path("piece_bpe_32k.model")
@@ -523,6 +569,57 @@ def test_toxicity(spark):
     assert none.count() == 3 and toxicity.score(docs.where("false"), table).count() == 0
 
 
+def test_terms_beside_typographic_signs():
+    m = toxicity.Matcher(["idiot", "moron"])
+    for text in ("“idiot”", "idiot—you", "«\u00a0idiot\u00a0»", "、idiot。", "well…idlot"):
+        raw = text.encode()
+        assert m.features(np.frombuffer(raw, np.uint8), np.array([0, len(raw)]), np.array([3.0, 3.0]))[0].any(), text
+    m.automaton.forget()
+    assert m.automaton.match("morron") == (1, 1)
+
+
+def test_toxicity_scores_against_brute_force(spark, sf):
+    """The whole query's scores from plain edit distances over each text's words."""
+    docs, labels = (spark.read.parquet(f"{sf}/{t}.parquet") for t in ("documents", "labels"))
+    model = toxicity.fit(docs, labels)
+    rows = {r.doc_id: r for r in toxicity.score(docs, labels).collect()}
+
+    def near(a, b):
+        if a == b:
+            return 0
+        if abs(len(a) - len(b)) > 1 or len(b) < 5:
+            return 2
+        k = next((i for i in range(min(len(a), len(b))) if a[i] != b[i]), min(len(a), len(b)))
+        return 1 if a[k + 1 :] == b[k + 1 :] or a[k:] == b[k + 1 :] or a[k + 1 :] == b[k:] else 2
+
+    for r in docs.collect():
+        hits, words = [], re.findall(rb"[0-9A-Za-z@$*'\x80-\xff-]+", (r.text or "").encode())
+        for place, w in enumerate(words):
+            for part in re.split(r"[^\w@$*'-]+", w.decode("utf-8", "replace").lower()):
+                part = part.strip("@$*'-")
+                found = sorted((e, k) for k, t in enumerate(model.terms) if part and (e := near(part, t)) < 2)
+                if part in toxicity.REPORTING or found:
+                    hits.append((place, found if part not in toxicity.REPORTING else None))
+                    break
+        reports = [place for place, f in hits if f is None]
+        terms = [(place, f[0]) for place, f in hits if f is not None]
+        quoted = '"' in (r.text or "") or any(c in (r.text or "") for c in "“”«»„")
+        if quoted and terms:
+            continue  # the marks' pairing has a test of its own
+        abuse = quote = fuzzy = top = 0.0
+        for place, (edits, k) in terms:
+            weight = model.weights[k]
+            if edits:
+                fuzzy += weight
+            elif any(abs(place - x) <= toxicity.WINDOW for x in reports):
+                quote += weight
+            else:
+                abuse, top = abuse + weight, max(top, weight)
+        x = [np.log1p(abuse), np.log1p(quote), np.log1p(fuzzy), np.log1p(len({k for _, (_, k) in terms})), min(1.0, len(terms) / max(len(words), 1) * 10), top, float(abuse > 0)]
+        p = model.probabilities(np.array([x if terms else [0.0] * 7]))[0]
+        assert rows[r.doc_id].score == pytest.approx(p), (r.doc_id, terms)
+
+
 def test_quotation_counts_apart():
     m = toxicity.Matcher(["idiot"])
     w = np.array([3.0])
