@@ -6,6 +6,7 @@ import random
 import re
 import zlib
 from collections import Counter, defaultdict
+from pathlib import Path
 
 import numpy as np
 import pytest
@@ -647,3 +648,26 @@ def test_licenses_in_usual_layouts(spark):
     texts = ["ISC License\n\n" + notice + isc, "Copyright Jane Doe\n\n" + mit, "The MIT License (MIT)\n\n" + notice + mit, notice + bsd, notice + starred, notice + mit + "\nand more"]
     rows = {r.doc_id: r.license_id for r in licenses.scan(frame(spark, texts)).collect()}
     assert [rows[k] for k in range(1, 7)] == ["ISC", "MIT", "MIT", "BSD-3-Clause", "BSD-3-Clause", None]
+
+
+def test_licenses_of_complete_public_texts(spark):
+    """Texts that this machine happens to hold; each is found whole, and not with a sentence more."""
+    folder = Path("/usr/share/common-licenses")
+    names = {"Apache-2.0": "Apache-2.0", "GPL-2": "GPL-2.0", "GPL-3": "GPL-3.0", "LGPL-2.1": "LGPL-2.1", "LGPL-3": "LGPL-3.0", "MPL-2.0": "MPL-2.0", "CC0-1.0": "CC0-1.0"}
+    held = {f: n for f, n in names.items() if (folder / f).exists()}
+    if not held:
+        pytest.skip("no license texts here")
+    texts = [(folder / f).read_text(errors="replace") for f in held]
+    rows = {r.doc_id: r.license_id for r in licenses.scan(frame(spark, [*texts, *(t + "\nAnd more." for t in texts), *(t.upper().replace("\n", "\n\n") for t in texts)])).collect()}
+    n = len(texts)
+    assert [rows[k] for k in range(1, 3 * n + 1)] == [*held.values(), *[None] * n, *held.values()]
+
+
+def test_license_steps_and_their_hint(spark):
+    odd = ["https://x.y/z", "a-https://b http:/c", "sub-licence v2.0 Version  3.0", "whilst fulfil licensesed ver 1.0", "v 3 of 2 0", "non-commercial copyright owner", "Copyright 2020 A\nmit licence", "\n\n", "é — ü"]
+    rows = {r.doc_id: r.canonical_digest for r in licenses.scan(frame(spark, odd)).collect()}
+    for k, t in enumerate(odd, 1):
+        x = t.lower()
+        for pattern, new in licenses.STEPS:
+            x = re.sub(pattern, new.replace("$1", r"\1"), x)
+        assert rows[k] == hashlib.md5(x.replace("\\1", "").strip(" ").encode()).hexdigest(), t
