@@ -2,7 +2,7 @@
 
 Each stage takes (spark, docs, sf_dir) and works on all rows that the stage before kept; run() writes
 every stage's rows as a table in the shared folder and reads them again. All stages but the last return
-the columns of documents. Rows without an id leave with the second stage.
+the columns of documents. Rows without an id stay; null texts are empty from the second stage on.
 """
 
 from __future__ import annotations
@@ -32,8 +32,7 @@ def reject_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each class of near duplicates the document with the smallest id stays."""
     shipping.ensure(spark)
-    kept = ngram_join(docs).where("doc_id = component_id").select("doc_id").distinct()
-    return docs.join(kept, "doc_id", "left_semi").select(docs.columns)
+    return ngram_join(docs, as_documents=True)
 
 
 def cut_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -42,10 +41,10 @@ def cut_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return suffix_dedup(docs, as_documents=True).withColumn("n_chars", F.length("text").cast("long"))
 
 
-def hide_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Personal data become pseudonyms of the same format."""
+def hide_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str, key: bytes = PSEUDONYM_KEY) -> DataFrame:
+    """Personal data become pseudonyms of the same format. The default key is public: a real run gives its own."""
     shipping.ensure(spark)
-    return pseudonymise(docs, PSEUDONYM_KEY).withColumn("n_chars", F.length("text").cast("long")).select(docs.columns)
+    return pseudonymise(docs, key).withColumn("n_chars", F.length("text").cast("long")).select(docs.columns)
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -57,9 +56,12 @@ def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 STAGES = [("toxicity", reject_toxic), ("ngram_join", drop_near_duplicates), ("suffix_dedup", cut_repeats), ("pii", hide_personal_data), ("packing", pack_sequences)]
 
 
-def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+def run(spark: SparkSession, sf_dir: str, key: bytes = PSEUDONYM_KEY) -> DataFrame:
     shipping.ensure(spark)
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for name, stage in STAGES:
-        docs = scratch.materialise(stage(spark, docs, sf_dir), f"stage_{name}")
+        more = {"key": key} if stage is hide_personal_data else {}
+        with scratch.scope(spark):  # a stage's own tables go once its rows are written
+            new = stage(spark, docs, sf_dir, **more)
+            docs = scratch.materialise(new, f"stage_{name}", keep=True)
     return docs
