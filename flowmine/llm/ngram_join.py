@@ -168,8 +168,10 @@ def ngram_join(docs: DataFrame, width: int = 5, threshold: tuple[int, int] = (3,
     held = sets.where("ordered is not null")
     place = ["doc_id", "chunk_id", "at"]
     firsts = held.groupBy("s1", "s2").agg(F.min(F.struct(*place)).alias("x")).select("x.*")
-    # written once, so the numbers stay
-    reps = scratch.materialise(held.join(firsts, place).withColumn("node", F.monotonically_increasing_id()), "reps")
+    # numbered in the order of the ids and written once, so the numbers stay: a token's hub is its earliest document, of
+    # which later ones are often copies; another hub would only leave more pairs to compare
+    ordered = held.join(firsts, place).repartitionByRange("doc_id").sortWithinPartitions(*place)
+    reps = scratch.materialise(ordered.withColumn("node", F.monotonically_increasing_id()), "reps")
     all_postings = _postings(reps, num, den)
     tokens = all_postings.groupBy("token").agg(F.min("node").alias("hub"), F.count("*").alias("c")).where("c > 1")
     postings = scratch.materialise(all_postings.join(tokens.select("token", "hub"), "token"), "postings")
