@@ -143,12 +143,16 @@ class Layout:
         return two, one
 
 
-def summed(at: np.ndarray, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Distinct numbers of at, and the sums of their rows of x."""
-    order = np.argsort(at, kind="stable")
-    ordered = at[order]
-    first = np.flatnonzero(np.concatenate([[True], ordered[1:] != ordered[:-1]]))
-    return ordered[first], np.add.reduceat(x[order], first, axis=0)
+def summed(at: np.ndarray, x: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct numbers of at, all below n, and the sums of their rows of x."""
+    distinct = np.flatnonzero(np.bincount(at, minlength=n))
+    place = np.empty(n, np.int64)
+    place[distinct] = np.arange(len(distinct))
+    at = place[at]
+    out = np.empty((len(distinct), x.shape[1]), np.float32)
+    for k in range(x.shape[1]):
+        out[:, k] = np.bincount(at, weights=x[:, k], minlength=len(distinct))
+    return distinct, out
 
 
 class Model:
@@ -247,18 +251,18 @@ class Learner:
             up = expit(-((near * real_rows[:, :d]).sum(1) + real_rows[:, d] - x.log_slot[slot] - shift))
             down = expit(np.einsum("bd,bkd->bk", near, noise_rows[:, :, :d]) + noise_rows[:, :, d] - x.log_slot[fake][group] - shift)
             slope[inside] += up[:, None] * real_rows[:, :d] - np.einsum("bk,bkd->bd", down, noise_rows[:, :, :d])
-            pushed = np.add.reduceat(with_bias(near, np.ones(len(near), np.float32))[:, None, :] * down[:, :, None], first, axis=0)
+            near = with_bias(near, np.ones(len(near), np.float32))
+            pushed = np.stack([down[i:j].T @ near[i:j] for i, j in zip(first, [*first[1:], len(near)])])
+            near = near[:, :d]
             at += [m.inner + slot, (m.inner + fake).ravel()]
             grads += [with_bias(up[:, None] * near, up), -pushed.reshape(-1, d + 1)]
         slope = with_bias(slope, np.zeros(len(slope), np.float32))
-        own_rows = np.concatenate([two, m.b + one, *at])
-        touched, g = summed(own_rows, np.concatenate([slope, slope, *grads]))
+        touched, g = summed(np.concatenate([two, m.b + one, *at]), np.concatenate([slope, slope, *grads]), len(rows))
         g /= len(codes)
         squares = self.squares[touched] + g * g
         self.squares[touched] = squares
         rows[touched] += np.float32(self.rate) * g / np.sqrt(squares)
-        for k in (two, m.b + one, m.r + cls, *(at[2:3])):
-            np.add.at(self.moved, k, 1)
+        self.moved += np.bincount(np.concatenate([two, m.b + one, m.r + cls, *at[2:3]]), minlength=len(rows))
 
     def pieces(self, part: int) -> pa.RecordBatch:
         """What the steps changed, weighted by the tokens that moved each row: (piece, part, weights, sums)."""
