@@ -8,9 +8,9 @@ is the query's product with the decoded signs; its error is bounded by `sigmas`
 direction of the missed norm.
 
 Two passes over the index: the first finds each query's k best estimates, whose exact products give the
-k-th score to beat; the second takes every candidate whose estimate plus bound reaches it. Their original
-vectors are joined and reranked in double precision, the components added in order, so equal vectors have
-equal scores.
+k-th score to beat; the second takes every candidate whose estimate plus bound reaches it. The original
+vectors of these alone travel, once to each block of queries that has use for them, and are reranked in
+double precision, the components added in order, so equal vectors have equal scores.
 
 The centroid is the mean of all vectors; the rotations come from a seed. Every vector is indexed. Vectors
 null, empty, zero, or with null or non-finite components take no part; only vectors of equal length are
@@ -71,8 +71,61 @@ def ann_search(vectors: DataFrame, k: int = 20, every: int = 20, seed: int = 7,
 
     sigmas sets the error bounds: more of them mean more reranking and a higher recall.
     """
-    rows, asked, pairs = candidate_pairs(vectors, k, every, seed, sigmas, bits, id_column, vector_column)
-    return vb.ranked(_scored(pairs, rows, asked), k)
+    rows, asked, left, pairs = candidate_pairs(vectors, k, every, seed, sigmas, bits, id_column, vector_column)
+    return vb.ranked(_reranked(rows, left, pairs, k), k)
+
+
+def _reranked(rows: DataFrame, left: DataFrame, pairs: DataFrame, k: int) -> DataFrame:
+    """(query_id, vec_id, score) of the k best pairs of each block and slice, from the original vectors."""
+
+    def wanted(batches):
+        for batch in batches:
+            for block, piece, part in zip(*(c.to_pylist() for c in batch.columns)):
+                own = np.unique(vb.unpacked(part)["row"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(own), block), pa.int32()), pa.array(np.full(len(own), piece), pa.int32()), pa.array(own)], names=["block", "slice", "row"])
+
+    def parts(batches):
+        for batch in batches:
+            where = np.stack([batch.column(c).to_numpy(zero_copy_only=False) for c in ("block", "slice")], axis=1)
+            for pick, m in vb.matrices(batch):
+                groups, at = np.unique(where[pick], axis=0, return_inverse=True)
+                for g, (block, piece) in enumerate(groups):
+                    mine = at.ravel() == g
+                    own = {c: batch.column(c).to_numpy(zero_copy_only=False)[pick[mine]] for c in ("row", "vec_id")}
+                    yield pa.RecordBatch.from_arrays([pa.array([block], pa.int32()), pa.array([piece], pa.int32()), pa.array([vb.packed({**own, "v": m[mine]})], pa.binary())], names=["block", "slice", "part"])
+
+    shape = "block int, slice int, part binary"
+    vectors = pairs.mapInArrow(wanted, "block int, slice int, row long").join(rows, "row").select("block", "slice", "row", "vec_id", "v").mapInArrow(parts, shape)
+
+    def exact(key, asked, held):
+        got: list[tuple] = []
+        found = [p for p in asked if "row" in p]
+        queries = [p for p in asked if "row" not in p]
+        for dim in sorted({p["v"].shape[1] for p in held}):
+            x = {c: np.concatenate([p[c] for p in held if p["v"].shape[1] == dim]) for c in ("row", "vec_id", "v")}
+            q = [p for p in queries if p["v"].shape[1] == dim]
+            ids, v = np.concatenate([p["id"] for p in q]), np.concatenate([p["v"] for p in q])
+            by_row, by_id = np.argsort(x["row"]), np.argsort(ids)
+            for p in found:
+                for lo in range(0, len(p["row"]), 1 << 16):
+                    row, one = p["row"][lo : lo + (1 << 16)], p["query"][lo : lo + (1 << 16)]
+                    at = np.searchsorted(x["row"], row, sorter=by_row).clip(max=len(by_row) - 1)
+                    own = x["row"][by_row[at]] == row  # of this length
+                    c, r = by_row[at[own]], by_id[np.searchsorted(ids, one[own], sorter=by_id)]
+                    score = np.zeros(len(c))
+                    for d in range(dim):  # in order, as `product` adds
+                        score += v[r, d] * x["v"][c, d]
+                    got.append((one[own], x["vec_id"][c], score))
+        if not got:
+            return {}
+        query, vec, score = (np.concatenate(g) for g in zip(*got))
+        order = np.lexsort((vec, -score, query))
+        first = np.flatnonzero(np.concatenate([[True], query[order][1:] != query[order][:-1]]))
+        place = np.arange(len(order)) - np.repeat(first, np.diff(np.concatenate([first, [len(order)]])))
+        order = order[place < k]
+        return {"query_id": query[order], "vec_id": vec[order], "score": score[order]}
+
+    return vb.together(left.unionByName(pairs), vectors, exact, "query_id long, vec_id long, score double")
 
 
 def _scored(pairs: DataFrame, rows: DataFrame, asked: DataFrame) -> DataFrame:
@@ -80,8 +133,8 @@ def _scored(pairs: DataFrame, rows: DataFrame, asked: DataFrame) -> DataFrame:
     return pairs.join(rows, "row").join(asked.select(F.col("vec_id").alias("query_id"), F.col("v").alias("q")), "query_id").select("query_id", "vec_id", product("q", "v").alias("score"))
 
 
-def candidate_pairs(vectors: DataFrame, k: int, every: int, seed: int, sigmas: float, bits: int, id_column: str, vector_column: str) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """(candidates, queries, pairs to rerank)."""
+def candidate_pairs(vectors: DataFrame, k: int, every: int, seed: int, sigmas: float, bits: int, id_column: str, vector_column: str) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame]:
+    """(candidates, queries, the queries in blocks for each slice, pairs to rerank of each block and slice)."""
     shipping.ensure(vectors.sparkSession)
     rows, asked, n, n_queries = vb.usable_vectors(vectors, k, every, id_column, vector_column, zero=False)
     blocks, slices = vb.shape(n_queries, n)
@@ -148,7 +201,7 @@ def candidate_pairs(vectors: DataFrame, k: int, every: int, seed: int, sigmas: f
         found = [(q, e[np.isfinite(e)], i[np.isfinite(e)]) for q, (e, i) in held.items()]
         return {"query_id": np.repeat([q for q, _, _ in found], [len(i) for _, _, i in found]).astype(np.int64), "row": np.concatenate([i for _, _, i in found] or [np.zeros(0, np.int64)]), "estimate": np.concatenate([e for _, e, _ in found] or [np.zeros(0)]).astype(np.float64)}
 
-    def reaching(queries, candidates):
+    def reaching(key, queries, candidates):
         """Every pair whose estimate and error bound reach the query's bar."""
         got_q, got_r = [], []
         for asks, now, est, error in in_steps(queries, candidates):
@@ -157,8 +210,9 @@ def candidate_pairs(vectors: DataFrame, k: int, every: int, seed: int, sigmas: f
             q, c = np.nonzero((error >= asks["bar"][:, None]) & np.isfinite(est))
             got_q.append(asks["id"][q])
             got_r.append(now["row"][c])
-        cat = lambda x: np.concatenate(x) if x else np.zeros(0, np.int64)
-        return {"query_id": cat(got_q), "row": cat(got_r)}
+        if not sum(map(len, got_q)):
+            return {}
+        return {"block": [key[0]], "slice": [key[1]], "part": [vb.packed({"row": np.concatenate(got_r), "query": np.concatenate(got_q)})]}
 
     best = Window.partitionBy("query_id").orderBy(F.desc("estimate"), "row")
     first = vb.meet(vb.to_parts(asked, queries, "block", blocks), index, blocks, slices, nearest, "query_id long, row long, estimate double")
@@ -166,5 +220,7 @@ def candidate_pairs(vectors: DataFrame, k: int, every: int, seed: int, sigmas: f
     # with fewer than k candidates all of them count
     bars = _scored(first, rows, asked).groupBy("query_id").agg(F.min("score").alias("bar"), F.count("*").alias("n"))
     told = asked.join(bars, F.col("vec_id") == F.col("query_id"), "left").select("vec_id", "v", F.when(F.col("n") >= k, F.col("bar") - 1e-9 * F.abs("bar")).otherwise(F.lit(float("-inf"))).alias("bar"))
-    again = scratch.materialise(vb.to_parts(told, queries, "block", blocks), "asked")
-    return rows, asked, vb.meet(again, index, blocks, slices, reaching, "query_id long, row long")
+    again = vb.to_slices(scratch.materialise(vb.to_parts(told, queries, "block", blocks), "asked"), slices)
+    held = index.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
+    pairs = scratch.materialise(vb.together(again, held, reaching, "block int, slice int, part binary"), "pairs")
+    return rows, asked, again, pairs

@@ -25,8 +25,8 @@ from flowmine import scratch
 
 #: rows of a query block and of a slice; both grow with the table between these bounds, so that small
 #: tables fill the cores and large ones copy little
-QUERY_BLOCK = (512, 16384)
-SLICE = (8192, 131072)
+QUERY_BLOCK = (512, 4096)
+SLICE = (8192, 65536)
 #: rows handed over at once within a slice
 PART = 4096
 
@@ -116,16 +116,24 @@ def unpacked(data: bytes) -> Part:
 
 def meet(queries: DataFrame, candidates: DataFrame, blocks: int, slices: int, fn: Callable[[list[Part], list[Part]], dict[str, np.ndarray]], schema: str) -> DataFrame:
     """fn(query parts, candidate parts) of every block (block, part) with every slice (slice, part)."""
-    left = queries.withColumn("slice", F.explode(F.sequence(F.lit(0), F.lit(slices - 1)))).groupBy("block", "slice")
-    right = candidates.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))).groupBy("block", "slice")
-    kinds = {"long": pa.int64(), "double": pa.float64(), "int": pa.int32()}
+    return together(to_slices(queries, slices), candidates.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))), lambda _, q, c: fn(q, c), schema)
+
+
+def to_slices(queries: DataFrame, slices: int) -> DataFrame:
+    """Query blocks, once for every slice."""
+    return queries.withColumn("slice", F.explode(F.sequence(F.lit(0), F.lit(slices - 1))))
+
+
+def together(left: DataFrame, right: DataFrame, fn: Callable[[tuple[int, int], list[Part], list[Part]], dict[str, np.ndarray]], schema: str) -> DataFrame:
+    """fn((block, slice), left parts, right parts) where both sides (block, slice, part) have some."""
+    kinds = {"long": pa.int64(), "double": pa.float64(), "int": pa.int32(), "binary": pa.binary()}
     fields = [x.split() for x in schema.split(", ")]
 
-    def run(q: pa.Table, c: pa.Table) -> pa.Table:
-        found = fn([unpacked(x.as_py()) for x in q.column("part")], [unpacked(x.as_py()) for x in c.column("part")]) if q.num_rows and c.num_rows else {}
+    def run(key: tuple, q: pa.Table, c: pa.Table) -> pa.Table:
+        found = fn(tuple(x.as_py() for x in key), [unpacked(x.as_py()) for x in q.column("part")], [unpacked(x.as_py()) for x in c.column("part")]) if q.num_rows and c.num_rows else {}
         return pa.table({name: pa.array(found.get(name, []), kinds[kind]) for name, kind in fields})
 
-    return left.cogroup(right).applyInArrow(run, schema)
+    return left.groupBy("block", "slice").cogroup(right.groupBy("block", "slice")).applyInArrow(run, schema)
 
 
 def joined_by_length(queries: list[Part], candidates: list[Part]) -> Iterator[tuple[Part, list[Part]]]:
