@@ -7,6 +7,7 @@ import itertools
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from flowmine import scratch
 from flowmine.operators import kernel, log, mine
 from flowmine.operators.conform import run_problem
 
@@ -43,11 +44,28 @@ def model_size(automaton: DataFrame) -> DataFrame:
 
 
 def frequent_sequences(runs: DataFrame, min_support: float = 0.1, max_len: int = 5) -> DataFrame:
-    """(sequence, freq): frequent sequential patterns of the runs, by Spark's PrefixSpan."""
-    from pyspark.ml.fpm import PrefixSpan
+    """(process, pattern, freq): sequential patterns that at least min_support of a process's runs hold.
 
-    items = log.variants(runs).select(F.transform(log.acts(), lambda a: F.array(a)).alias("sequence"), F.explode(F.sequence(F.lit(1).cast("long"), "n_cases")).alias("k")).select("sequence")
-    return PrefixSpan(minSupport=min_support, maxPatternLength=max_len).findFrequentSequentialPatterns(items)
+    Patterns grow by one activity a round. A variant carries for each of its frequent patterns where its
+    first occurrence ends, so a round is one pass over those and one aggregate, weighted by the variants'
+    counts; runs are never multiplied out.
+    """
+    v = log.variants(runs).select("process", "n_cases", log.acts().alias("acts"))
+    least = v.groupBy("process").agg((F.sum("n_cases") * min_support).alias("least"))
+    now = scratch.materialise(v.withColumns({"pattern": F.array().cast("array<string>"), "at": F.lit(0)}), "patterns")
+    out = None
+    for _ in range(max_len):
+        rest = F.slice("acts", F.col("at") + 1, F.size("acts"))
+        ahead = now.withColumn("rest", rest).select("process", "n_cases", "acts", "pattern", "at", "rest", F.explode(F.array_distinct("rest")).alias("a"))
+        grown = ahead.select("process", "n_cases", "acts", F.concat("pattern", F.array("a")).alias("pattern"), (F.col("at") + F.array_position("rest", F.col("a")).cast("int")).alias("at"))
+        grown = scratch.materialise(grown, "grown")
+        often = grown.groupBy("process", "pattern").agg(F.sum("n_cases").alias("freq")).join(least, "process").where(F.col("freq") >= F.col("least")).select("process", "pattern", "freq")
+        often = scratch.materialise(often, "often")
+        out = often if out is None else out.unionByName(often)
+        now = grown.join(often.select("process", "pattern"), ["process", "pattern"], "left_semi")
+        if not often.limit(1).count():
+            break
+    return out
 
 
 def exact_minimum(runs: list[str]) -> list[tuple[str, str]]:

@@ -12,6 +12,8 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from flowmine import scratch
+
 BINS = 64
 KEY = ["process", "u", "v"]
 
@@ -58,7 +60,7 @@ def _gini(n: float, pos: float) -> float:
 def learn(training: DataFrame, *, max_depth: int = 3, min_leaf: int = 1, bins: int = BINS) -> Forest:
     """Decision trees of all edges; a constant where an edge has one label only."""
     spark = training.sparkSession
-    points = training.select(*KEY, "features", "label").persist()
+    points = scratch.materialise(training.select(*KEY, "features", "label"), "points")
     flat = points.select(*KEY, "label", F.posexplode("features").alias("f", "x")).where("x is not null and not isnan(x)")
     cuts = flat.groupBy(*KEY, "f").agg(
         F.array_distinct(F.percentile_approx("x", [i / bins for i in range(1, bins)], 10_000)).alias("cuts"),
@@ -70,13 +72,13 @@ def learn(training: DataFrame, *, max_depth: int = 3, min_leaf: int = 1, bins: i
         if not at:
             break
         open_nodes = spark.createDataFrame(list(at), "process string, u string, v string, node int")
-        now = placed.join(F.broadcast(open_nodes), [*KEY, "node"]).select(*KEY, "node", "label", F.posexplode("features").alias("f", "x")).where("x is not null and not isnan(x)")
+        now = placed.join(open_nodes, [*KEY, "node"]).select(*KEY, "node", "label", F.posexplode("features").alias("f", "x")).where("x is not null and not isnan(x)")
         # besides the cut points, a value that ends one label is a candidate: it separates what can be separated
         ends = now.groupBy(*KEY, "node", "f").agg(*(F.max(F.when(F.col("label") == k, F.col("x"))).alias(f"hi{k}") for k in (0, 1)), *(F.min(F.when(F.col("label") == k, F.col("x"))).alias(f"lo{k}") for k in (0, 1)))
         grid = ends.join(cuts, [*KEY, "f"]).select(
             *KEY, "node", "f", F.array_sort(F.array_distinct(F.filter(F.concat("cuts", F.array("hi0", "hi1")), lambda c: c.isNotNull()))).alias("grid"), "hi0", "hi1", "lo0", "lo1"
         )
-        binned = now.join(F.broadcast(grid), [*KEY, "node", "f"]).withColumn("bin", F.size(F.filter("grid", lambda c: F.col("x") > c)))
+        binned = now.join(grid, [*KEY, "node", "f"]).withColumn("bin", F.size(F.filter("grid", lambda c: F.col("x") > c)))
         counts = binned.groupBy(*KEY, "node", "f", "bin").agg(F.count("*").alias("n"), F.sum("label").alias("pos"))
         grids = {(r.process, r.u, r.v, r.node, r.f): r for r in grid.collect()}
         seen: dict[tuple, dict] = {}
@@ -108,10 +110,10 @@ def learn(training: DataFrame, *, max_depth: int = 3, min_leaf: int = 1, bins: i
         at = nxt
         if splits:
             by = spark.createDataFrame(splits, "process string, u string, v string, node int, f int, t double")
-            moved = placed.join(F.broadcast(by), [*KEY, "node"], "left")
+            moved = placed.join(by, [*KEY, "node"], "left")
             right = F.coalesce(F.get("features", F.col("f")), F.lit(float("-inf"))) > F.col("t")
             placed = moved.select(*KEY, "features", "label", F.when(F.col("f").isNull(), F.lit(0)).when(right, 2 * F.col("node") + 1).otherwise(2 * F.col("node")).alias("node"))
-    points.unpersist()
+            placed = scratch.materialise(placed.where("node > 0"), "placed")
     return forest
 
 

@@ -164,9 +164,10 @@ def is_complete(runs: DataFrame) -> bool:
     return per.where("n > 1 or r").limit(1).count() == 0
 
 
-def vertices(runs: DataFrame) -> DataFrame:
-    """(process, activity) of all runs."""
-    return runs.select("process", F.explode(acts()).alias("activity")).distinct()
+def vertices(runs: DataFrame, labelled: bool = False) -> DataFrame:
+    """(process, activity[, occ]) of all runs: the vertices of every graph mined from them, with edges or without."""
+    each = runs.select("process", F.explode("steps").alias("s"))
+    return each.select("process", "s.activity", *(["s.occ"] if labelled else [])).distinct()
 
 
 def profile(log: DataFrame) -> DataFrame:

@@ -76,6 +76,15 @@ def error_bounds(df: DataFrame, m: str = "m", t: str = "t", eps: str = "eps") ->
     return df.withColumns({"log_false_break": c + F.col(t) * F.log(F.col(eps)), "log_false_edge": c - (F.col(m) - F.col(t)) * math.log(2)})
 
 
+def success_column(df: DataFrame, m: str = "m", t: str = "t", eps: str = "eps", combine: str = "max") -> DataFrame:
+    """Adds success: one minus the larger bound, or minus their sum ("union"), each bound one at most."""
+    if combine not in ("max", "union"):
+        raise ValueError(f"combine: {combine!r}")
+    b = error_bounds(df, m, t, eps)
+    x, y = (F.least(F.lit(1.0), F.exp(c)) for c in ("log_false_break", "log_false_edge"))
+    return b.withColumn("success", 1 - F.greatest(x, y) if combine == "max" else F.greatest(F.lit(0.0), 1 - x - y))
+
+
 def estimate_eps(pairs: DataFrame, most: float = 0.2) -> DataFrame:
     """(process, eps): minority share over pairs whose minority is small enough to be noise."""
     minority = F.least("n_before", "n_after")

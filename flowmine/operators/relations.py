@@ -15,8 +15,8 @@ KEY = ["process", "u", "uo", "v", "vo"]
 def pair_stats(log: DataFrame, labelled: bool = False) -> DataFrame:
     """PAIRS: for every two activities of a run, in how many runs which one ended before the other began.
 
-    The pairs of a run are built within its row and counted by a partial aggregate, so at most one row a
-    pair and task is shuffled. Unlabelled repeats of an activity count a run once for each pair of
+    The pairs of a run are built one step at a time, so a row never holds more than a run's length of them,
+    and counted by a partial aggregate, so at most one row a pair and task is shuffled. Unlabelled repeats of an activity count a run once for each pair of
     occurrences; miners that can't take repeats refuse them before.
     """
     node = lambda s: (s["activity"], s["occ"] if labelled else F.lit(1).cast("int"))
@@ -33,17 +33,18 @@ def pair_stats(log: DataFrame, labelled: bool = False) -> DataFrame:
 
         return F.transform(F.slice("steps", i + 2, F.size("steps")), pair)
 
-    runs = variants(log)
-    pairs = runs.select("process", "n_cases", F.explode(F.flatten(F.transform("steps", pairs_of))).alias("p")).select("process", "n_cases", "p.*").where("u <> v or uo <> vo")
+    runs = variants(log).select("process", "n_cases", "steps", F.posexplode("steps").alias("i", "x"))
+    pairs = runs.select("process", "n_cases", F.explode(pairs_of(F.col("x"), F.col("i"))).alias("p")).select("process", "n_cases", "p.*").where("u <> v or uo <> vo")
     count = lambda k: F.coalesce(F.sum(F.when(F.col("kind") == k, F.col("n_cases"))), F.lit(0)).alias
     return pairs.groupBy(*KEY).agg(count(1)("n_before"), count(-1)("n_after"), count(0)("n_overlap"), F.sum("n_cases").alias("n_together"))
 
 
 def directed(pairs: DataFrame) -> DataFrame:
     """Both directions of PAIRS: (process, u, uo, v, vo, support, against, n_overlap, n_together)."""
-    forth = pairs.select(*KEY, F.col("n_before").alias("support"), F.col("n_after").alias("against"), "n_overlap", "n_together")
-    back = pairs.select("process", F.col("v").alias("u"), F.col("vo").alias("uo"), F.col("u").alias("v"), F.col("uo").alias("vo"), F.col("n_after").alias("support"), F.col("n_before").alias("against"), "n_overlap", "n_together")
-    return forth.unionByName(back)
+    side = lambda u, uo, v, vo, support, against: F.struct(*(F.col(c).alias(n) for c, n in ((u, "u"), (uo, "uo"), (v, "v"), (vo, "vo"), (support, "support"), (against, "against"))))
+    both = F.array(side("u", "uo", "v", "vo", "n_before", "n_after"), side("v", "vo", "u", "uo", "n_after", "n_before"))
+    # from one row, so the pairs are made once
+    return pairs.select("process", F.explode(both).alias("x"), "n_overlap", "n_together").select("process", "x.*", "n_overlap", "n_together")
 
 
 def enough(count: Column, threshold: int | Fraction | float) -> Column:

@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
+import hashlib
 import random
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
-from flowmine import shipping
 from flowmine import shipping
 from flowmine.operators import graph, kernel
 from flowmine.schema import BEGIN, FINISH
@@ -16,29 +17,45 @@ from flowmine.schema import BEGIN, FINISH
 _RUNS = "process string, case_id long, steps array<struct<activity:string, occ:int, s:int, e:int>>"
 
 
-def random_dag(vertices: DataFrame, density: float, seed: int = 42, name: str = "name") -> DataFrame:
-    """(process, u, v) over a small vertex table with columns (i, name): an edge from i to j > i by a hash of both.
+def _draw(*keys) -> F.Column:
+    return F.conv(F.substring(F.md5(F.concat_ws(":", *keys)), 1, 7), 16, 10).cast("long")
+
 
-    Vertices without a predecessor get one from the first, those without a successor one to the last, so
-    the graph has a single source and a single sink.
+def random_dag(vertices: DataFrame, density: float | None = None, seed: int = 42, name: str = "name", edges: int | None = None) -> DataFrame:
+    """(process, u, v) over a small vertex table with columns (i, name): edges from i to j > i, drawn by a hash of both.
+
+    Either about `density` of the possible edges or exactly `edges`. The graph has a single source, the
+    first vertex, and a single sink, the last: with a density, vertices without a predecessor get one from
+    the first, and those without a successor one to the last; with a number, the edge of the smallest hash
+    into each vertex and out of each vertex come first, and the smallest hashes of all others fill up.
     """
+    if (density is None) == (edges is None):
+        raise ValueError("give either a density or a number of edges")
     a, b = vertices.select(F.col("i").alias("i"), F.col(name).cast("string").alias("u")), vertices.select(F.col("i").alias("j"), F.col(name).cast("string").alias("v"))
-    draw = F.conv(F.substring(F.md5(F.concat_ws(":", "i", "j", F.lit(str(seed)))), 1, 7), 16, 10).cast("long")
-    arcs = a.join(b, F.col("i") < F.col("j")).where(draw < F.lit(int(density * 16**7))).select("i", "u", "j", "v")
+    pairs = a.join(b, F.col("i") < F.col("j")).withColumn("h", _draw("i", "j", F.lit(str(seed))))
+    if edges is not None:
+        into, out = Window.partitionBy("j").orderBy("h", "i"), Window.partitionBy("i").orderBy("h", "j")
+        must = pairs.withColumn("must", (F.row_number().over(into) == 1) | (F.row_number().over(out) == 1))
+        place = F.row_number().over(Window.partitionBy(F.lit(0)).orderBy(F.desc("must"), "h", "i", "j"))  # the square of the vertices
+        return must.withColumn("place", place).where(F.col("place") <= edges).select(F.lit("synthetic").alias("process"), "u", "v")
+    arcs = pairs.where(F.col("h") < F.lit(int(density * 16**7))).select("i", "u", "j", "v")
     ends = vertices.agg(F.min(F.struct("i", F.col(name).cast("string").alias("n"))).alias("first"), F.max(F.struct("i", F.col(name).cast("string").alias("n"))).alias("last"))
     lonely_in = b.join(arcs.select("j").distinct(), "j", "left_anti").join(ends, F.col("j") > F.col("first.i")).select(F.col("first.i").alias("i"), F.col("first.n").alias("u"), "j", "v")
     lonely_out = a.join(arcs.select("i").distinct(), "i", "left_anti").join(ends, F.col("i") < F.col("last.i")).select("i", "u", F.col("last.i").alias("j"), F.col("last.n").alias("v"))
     return arcs.unionByName(lonely_in).unionByName(lonely_out).distinct().select(F.lit("synthetic").alias("process"), "u", "v")
 
 
-def simulate(edges: DataFrame, m: int, seed: int = 1) -> DataFrame:
+def simulate(edges: DataFrame, m: int, seed: int = 1, add: str = "successors") -> DataFrame:
     """SEQUENCE of m random runs of an acyclic graph.
 
-    A list starts with the source. Each step takes a random member out, drops listed members that it must
-    come after and so can't run any more, and adds its successors; the run ends with the sink. Each case
-    has its own generator, so the partitioning changes nothing.
+    A list starts with the source. Each step takes a member out, drops listed members that it must come
+    after and so can't run any more, and adds its successors, or with add="descendants" all that it leads
+    to; the run ends with the sink. Whatever is listed leads to nothing that has run, so runs keep every
+    order of the graph. The choice is a hash of process, case and step, so neither the partitioning nor the
+    language changes a run.
     """
-    shipping.ensure(edges.sparkSession)
+    if add not in ("successors", "descendants"):
+        raise ValueError(f"add: {add!r}")
     spark = edges.sparkSession
     shipping.ensure(spark)
     models: dict[str, list] = {}
@@ -51,24 +68,20 @@ def simulate(edges: DataFrame, m: int, seed: int = 1) -> DataFrame:
         for process, pairs in models.items():
             names, succ = kernel.numbered(pairs)
             targets = {v for _, v in pairs}
-            prepared[process] = (names, succ, kernel.reach(succ), [k for k, x in enumerate(names) if x not in targets], {k for k in range(len(names)) if not succ[k]})
+            below = kernel.reach(succ)
+            prepared[process] = (names, succ if add == "successors" else below, below, [k for k, x in enumerate(names) if x not in targets], {k for k in range(len(names)) if not succ[k]})
         for pdf in batches:
             rows = []
             for process, case in zip(pdf["process"], pdf["case_id"]):
-                names, succ, below, sources, sinks = prepared[process]
-                rng = random.Random(f"{seed}:{process}:{case}")
-                ready, gone, order = list(sources), 0, []
+                names, adds, below, sources, sinks = prepared[process]
+                ready, order = list(sources), []
                 while ready:
-                    k = ready.pop(rng.randrange(len(ready)))
+                    draw = int(hashlib.md5(f"{process}:{case}:{len(order) + 1}:{seed}".encode()).hexdigest()[:7], 16)
+                    k = ready[draw % len(ready)]
                     order.append(k)
-                    gone |= 1 << k
                     if k in sinks:
                         break
-                    ready = [w for w in ready if not below[w] >> k & 1]
-                    for w in kernel.bits(succ[k]):
-                        # a successor that something already run depends on can't come any more
-                        if w not in ready and not gone >> w & 1 and not below[w] & gone:
-                            ready.append(w)
+                    ready = sorted({w for w in ready if w != k and not below[w] >> k & 1} | set(kernel.bits(adds[k])))
                 rows.append((process, case, [(names[k], 1, i + 1, i + 1) for i, k in enumerate(order)]))
             yield pd.DataFrame(rows, columns=["process", "case_id", "steps"])
 
@@ -85,7 +98,6 @@ def execute(edges: DataFrame, conditions: dict[tuple[str, str], str], cases: Dat
     if join not in ("any", "all"):
         raise ValueError(f"join: {join!r}")
     shipping.ensure(edges.sparkSession)
-    shipping.ensure(edges.sparkSession)
     arcs = [(r.u, r.v) for r in edges.select("u", "v").distinct().collect()]  # one model
     taken = F.array(*(F.coalesce(F.expr(conditions.get(e, "true")), F.lit(False)) for e in arcs))
     names, succ = kernel.numbered(arcs)

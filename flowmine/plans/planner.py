@@ -8,6 +8,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from flowmine import scratch
 from flowmine.operators import log, mine
 
 
@@ -29,12 +30,17 @@ def choose(runs: DataFrame) -> str:
 
 
 def run(instances: DataFrame, **options) -> DataFrame:
-    """Instances to a model, with the variants kept in memory between the two passes."""
-    v, _ = prepare(instances)
-    v = v.persist()
+    """Instances to a model; the variants are written once, so the two passes read the log only once."""
+    v = scratch.materialise(prepare(instances)[0], "variants")
     return mine.mine(v, choose(v), **options)
 
 
+def passes(df: DataFrame, path: str) -> int:
+    """How often the plan of df reads files below path, with reads that Spark shares counted once."""
+    text = df._jdf.queryExecution().executedPlan().toString()
+    return sum(1 for line in text.splitlines() if "FileScan" in line and path in line)
+
+
 def timed(fn: Callable[[], object]) -> tuple[object, float]:
     start = time.perf_counter()
     out = fn()

@@ -5,7 +5,7 @@ import datetime as dt
 import pytest
 from pyspark.sql import functions as F
 
-from flowmine import sinks
+from flowmine import scratch, sinks
 from flowmine.functions import udfs
 from flowmine.operators import compare, conditions, graph, log, mine, noise, relations, synth
 from flowmine.sources import tables as T
@@ -142,3 +142,31 @@ def test_sql_functions(spark):
     assert sorted(map(tuple, spark.sql("SELECT * FROM reduce_edges(array('A->B','B->C','A->C'))").collect())) == [("A", "B"), ("B", "C")]
     assert spark.sql("SELECT path_exists(array(named_struct('u','A','v','B'), named_struct('u','B','v','C')), 'A', 'C') AS x").first().x
     assert spark.sql("SELECT count(*) AS n FROM edges").first().n == 7
+
+
+def test_scratch_scope(spark, tmp_path):
+    with scratch.scope(spark):
+        gone = scratch.materialise(spark.range(5), "a", bucket_by="id")
+        kept = scratch.materialise(gone.where("id > 1"), "b", keep=True)
+    assert kept.count() == 3
+    with pytest.raises(Exception, match="exist|NOT_FOUND"):
+        gone.count()
+
+
+def test_sql_names_without_other_operators(tmp_path):
+    """From a folder of its own, in a fresh session: the package travels with the first operator."""
+    import subprocess
+    import sys
+    from pathlib import Path
+
+    code = """
+import sys; sys.path.insert(0, sys.argv[1])
+from pyspark.sql import SparkSession
+spark = SparkSession.builder.master("local[2]").config("spark.ui.enabled", "false").getOrCreate()
+from flowmine.functions import udfs
+udfs.register(spark)
+print("found", [tuple(r) for r in spark.sql("SELECT * FROM reduce_edges(array('A->B', 'B->C', 'A->C')) ORDER BY u").collect()])
+"""
+    root = str(Path(__file__).resolve().parent.parent)
+    done = subprocess.run([sys.executable, "-c", code, root], cwd=tmp_path, capture_output=True, text=True, timeout=300, env={k: v for k, v in __import__("os").environ.items() if k != "PYTHONPATH"})
+    assert "found [('A', 'B'), ('B', 'C')]" in done.stdout, done.stderr[-2000:]

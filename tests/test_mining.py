@@ -155,3 +155,83 @@ def test_automaton(spark):
     assert baselines.model_size(baselines.prefix_automaton(v)).first().n_states == 8
     assert baselines.model_size(baselines.prefix_automaton(v, 9)).first().n_states == 6
     assert len(edges(mine.general_dag(v))) == 4
+
+
+def test_vertices_without_edges(spark):
+    one = log.from_lists(spark, ["A"])
+    r = conform.report(one, mine.general_dag(one)).first()
+    assert r.conformal and r.n_cases == 1
+    v = log.from_lists(spark, ["AB", "BA", "A"])
+    g = mine.general_dag(v)
+    assert edges(g) == []
+    reasons = {"".join(s.activity for s in r.steps): r.reason for r in conform.check_runs(v, g, vertices=log.vertices(v)).collect()}
+    assert reasons == {"AB": "not connected", "BA": "not connected", "A": ""}
+    assert conform.check_runs(one, g).first().reason == "unknown activity"  # a graph of its edges alone
+    repeated = log.from_lists(spark, ["ABAB"])
+    assert conform.report(repeated, mine.cyclic_labelled(repeated), labelled=True).first().executable
+
+
+def test_extraneous_tells_what_it_cuts(spark):
+    g = graph.edges_frame(spark, ["SA", "SB", "SC", "SD", "AE", "BE", "CE", "DE"])
+    v = log.from_lists(spark, ["SAE"])
+    rows = conform.extraneous(g, v).collect()
+    assert len(rows) == 2**4 - 2 and not any(r.truncated for r in rows)
+    few = conform.extraneous(g, v, limit=3).collect()
+    assert len(few) == 3 and all(r.truncated for r in few)
+    short = conform.extraneous(g, v, max_len=3).collect()
+    assert sorted("".join(r.run) for r in short) == ["SBE", "SCE", "SDE"] and all(r.truncated for r in short)
+    assert [(r.run, r.truncated) for r in conform.extraneous(g, v, max_len=2).collect()] == [(None, True)]
+
+
+def test_long_runs(spark):
+    """A run of 1,500 steps: as many pairs as its occurrences allow, one step at a time."""
+    n = 1500
+    names = [f"a{k % 300:03d}" for k in range(n)]
+    rows = [("long", [(a, k // 300 + 1, k + 1, k + 1) for k, a in enumerate(names)], 1)]
+    from flowmine.schema import STEPS
+
+    v = spark.createDataFrame(rows, f"process string, steps {STEPS}, n_cases long")
+    p = relations.pair_stats(v, labelled=True)
+    assert p.selectExpr("count(*) AS n", "sum(n_before + n_after) AS m").first() == (n * (n - 1) // 2, n * (n - 1) // 2)
+    assert p.where("n_before = 1 and (uo > vo or (uo = vo and u > v))").count() == 0
+
+
+def test_frequent_sequences_equal_the_library(spark):
+    from pyspark.ml.fpm import PrefixSpan
+    from pyspark.sql import functions as F
+
+    rng = random.Random(5)
+    runs = {}
+    for _ in range(30):
+        r = "".join(rng.choice("ABCD") for _ in range(rng.randint(1, 8)))
+        runs[r] = rng.randint(1, 5)
+    v = log.from_lists(spark, runs)
+    items = v.select(F.transform(log.acts(), lambda a: F.array(a)).alias("sequence"), F.explode(F.sequence(F.lit(1).cast("long"), "n_cases"))).select("sequence")
+    want = {("".join(x[0] for x in r.sequence), r.freq) for r in PrefixSpan(minSupport=0.2, maxPatternLength=4).findFrequentSequentialPatterns(items).collect()}
+    assert {("".join(r.pattern), r.freq) for r in baselines.frequent_sequences(v, 0.2, 4).collect()} == want
+
+
+def test_readings_of_the_logger(spark):
+    from flowmine.operators import synth
+
+    g = graph.edges_frame(spark, "AB AC BD CD DE BE".split(), "p")
+    for add in ("successors", "descendants"):
+        runs = ["".join(s.activity for s in r.steps) for r in synth.simulate(g, 200, add=add).collect()]
+        assert all(r[0] == "A" and r[-1] == "E" and len(set(r)) == len(r) for r in runs)
+        order = {"AB", "AC", "AD", "AE", "BD", "BE", "CD", "CE", "DE"}
+        assert all(y + x not in order for r in runs for i, x in enumerate(r) for y in r[i + 1 :])
+    with pytest.raises(ValueError):
+        synth.simulate(g, 1, add="all")
+
+
+def test_passes_over_the_log(spark, sf, tmp_path):
+    from flowmine.plans import planner
+    from flowmine.sources import tables as T
+
+    runs = log.sequences(T.planted_orders(spark, sf))
+    assert planner.passes(runs, "orders.parquet") == 1
+    # the log is read for its variants alone; both passes of the miner read those
+    mined = mine.general_dag(runs)
+    assert planner.passes(mined, "orders.parquet") == 0 and planner.passes(mined, "flowmine_variants") == 2
+    assert planner.passes(mine.special_dag(runs.where("size(steps) = 5"), check=False), "orders.parquet") == 1
+    assert dict(planner.scaling([(10, 100, 1.0), (10, 1000, 10.0), (25, 100, 2.0), (25, 1000, 2.0)])) == pytest.approx({10: 1.0, 25: 0.0})
