@@ -19,3 +19,23 @@ e AS (SELECT x, y FROM l UNION SELECT y, x FROM l),
 r AS (SELECT x, y FROM e UNION SELECT r.x, e.y FROM r JOIN e ON r.y = e.x)
 SELECT w.doc_id, coalesce(n.n, 0) AS n_shingles, least(w.doc_id, coalesce(m.least, w.doc_id)) AS component_id
 FROM w LEFT JOIN n ON n.doc_id = w.doc_id LEFT JOIN (SELECT x, min(y) AS least FROM r GROUP BY x) m ON m.x = w.doc_id"""
+
+
+#: windows of 50 bytes as 100 hexadecimal digits; a window goes where a smaller id holds it too
+SUFFIX_DEDUP = """
+WITH d AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS x FROM documents),
+w AS (SELECT doc_id, i AS s, substr(x, 2 * i - 1, 100) AS window_ FROM d, LATERAL (SELECT unnest(generate_series(1, len(x) // 2 - 49)) AS i)),
+f AS (SELECT window_, min(doc_id) AS least_ FROM w GROUP BY window_ HAVING min(doc_id) < max(doc_id)),
+r AS (SELECT doc_id, s, lag(s) OVER (PARTITION BY doc_id ORDER BY s) AS before FROM w JOIN f USING (window_) WHERE least_ < doc_id),
+g AS (SELECT doc_id, s, sum(CASE WHEN before IS NULL OR s > before + 50 THEN 1 ELSE 0 END) OVER (PARTITION BY doc_id ORDER BY s) AS span FROM r),
+p AS (SELECT doc_id, span, min(s) AS a, max(s) + 50 AS b FROM g GROUP BY doc_id, span),
+n AS (SELECT doc_id, a, b, lag(b, 1, 1) OVER (PARTITION BY doc_id ORDER BY a) AS since FROM p),
+k AS (SELECT doc_id, sum(b - a)::BIGINT AS n_removed, count(*) AS n_spans, string_agg(substr(x, 2 * since - 1, 2 * (a - since)), '' ORDER BY a) || substr(any_value(x), 2 * max(b) - 1) AS kept FROM n JOIN d USING (doc_id) GROUP BY doc_id)
+SELECT doc_id, len(x) // 2 AS n_bytes, coalesce(n_removed, 0) AS n_removed, coalesce(n_spans, 0) AS n_spans, sha256(unhex(coalesce(kept, x))) AS kept_sha256 FROM d LEFT JOIN k USING (doc_id)"""
+
+#: all products, added in the order of the components
+ANN_SEARCH = """
+WITH v AS (SELECT vec_id, embedding::DOUBLE[] AS e FROM embeddings
+  WHERE vec_id IS NOT NULL AND len(embedding) > 0 AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0 AND len(list_filter(embedding, lambda x: x <> 0)) > 0),
+s AS (SELECT q.vec_id AS query_id, v.vec_id, list_reduce(list_prepend(0.0::DOUBLE, list_transform(q.e, lambda x, i: x * v.e[i])), lambda a, b: a + b) AS score FROM v q JOIN v ON q.vec_id % 20 = 0 AND q.vec_id <> v.vec_id AND len(q.e) = len(v.e))
+SELECT query_id, rank::INTEGER AS rank, vec_id, score FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS rank FROM s) WHERE rank <= 20"""

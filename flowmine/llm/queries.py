@@ -89,4 +89,5 @@ def oracle_sql() -> dict[str, str]:
     from flowmine.llm import oracles
     from flowmine.llm.licenses import scan_sql
 
-    return {"op1_ngram_join": oracles.NGRAM_JOIN, "op6_exact_top_k": oracles.EXACT_TOP_K, "op10_licenses": scan_sql()}
+    # the search's SQL is exhaustive: it equals a search whose recall is complete, as at sf0.01
+    return {"op1_ngram_join": oracles.NGRAM_JOIN, "op2_suffix_dedup": oracles.SUFFIX_DEDUP, "op7_ann_search": oracles.ANN_SEARCH, "op6_exact_top_k": oracles.EXACT_TOP_K, "op10_licenses": scan_sql()}
