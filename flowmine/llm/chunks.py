@@ -6,6 +6,12 @@ byte grams), in how many documents of the whole corpus the key occurs.  Only 4 b
 binary columns; the answer is one byte a key, mostly ones.  A key is counted by 32 of its bits and its
 bucket; two keys that fall together only raise each other's count, which is safe for every caller: a
 count of one is always true.
+
+Work follows the keys at every size. A bucket holds about BUCKET_KEYS of them, so there are more buckets
+as the corpus grows; a chunk sends at most 2**FAN_BITS rows all the same. Beyond that many buckets keys go
+in two steps (``in_two_steps``): by their first bits to groups of chunks, which merge them and send each distinct key
+once to its bucket; answers come back the same way. With K keys in all, a chunk sends at most 4,096 rows,
+a group K / (groups * 4,096) = BUCKET_KEYS keys in at most K / (4,096 * BUCKET_KEYS) rows.
 """
 
 from __future__ import annotations
@@ -26,6 +32,8 @@ from flowmine.llm import textkernel as tk
 CHUNK_BYTES = 4 << 20
 #: keys counted by one group of the exchange
 BUCKET_KEYS = 1_500_000
+#: bits of a key that deal a chunk's keys at once
+FAN_BITS = 12
 #: stands for a missing id inside the operators: larger than any other
 NO_ID = (1 << 63) - 1
 CHUNK_SCHEMA = "chunk_id long, n_docs long, n_bytes long, doc_ids binary, offsets binary, data binary"
@@ -152,35 +160,87 @@ def cut_by_bucket(keys: np.ndarray, buckets: int) -> list[tuple[int, int, int]]:
 
 
 Extract = Callable[[np.ndarray, np.ndarray], list[np.ndarray]]
+Keyed = Callable[[dict], tuple[np.ndarray, np.ndarray]]
+#: makes the two columns of a bucket's row from ascending keys and their counts
+Columns = Callable[[np.ndarray, np.ndarray], tuple[bytes, bytes]]
+
+
+def sent_keys(chunks: DataFrame, keyed: Keyed, columns: Columns, names: tuple[str, str], buckets: int) -> DataFrame:
+    """(chunk_id, bucket, two named columns) of each chunk's ascending keys and counts."""
+
+    def send(batches):
+        for batch in batches:
+            for row in rows_of(batch):
+                release()
+                keys, counts = keyed(row)
+                yield _bucket_rows(row["chunk_id"], keys, counts, columns, names, buckets)
+
+    return chunks.select("chunk_id", "doc_ids", "offsets", "data").mapInArrow(send, f"chunk_id long, bucket int, {names[0]} binary, {names[1]} binary")
+
+
+def _bucket_rows(owner: int, keys: np.ndarray, counts: np.ndarray, columns: Columns, names: tuple[str, str], buckets: int) -> pa.RecordBatch:
+    used = cut_by_bucket(keys, buckets)
+    made = [columns(keys[i:j], counts[i:j]) for _, i, j in used]
+    return pa.RecordBatch.from_arrays(
+        [pa.array([owner] * len(used), pa.int64()), pa.array([b for b, _, _ in used], pa.int32())] + [pa.array([m[k] for m in made], pa.binary()) for k in (0, 1)], names=["chunk_id", "bucket", *names]
+    )
+
+
+def in_two_steps(chunks: DataFrame, keyed: Keyed, columns: Columns, names: tuple[str, str], settle: Callable[[DataFrame], DataFrame], total_keys: float, bucket_keys: int, fan_bits: int, dtype, most: int) -> tuple[DataFrame, DataFrame]:
+    """(answers per chunk: chunk_id, bucket, counts; what settle gave).
+
+    settle gets rows as sent_keys makes them, of groups of chunks in place of chunks, and gives chunk_id,
+    bucket and counts, of that dtype, and what else it likes.
+    """
+    bits, coarse = power_of_two(total_keys / bucket_keys).bit_length() - 1, 1 << fan_bits
+    groups = max(1, math.ceil(total_keys / (bucket_keys << fan_bits)))
+    plain = lambda keys, counts: (keys.tobytes(), squeeze(np.minimum(counts, most).astype(np.int32)))
+    sent = sent_keys(chunks, keyed, plain, ("keys", "own"), coarse)
+    grouped = scratch.materialise(sent.withColumn("part", F.pmod(F.xxhash64("chunk_id"), F.lit(groups))), "keys")
+
+    def merged(t: pa.Table) -> tuple[np.ndarray, np.ndarray]:
+        keys = np.concatenate([np.frombuffer(x.as_py(), np.uint64) for x in t.column("keys")])
+        own = np.concatenate([expand(x.as_py(), np.int32) for x in t.column("own")]).astype(np.int64)
+        order = np.argsort(keys, kind="stable")
+        keys, own = keys[order], own[order]
+        first = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]]))
+        return keys[first], np.add.reduceat(own, first)
+
+    def forward(key: tuple, t: pa.Table) -> pa.Table:
+        keys, sums = merged(t)
+        release()
+        return pa.Table.from_batches([_bucket_rows(key[0].as_py(), keys, sums, columns, names, 1 << bits)])
+
+    settled = scratch.materialise(settle(grouped.groupBy("part", "bucket").applyInArrow(forward, f"chunk_id long, bucket int, {names[0]} binary, {names[1]} binary")), "settled")
+    back = settled.select(F.col("chunk_id").alias("part"), F.shiftright("bucket", bits - fan_bits).alias("bucket"), F.col("bucket").alias("fine"), "counts")
+
+    def answer(t: pa.Table, told: pa.Table) -> pa.Table:
+        keys, _ = merged(t)
+        order = np.argsort(told.column("fine").to_numpy())
+        counts = np.concatenate([expand(told.column("counts")[int(k)].as_py(), dtype) for k in order])
+        mine = [squeeze(counts[np.searchsorted(keys, np.frombuffer(x.as_py(), np.uint64))]) for x in t.column("keys")]
+        release()
+        return pa.table({"chunk_id": t.column("chunk_id"), "bucket": t.column("bucket"), "counts": pa.array(mine, pa.binary())})
+
+    return grouped.groupBy("part", "bucket").cogroup(back.groupBy("part", "bucket")).applyInArrow(answer, "chunk_id long, bucket int, counts binary"), settled
 
 
-def repeat_counts(chunks: DataFrame, extract: Extract, keys_a_byte: float, keep: bool = False) -> tuple[DataFrame, int]:
-    """(chunk_id, bucket, counts) and the number of buckets.
+def repeat_counts(chunks: DataFrame, extract: Extract, keys_a_byte: float, bucket_keys: int = BUCKET_KEYS, fan_bits: int = FAN_BITS) -> DataFrame:
+    """(chunk_id, bucket, counts).
 
     extract gives each document's distinct keys from a chunk's bytes and offsets. counts holds, for the
     chunk's distinct keys of that bucket in ascending order, min(255, documents with the key).
     keys_a_byte only sizes the buckets.
     """
-    total = chunks.agg(F.sum("n_bytes")).first()[0] or 0
-    buckets = power_of_two(total * keys_a_byte / BUCKET_KEYS)
+    total = (chunks.agg(F.sum("n_bytes")).first()[0] or 0) * keys_a_byte
+    buckets = power_of_two(total / bucket_keys)
 
-    def send(batches):
-        for batch in batches:
-            for row in rows_of(batch):
-                release()
-                _, raw, offs = opened(row)
-                keys, counts = with_counts(extract(raw, offs))
-                low, few = keys.astype(np.uint32), np.minimum(counts, 255).astype(np.uint8)
-                used = cut_by_bucket(keys, buckets)
-                yield pa.RecordBatch.from_arrays(
-                    [
-                        pa.array([row["chunk_id"]] * len(used), pa.int64()),
-                        pa.array([b for b, _, _ in used], pa.int32()),
-                        pa.array([low[i:j].tobytes() for _, i, j in used], pa.binary()),
-                        pa.array([squeeze(few[i:j]) for _, i, j in used], pa.binary()),
-                    ],
-                    names=["chunk_id", "bucket", "low", "few"],
-                )
+    def keyed(row):
+        _, raw, offs = opened(row)
+        return with_counts(extract(raw, offs))
+
+    def columns(keys, counts):
+        return keys.astype(np.uint32).tobytes(), squeeze(np.minimum(counts, 255).astype(np.uint8))
 
     def count(table: pa.Table) -> pa.Table:
         low = [np.frombuffer(x.as_py(), np.uint32) for x in table.column("low")]
@@ -198,9 +258,12 @@ def repeat_counts(chunks: DataFrame, extract: Extract, keys_a_byte: float, keep:
         release()
         return pa.table({"chunk_id": table.column("chunk_id"), "bucket": table.column("bucket"), "counts": pa.array([squeeze(x) for x in parts], pa.binary())})
 
-    sent = chunks.select("chunk_id", "doc_ids", "offsets", "data").mapInArrow(send, "chunk_id long, bucket int, low binary, few binary")
-    counts = sent.groupBy("bucket").applyInArrow(count, "chunk_id long, bucket int, counts binary")
-    return counts, buckets
+    def settle(sent):
+        return sent.groupBy("bucket").applyInArrow(count, "chunk_id long, bucket int, counts binary")
+
+    if buckets > 1 << fan_bits:
+        return in_two_steps(chunks, keyed, columns, ("low", "few"), settle, total, bucket_keys, fan_bits, np.uint8, 255)[0]
+    return settle(sent_keys(chunks, keyed, columns, ("low", "few"), buckets))
 
 
 def join_counts(chunks: DataFrame, counts: DataFrame, *more: DataFrame) -> DataFrame:

@@ -287,30 +287,24 @@ def blend(t: pa.Table) -> pa.Table:
     return pa.table({"piece": t.column("piece")[:1], "part": t.column("part")[:1], "weights": pa.array([ck.squeeze(weights)], pa.binary()), "sums": pa.array([ck.squeeze(sums)], pa.binary())})
 
 
-def _counts(table: DataFrame, parts: int, part: int, total: int) -> DataFrame:
-    """(chunk_id, bucket, counts, n, v, top): exact training counts of each chunk's distinct words in ascending order; a bucket's totals by ending and most frequent words stand on one of its rows."""
+def _counts(table: DataFrame, parts: int, part: int, total: int, bucket_words: int = WORDS_A_BUCKET, fan_bits: int = ck.FAN_BITS) -> tuple[DataFrame, DataFrame]:
+    """(chunk_id, bucket, counts): exact training counts of each chunk's distinct words in ascending order; (n, v, top): a bucket's totals by ending and most frequent words, on one of its rows."""
     vocabulary = vocabulary_for(total)
-    buckets = ck.power_of_two(total / 40 / WORDS_A_BUCKET)
+    buckets = ck.power_of_two(total / 40 / bucket_words)
 
-    def send(batches):
-        for batch in batches:
-            for row in ck.rows_of(batch):
-                ck.release()
-                ids, raw, offs = ck.opened(row)
-                h, bounds = chunk_words(raw, offs)
-                learn = np.repeat(learnt(ids, parts, part), np.diff(bounds))
-                keys, back = np.unique(h, return_inverse=True)
-                counts = np.bincount(back, weights=learn, minlength=len(keys)).astype(np.int32)
-                used = ck.cut_by_bucket(keys, buckets)
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array([row["chunk_id"]] * len(used), pa.int64()), pa.array([b for b, _, _ in used], pa.int32())]
-                    + [pa.array([f(i, j) for _, i, j in used], pa.binary()) for f in (lambda lo, hi: keys[lo:hi].tobytes(), lambda lo, hi: ck.squeeze(counts[lo:hi]))],
-                    names=["chunk_id", "bucket", "keys", "own"],
-                )
+    def keyed(row):
+        ids, raw, offs = ck.opened(row)
+        h, bounds = chunk_words(raw, offs)
+        learn = np.repeat(learnt(ids, parts, part), np.diff(bounds))
+        keys, back = np.unique(h, return_inverse=True)
+        return keys, np.bincount(back, weights=learn, minlength=len(keys)).astype(np.int64)
+
+    def columns(keys, counts):
+        return keys.tobytes(), ck.squeeze(counts.astype(np.int64))
 
     def add(t: pa.Table) -> pa.Table:
         keys = [np.frombuffer(x.as_py(), np.uint64) for x in t.column("keys")]
-        own = np.concatenate([ck.expand(x.as_py(), np.int32) for x in t.column("own")]).astype(np.float64)
+        own = np.concatenate([ck.expand(x.as_py(), np.int64) for x in t.column("own")]).astype(np.float64)
         distinct, back = np.unique(np.concatenate(keys), return_inverse=True)
         sums = np.bincount(back, weights=own).astype(np.int64)
         out = np.split(sums[back], np.cumsum([len(k) for k in keys])[:-1])
@@ -333,8 +327,15 @@ def _counts(table: DataFrame, parts: int, part: int, total: int) -> DataFrame:
             }
         )
 
-    sent = table.select("chunk_id", "doc_ids", "offsets", "data").mapInArrow(send, "chunk_id long, bucket int, keys binary, own binary")
-    return scratch.materialise(sent.groupBy("bucket").applyInArrow(add, "chunk_id long, bucket int, counts binary, n array<long>, v array<long>, top array<struct<key long, c long>>"), "counts")
+    def settle(sent):
+        return sent.groupBy("bucket").applyInArrow(add, "chunk_id long, bucket int, counts binary, n array<long>, v array<long>, top array<struct<key long, c long>>")
+
+    if buckets > 1 << fan_bits:
+        most = np.iinfo(np.int32).max  # of one word in one chunk
+        answers, settled = ck.in_two_steps(table, keyed, columns, ("keys", "own"), settle, total / 40, bucket_words, fan_bits, np.int64, most)
+        return answers, settled.select("n", "v", "top")
+    settled = scratch.materialise(settle(ck.sent_keys(table, keyed, columns, ("keys", "own"), buckets)), "counts")
+    return settled.select("chunk_id", "bucket", "counts"), settled.select("n", "v", "top")
 
 
 def lm_score(docs: DataFrame, parts: int = 7, part: int = 2, rounds: int = 2, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
@@ -350,17 +351,17 @@ def fit(docs: DataFrame, parts: int, part: int, rounds: int, id_column: str = "d
     """(the documents as codes, a row a chunk; the model; the number of training tokens)."""
     table = ck.chunk_table(docs, id_column, text_column)
     total = table.agg(F.sum("n_bytes")).first()[0] or 0
-    answers = _counts(table, parts, part, total)
+    answers, told = _counts(table, parts, part, total)
     n_of, v_of = np.zeros(ENDINGS, np.int64), np.zeros(ENDINGS, np.int64)
-    for at, a, b in answers.select(F.posexplode(F.arrays_zip("n", "v"))).groupBy("pos").agg(F.sum("col.n"), F.sum("col.v")).collect():  # one row per ending
+    for at, a, b in told.select(F.posexplode(F.arrays_zip("n", "v"))).groupBy("pos").agg(F.sum("col.n"), F.sum("col.v")).collect():  # one row per ending
         n_of[at], v_of[at] = a, b
     n, v = int(n_of.sum()), int(v_of.sum())
     top = vocabulary_for(total)
-    frequent = answers.select(F.explode("top").alias("t")).select("t.key", "t.c").orderBy(F.desc("c"), "key").limit(top + 1).collect()
+    frequent = told.select(F.explode("top").alias("t")).select("t.key", "t.c").orderBy(F.desc("c"), "key").limit(top + 1).collect()
     end_key = int(END.astype(np.int64))
     ends = next((r.c for r in frequent if r.key == end_key), None)
     if ends is None:
-        found = answers.select(F.explode("top").alias("t")).where(F.col("t.key") == end_key).select("t.c").first()
+        found = told.select(F.explode("top").alias("t")).where(F.col("t.key") == end_key).select("t.c").first()
         ends = found[0] if found else 0  # no training document
     words = [r for r in frequent if r.key != end_key][:top]
     keys, own = np.array([r.key for r in words], np.int64).view(np.uint64), np.array([r.c for r in words], np.float64)
@@ -386,7 +387,7 @@ def fit(docs: DataFrame, parts: int, part: int, rounds: int, id_column: str = "d
                 yield pa.RecordBatch.from_arrays([pa.array([x], pa.binary()) for x in (row["doc_ids"], ck.squeeze(bounds.astype(np.int64)), ck.squeeze(codes), *map(ck.squeeze, sums))], names=names)
 
     names = ["doc_ids", "bounds", "codes", "base", "known", "inside"]
-    joined = ck.join_counts(table, answers.select("chunk_id", "bucket", "counts")).select("doc_ids", "offsets", "data", "answers0")
+    joined = ck.join_counts(table, answers).select("doc_ids", "offsets", "data", "answers0")
     coded = scratch.materialise(joined.mapInArrow(number, ", ".join(f"{c} binary" for c in names)), "codes")
 
     model = Model(layout)

@@ -79,7 +79,7 @@ def tree_overlaps(hub: np.ndarray, partners: list[np.ndarray], needs: list[int])
 
 def _sets(table: DataFrame, width: int, num: int, den: int) -> DataFrame:
     """SET_SCHEMA: every row of a chunk table with its set's size and signature; `ordered` holds the repeated shingles in global order, for the first of equal sets of a chunk that may have a partner."""
-    counts, _ = ck.repeat_counts(table, lambda raw, offs: [s for _, s in tk.document_sets(raw, offs, width)], 1 / 6)
+    counts = ck.repeat_counts(table, lambda raw, offs: [s for _, s in tk.document_sets(raw, offs, width)], 1 / 6)
     names = [x.split()[0] for x in SET_SCHEMA.split(", ")]
 
     def build(batches):

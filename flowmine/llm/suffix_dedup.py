@@ -314,7 +314,7 @@ def suffix_dedup(docs: DataFrame, window: int = 50, id_column: str = "doc_id", t
     carry = [c for c in docs.columns if c != text_column] if as_documents else None
     table = ck.chunk_table(docs, id_column, text_column, carry)
 
-    counts, _ = ck.repeat_counts(table, lambda raw, offs: document_grams(offs, *anchors(raw, offs, window)), 1 / 18)
+    counts = ck.repeat_counts(table, lambda raw, offs: document_grams(offs, *anchors(raw, offs, window)), 1 / 18)
     total = table.agg(F.sum("n_bytes")).first()[0] or 0
     ranges = ck.power_of_two(total / 18 / RANGE_ENTRIES)
     names = ["chunk_id", "range", "shared", "rest", "docs", "spots", "owner", "items"]

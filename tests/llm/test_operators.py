@@ -130,6 +130,28 @@ def test_suffix_dedup(spark):
     assert suffix_dedup.suffix_dedup(frame(spark, ["a"]).where("false")).count() == 0
 
 
+def test_counts_in_two_steps(spark):
+    """More buckets than a chunk may send rows: the same counts through groups of chunks."""
+    from flowmine.llm import chunks as ck
+    from flowmine.llm import textkernel as tk
+
+    docs = frame(spark, sample_texts(13) * 2).repartition(5)
+    table = ck.chunk_table(docs)
+    extract = lambda raw, offs: [x for _, x in tk.document_sets(raw, offs, 3)]
+    whole = lambda df: {r.chunk_id: ck.chunk_counts([x.asDict() for x in r.answers], 0).tolist() for r in df.groupBy("chunk_id").agg(F.collect_list(F.struct("bucket", "counts")).alias("answers")).collect()}
+    want = whole(ck.repeat_counts(table, extract, 1 / 6))
+    two = ck.repeat_counts(table, extract, 1 / 6, bucket_keys=800, fan_bits=2)
+    assert two.select("bucket").distinct().count() == 4 and whole(two) == want and any(c > 1 for x in want.values() for c in x)
+
+    total = table.agg(F.sum("n_bytes")).first()[0]
+    assert total / 40 / 300 > 8
+    for a, b in [(lm_score._counts(table, 7, 2, total), lm_score._counts(table, 7, 2, total, bucket_words=300, fan_bits=2))]:
+        sums = lambda t: t.select(F.posexplode(F.arrays_zip("n", "v"))).groupBy("pos").agg(F.sum("col.n"), F.sum("col.v")).orderBy("pos").collect()
+        top = lambda t: t.select(F.explode("top").alias("t")).select("t.key", "t.c").orderBy(F.desc("c"), "key").collect()
+        counts = lambda df: {r.chunk_id: np.concatenate([ck.expand(x["counts"], np.int64) for x in sorted(r.answers, key=lambda x: x["bucket"])]).tolist() for r in df.groupBy("chunk_id").agg(F.collect_list(F.struct("bucket", "counts")).alias("answers")).collect()}
+        assert sums(a[1]) == sums(b[1]) and top(a[1]) == top(b[1]) and counts(a[0]) == counts(b[0])
+
+
 def test_suffix_dedup_of_frequent_grams_and_odd_ids(spark):
     rng = random.Random(12)
     word = lambda: "".join(rng.choice("abcdefgh") for _ in range(6))
