@@ -2,15 +2,16 @@
 
 A training point of edge (u, v) is what u put out in a case, labelled by whether v ran in that case too.
 Trees of all edges grow together, one level a pass: a histogram over fixed cut points for every edge, node
-and feature is aggregated by Spark, and only those counts reach the driver, which picks the splits.
+and feature is aggregated by Spark, which also picks the splits; one row a node reaches the driver.
 """
 
 from __future__ import annotations
 
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from flowmine import scratch
 
@@ -57,6 +58,24 @@ def _gini(n: float, pos: float) -> float:
     return 0.0 if n == 0 else 2 * pos * (n - pos) / n
 
 
+def _gini_column(n: Column, pos: Column) -> Column:
+    return F.when(n == 0, F.lit(0.0)).otherwise(2 * pos * (n - pos) / n)
+
+
+def _best_splits(counts: DataFrame, grid: DataFrame, min_leaf: int) -> DataFrame:
+    """(process, u, v, node, cost, f, t, n, pos, total, total_pos): each open node's best split; ties to the first feature and cut."""
+    upto, whole = Window.partitionBy(*KEY, "node", "f").orderBy("bin"), Window.partitionBy(*KEY, "node", "f")
+    running = counts.select(*KEY, "node", "f", "bin", *(F.sum(c).over(w).alias(name) for name, c, w in (("n", "n", upto), ("pos", "pos", upto), ("total", "n", whole), ("total_pos", "pos", whole))))
+    n, pos, rest, rest_pos = F.col("n"), F.col("pos"), F.col("total") - F.col("n"), F.col("total_pos") - F.col("pos")
+    cost = F.round(_gini_column(n, pos) + _gini_column(rest, rest_pos), 10)
+    fit = running.where((n >= min_leaf) & (rest >= min_leaf)).select(*KEY, "node", F.struct(cost.alias("cost"), "f", "bin", "n", "pos", "total", "total_pos").alias("x"))
+    best = fit.groupBy(*KEY, "node").agg(F.min("x").alias("x")).select(*KEY, "node", "x.*").join(grid, [*KEY, "node", "f"])
+    cut = F.element_at("grid", F.col("bin") + 1)
+    # between two labels that the cut parts, half way to the next value
+    above = F.least(*(F.when(F.col(c) > cut, F.col(c)) for c in ("lo0", "lo1")))
+    return best.select(*KEY, "node", "cost", "f", F.when((F.col("cost") == 0) & above.isNotNull(), (cut + above) / 2).otherwise(cut).alias("t"), "n", "pos", "total", "total_pos")
+
+
 def learn(training: DataFrame, *, max_depth: int = 3, min_leaf: int = 1, bins: int = BINS) -> Forest:
     """Decision trees of all edges; a constant where an edge has one label only."""
     spark = training.sparkSession
@@ -80,31 +99,16 @@ def learn(training: DataFrame, *, max_depth: int = 3, min_leaf: int = 1, bins: i
         )
         binned = now.join(grid, [*KEY, "node", "f"]).withColumn("bin", F.size(F.filter("grid", lambda c: F.col("x") > c)))
         counts = binned.groupBy(*KEY, "node", "f", "bin").agg(F.count("*").alias("n"), F.sum("label").alias("pos"))
-        grids = {(r.process, r.u, r.v, r.node, r.f): r for r in grid.collect()}
-        seen: dict[tuple, dict] = {}
-        for r in counts.collect():
-            seen.setdefault((r.process, r.u, r.v, r.node), {}).setdefault(r.f, {})[r.bin] = (r.n, r.pos)
         splits, nxt = [], {}
-        for key, node in at.items():
-            best = None
-            for f, hist in sorted(seen.get(key, {}).items()):
-                g = grids[(*key, f)]
-                total, total_pos = sum(n for n, _ in hist.values()), sum(p for _, p in hist.values())
-                n = pos = 0
-                for b, cut in enumerate(g.grid):
-                    n, pos = n + hist.get(b, (0, 0))[0], pos + hist.get(b, (0, 0))[1]
-                    if min(n, total - n) < min_leaf:
-                        continue
-                    cost = _gini(n, pos) + _gini(total - n, total_pos - pos)
-                    if best is None or cost < best[0] - 1e-12:
-                        above = [x for x in (g.lo0, g.lo1) if x is not None and x > cut]
-                        best = (cost, f, (cut + min(above)) / 2 if cost == 0 and above else cut, n, pos, total - n, total_pos - pos)
-            if best is None or best[0] >= _gini(node.n, node.pos) - 1e-12:
+        for r in _best_splits(counts, grid, min_leaf).collect():  # one row an open node
+            key = (r.process, r.u, r.v, r.node)
+            node = at[key]
+            if r.cost >= _gini(node.n, node.pos) - 1e-9:
                 continue
-            _, node.feature, node.threshold, a, b, c, d = best
-            node.below, node.above = Node(a, b), Node(c, d)
-            splits.append((*key, node.feature, float(node.threshold)))
-            for side, child in ((2 * key[3], node.below), (2 * key[3] + 1, node.above)):
+            node.feature, node.threshold = r.f, float(r.t)
+            node.below, node.above = Node(r.n, r.pos), Node(r.total - r.n, r.total_pos - r.pos)
+            splits.append((*key, node.feature, node.threshold))
+            for side, child in ((2 * r.node, node.below), (2 * r.node + 1, node.above)):
                 if 0 < child.pos < child.n:
                     nxt[(*key[:3], side)] = child
         at = nxt
@@ -154,8 +158,6 @@ def stump(training: DataFrame, feature: int = 0) -> DataFrame:
 
     Exact: candidates are all values, by running counts over the sorted distinct values of each edge.
     """
-    from pyspark.sql.window import Window
-
     x = training.select(*KEY, F.get("features", F.lit(feature)).alias("x"), "label").where("x is not null").groupBy(*KEY, "x").agg(F.count("*").alias("n"), F.sum("label").alias("pos"))
     upto = Window.partitionBy(*KEY).orderBy("x")
     everything = Window.partitionBy(*KEY)

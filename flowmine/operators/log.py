@@ -146,11 +146,17 @@ def add_terminals(runs: DataFrame, start: str = BEGIN, end: str = FINISH) -> Dat
 
 
 def label_instances(runs: DataFrame) -> DataFrame:
-    """Numbers the occurrences of each activity within its run, from the order of the steps alone."""
-    numbered = F.transform(
-        "steps", lambda s, i: F.struct(s["activity"].alias("activity"), F.size(F.filter(F.slice("steps", 1, i + 1), lambda x: x["activity"] == s["activity"])).cast("int").alias("occ"), s["s"].alias("s"), s["e"].alias("e"))
-    )
-    return runs.withColumn("steps", numbered)
+    """Numbers the occurrences of each activity within its run, from the order of the steps alone.
+
+    The steps are sorted by activity; an occurrence's number is how far it stands behind the activity's
+    first. So a run of n activities costs its length times n, not its length squared.
+    """
+    sorted_ = F.array_sort(F.transform("steps", lambda s, i: F.struct(s["activity"].alias("a"), i.alias("i"))))
+    out = runs.withColumn("_x", sorted_).withColumn("_a", F.transform("_x", lambda x: x["a"])).withColumn("_d", F.array_distinct("_a"))
+    out = out.withColumn("_first", F.map_from_arrays("_d", F.transform("_d", lambda d: F.array_position("_a", d))))
+    out = out.withColumn("_n", F.array_sort(F.transform("_x", lambda x, k: F.struct(x["i"].alias("i"), (k + 2 - F.element_at("_first", x["a"])).cast("int").alias("occ")))))
+    numbered = F.zip_with("steps", "_n", lambda s, n: F.struct(s["activity"].alias("activity"), n["occ"].alias("occ"), s["s"].alias("s"), s["e"].alias("e")))
+    return out.withColumn("steps", numbered).drop("_x", "_a", "_d", "_first", "_n")
 
 
 def repeats(steps: str = "steps") -> Column:
