@@ -662,6 +662,19 @@ def m_best_threshold(spark, d):
     return _grid(spark, d).where("eps < 0.5").select("k", F.round(noise.best_threshold_column(F.col("m"), F.col("eps")), 6).alias("t"))
 
 
+@query(f"WITH {_GRID} SELECT k::BIGINT AS k, eps >= 0.5 OR m * ln(2) / (ln(2) - ln(eps)) <= eps * m AS refused FROM grid WHERE k > 20 OR k < 5")
+def m_threshold_guard(spark, d):
+    """Rates for which no threshold is given, by the function that single values go through."""
+    rows = []
+    for r in _grid(spark, d).where("k > 20 or k < 5").collect():  # nine of the nations
+        try:
+            noise.best_threshold(r.m, r.eps)
+            rows.append((r.k, False))
+        except ValueError:
+            rows.append((r.k, True))
+    return spark.createDataFrame(rows, "k long, refused boolean")
+
+
 @query(
     f"""WITH {_GRID}, x AS (SELECT k, m, eps, ceil(m * ln(2) / (ln(2) - ln(eps))) AS t FROM grid WHERE eps < 0.5), y AS (SELECT *, lgamma(m + 1) - lgamma(t + 1) - lgamma(m - t + 1) AS c FROM x)
     SELECT k::BIGINT AS k, round(c + t * ln(eps), 4) AS log_false_break, round(c - (m - t) * ln(2), 4) AS log_false_edge FROM y"""
@@ -1195,6 +1208,17 @@ def m_counters(spark, d):
     return planner.counters(events_all(spark, d)).drop("process")
 
 
+#: one pass for complete runs and two for others, as published
+@query("SELECT * FROM (VALUES ('special', 1::BIGINT), ('general', 2::BIGINT)) f(method, passes)")
+def m_passes(spark, d):
+    """Passes over the runs, counted in the plans: the log itself is read once, for its variants."""
+    from flowmine.plans import planner
+
+    runs = mine.held(_complete(spark, d))
+    name = "flowmine_variants"
+    return spark.createDataFrame([(method, planner.passes(miner(runs, check=False), name)) for method, miner in (("special", mine.special_dag), ("general", mine.general_dag))], "method string, passes long")
+
+
 # ------------------------------------------------------------------ baselines and ablations
 
 
