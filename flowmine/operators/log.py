@@ -47,7 +47,7 @@ def normalize(
         (F.lit(0) if tie is None else _col(tie)).cast("long").alias("tie"),
         (F.lit(None) if outputs is None else _col(outputs)).cast("array<double>").alias("outputs"),
         *([] if event_type is None else [F.upper(_col(event_type)).alias("kind")]),
-    ).where("case_id is not null and activity is not null")
+    ).where("case_id is not null and activity is not null").repartition("case_id")  # serves the numbering below and the assembly of cases, with one process or many
     key = ["process", "case_id", "activity"]
     if event_type is None:
         return base.withColumn("occ", F.row_number().over(Window.partitionBy(*key).orderBy("t_start", "tie")))
@@ -83,21 +83,28 @@ def sequences(instances: DataFrame, ties: str = "order") -> DataFrame:
 
     A step's s and e are the ranks of its start and end among the case's times. With ties="order" equal
     times are told apart by `tie`; with "concurrent" they are one time, so the steps overlap. Durations are
-    closed: an activity that starts when another ends overlaps it.
+    closed: an activity that starts when another ends overlaps it. The log moves once, by case.
     """
     if ties not in ("order", "concurrent"):
         raise ValueError(f"ties: {ties!r}")
     point = lambda t: F.struct(F.col(t).alias("t"), (F.col("tie") if ties == "order" else F.lit(0).cast("long")).alias("k"))
     end = F.when(F.col("t_end") > F.col("t_start"), F.struct(F.col("t_end").alias("t"), F.lit((1 << 63) - 1).cast("long").alias("k"))).otherwise(point("t_start"))
-    grouped = instances.groupBy("process", "case_id").agg(F.array_sort(F.collect_list(F.struct(point("t_start").alias("p"), end.alias("q"), "activity", "occ"))).alias("x"))
-    times = F.array_sort(F.array_union(F.transform("x", lambda r: r["p"]), F.transform("x", lambda r: r["q"])))
-    ranked = grouped.withColumn("times", times)
-    place = lambda p: F.array_position("times", p).cast("int")
-    numbered = F.transform("x", lambda r: F.struct(r["activity"].alias("activity"), r["occ"].cast("int").alias("occ"), place(r["p"]).alias("s"), place(r["q"]).alias("e")))
-    # instants keep the rank of their own position
-    instants = F.forall("x", lambda r: r["p"] == r["q"]) & (F.size("times") == F.size("x"))
-    plain = F.transform("x", lambda r, i: F.struct(r["activity"].alias("activity"), r["occ"].cast("int").alias("occ"), (i + 1).cast("int").alias("s"), (i + 1).cast("int").alias("e")))
-    return ranked.select("process", "case_id", F.when(instants, plain).otherwise(numbered).alias("steps"))
+    both = instances.select("process", "case_id", "activity", F.col("occ").cast("int").alias("occ"), point("t_start").alias("p"), end.alias("q"))
+    # a row for each time of a case, one for an instant: the ranks come from a sort that can spill
+    side = lambda k, t: F.struct(F.lit(k).alias("side"), F.col(t).alias("at"))
+    times = both.select("process", "case_id", "activity", "occ", F.explode(F.when(F.col("p") == F.col("q"), F.array(side(2, "p"))).otherwise(F.array(side(0, "p"), side(1, "q")))).alias("x")).select("process", "case_id", "activity", "occ", "x.*")
+    ranked = times.withColumn("rank", F.dense_rank().over(Window.partitionBy("process", "case_id").orderBy("at")))
+    grouped = ranked.groupBy("process", "case_id").agg(F.collect_list(F.struct("activity", "occ", "rank", "side")).alias("x"))
+    instants = F.transform(F.array_sort(F.transform("x", lambda r: F.struct(r["rank"].alias("s"), r["activity"].alias("activity"), r["occ"].alias("occ")))), lambda r: _step(r["activity"], r["occ"], r["s"], r["s"]))
+    # starts and ends in the same order, then put together
+    of = lambda k: F.array_sort(F.filter("x", lambda r: r["side"] != k))
+    pairs = F.zip_with(of(1), of(0), lambda a, b: F.struct(a["rank"].alias("s"), b["rank"].alias("e"), a["activity"].alias("activity"), a["occ"].alias("occ")))
+    lasting = F.transform(F.array_sort(pairs), lambda r: _step(r["activity"], r["occ"], r["s"], r["e"]))
+    return grouped.select("process", "case_id", F.when(F.forall("x", lambda r: r["side"] == 2), instants).otherwise(lasting).alias("steps"))
+
+
+def _step(activity: Column, occ: Column, s: Column, e: Column) -> Column:
+    return F.struct(activity.alias("activity"), occ.alias("occ"), s.cast("int").alias("s"), e.cast("int").alias("e"))
 
 
 def from_lists(spark, runs: dict[str, int] | list[str], process: str = "log") -> DataFrame:
