@@ -16,7 +16,7 @@ task holds more than the root of the number of models. The averages depend on ho
 
 Scores are normalised: batched matrix products give the partition function of every different context over
 the classes, and within the class of each word. The vocabulary grows with the corpus to the power 0.4
-(``vocabulary_for``); the model, which the driver and each task hold, has 300 bytes a word. A word outside
+(``vocabulary_for``); the model, which the driver and each task hold, has 200 bytes a word. A word outside
 the vocabulary adds its own share of its group, ``(c + 1) / (N + V + 1)`` over the group's words.
 
 Null and empty texts are the end token alone. Very long texts are scored whole. Rows with equal texts get
@@ -51,7 +51,7 @@ END = np.uint64(0xE0D0E0D0E0D0E0FF)
 #: words of a small corpus that have vectors, and how many of them are classes of their own
 VOCABULARY = 10_000
 SINGLES = 63
-DIM = 24
+DIM = 16
 #: noise words of a batch for the classes, and for each class's own words
 NOISE = 32
 INNER_NOISE = 8
@@ -191,14 +191,18 @@ class Model:
             for lo in range(edges[k], edges[k + 1], BATCH):
                 at = within[lo : min(lo + BATCH, edges[k + 1])]
                 logits = context[back[at]] @ words[:, :d].T + words[:, d]
-                out[at] += logits[np.arange(len(at)), x.slot[codes[at]] - x.low[k]] - log_sum(logits)
+                out[at] += logits[np.arange(len(at)), x.slot[codes[at]] - x.low[k]]
+                out[at] -= log_sum(logits)
         return out
 
 
 def log_sum(x: np.ndarray) -> np.ndarray:
-    """Log of the sum of exponentials of each row."""
-    top = x.max(1, keepdims=True)
-    return (top + np.log(np.exp(x - top).sum(1, keepdims=True)))[:, 0]
+    """Log of the sum of exponentials of each row; overwrites x."""
+    top = max(0.0, float(x.max())) if x.size else 0.0
+    if top > 60:  # seldom: one shift for all rows would lose the small ones
+        own = x.max(1, keepdims=True)
+        return own[:, 0] + np.log(np.exp(x - own).sum(1))
+    return np.log(np.exp(x, out=x).sum(1))
 
 
 class Learner:
@@ -226,37 +230,38 @@ class Learner:
             self.step(two[at], one[at], codes[at])
 
     def step(self, two: np.ndarray, one: np.ndarray, codes: np.ndarray) -> None:
-        m, x, d = self.model, self.model.layout, DIM
+        m, x = self.model, self.model.layout
         rows = m.rows
-        context = rows[two, :d] + rows[m.b + one, :d]
+        context = rows[two] + rows[m.b + one]
+        context[:, DIM] = 1  # meets the bias
         cls = x.cls[codes]
         noise = np.searchsorted(self.noise, self.rng.random(NOISE) * self.noise[-1], side="right").clip(0, x.classes - 1)
         real_rows, noise_rows = rows[m.r + cls], rows[m.r + noise]
         shift = np.float32(math.log(NOISE))
         # slope of the objective: 1 - sigmoid for real words, -sigmoid for each noise word
-        up = expit(-((context * real_rows[:, :d]).sum(1) + real_rows[:, d] - x.log_class[cls] - shift))
-        down = expit(context @ noise_rows[:, :d].T + noise_rows[:, d] - x.log_class[noise] - shift)
-        slope = up[:, None] * real_rows[:, :d] - down @ noise_rows[:, :d]
-        at, grads = [m.r + cls, m.r + noise], [with_bias(up[:, None] * context, up), -with_bias(down.T @ context, down.sum(0))]
+        up = expit(x.log_class[cls] + shift - np.einsum("bd,bd->b", context, real_rows))[:, None]
+        down = expit(context @ noise_rows.T - (x.log_class[noise] + shift))
+        slope = up * real_rows - down @ noise_rows
+        at, grads = [m.r + cls, m.r + noise], [up * context, -(down.T @ context)]
         inside = np.flatnonzero(cls >= x.shared)
         if len(inside):
             inside = inside[np.argsort(cls[inside], kind="stable")]
             slot, own, near = x.slot[codes[inside]], cls[inside] - x.shared, context[inside]
             first = np.flatnonzero(np.concatenate([[True], own[1:] != own[:-1]]))
+            ends = np.concatenate([first[1:], [len(own)]])
             drawn = own[first, None] + self.rng.random((len(first), INNER_NOISE))
             fake = np.searchsorted(self.inner_noise, drawn, side="right").clip(x.low[own[first], None], x.low[own[first] + 1, None] - 1)
-            group = np.repeat(np.arange(len(first)), np.diff(np.concatenate([first, [len(own)]])))
+            real_rows, noise_rows = rows[m.inner + slot], rows[m.inner + fake]
             shift = np.float32(math.log(INNER_NOISE))
-            real_rows, noise_rows = rows[m.inner + slot], rows[m.inner + fake][group]
-            up = expit(-((near * real_rows[:, :d]).sum(1) + real_rows[:, d] - x.log_slot[slot] - shift))
-            down = expit(np.einsum("bd,bkd->bk", near, noise_rows[:, :, :d]) + noise_rows[:, :, d] - x.log_slot[fake][group] - shift)
-            slope[inside] += up[:, None] * real_rows[:, :d] - np.einsum("bk,bkd->bd", down, noise_rows[:, :, :d])
-            near = with_bias(near, np.ones(len(near), np.float32))
-            pushed = np.stack([down[i:j].T @ near[i:j] for i, j in zip(first, [*first[1:], len(near)])])
-            near = near[:, :d]
+            up = expit(x.log_slot[slot] + shift - np.einsum("bd,bd->b", near, real_rows))[:, None]
+            group = np.repeat(np.arange(len(first)), ends - first)
+            spread, base = noise_rows[group], (x.log_slot[fake] + shift)[group]
+            down = expit(np.einsum("bd,bkd->bk", near, spread) - base)
+            slope[inside] += up * real_rows - np.einsum("bk,bkd->bd", down, spread)
+            pushed = np.stack([down[i:j].T @ near[i:j] for i, j in zip(first, ends)])
             at += [m.inner + slot, (m.inner + fake).ravel()]
-            grads += [with_bias(up[:, None] * near, up), -pushed.reshape(-1, d + 1)]
-        slope = with_bias(slope, np.zeros(len(slope), np.float32))
+            grads += [up * near, -pushed.reshape(-1, DIM + 1)]
+        slope[:, DIM] = 0  # contexts have no bias
         touched, g = summed(np.concatenate([two, m.b + one, *at]), np.concatenate([slope, slope, *grads]), len(rows))
         g /= len(codes)
         squares = self.squares[touched] + g * g
@@ -277,10 +282,6 @@ def expit(x: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-np.clip(x, -30, 30)))
 
 
-def with_bias(x: np.ndarray, bias: np.ndarray) -> np.ndarray:
-    return np.concatenate([x, bias[:, None]], axis=1)
-
-
 def blend(t: pa.Table) -> pa.Table:
     """Sums of a piece's weights and changes."""
     weights, sums = (sum(ck.expand(x.as_py(), np.float32) for x in t.column(c)) for c in ("weights", "sums"))
