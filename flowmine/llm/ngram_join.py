@@ -8,8 +8,9 @@ threshold.  Steps:
 2. The sets that remain are ordered globally, rarest shingle first.  A set's shingles that no other
    document holds count as misses beforehand; with r repeated ones, two linked sets share one of the
    first ``r - need + 1`` of each (the prefix filter), need being ``ceil(threshold * n)``.
-3. Equal sets collapse to the smallest doc_id.  Each remaining set is compared with one hub of its
-   prefix shingles, the links join sets to classes, and after that every pair of sets from different
+3. Equal sets collapse to the smallest doc_id.  Each remaining set is compared with a few hubs of its
+   prefix shingles, the earliest and some by hash, so that a group of near copies hangs together
+   whichever of them its copies were made from; the links join sets to classes, and after that every pair of sets from different
    classes that the prefix and the remaining-length bound leave is compared.  Pairs within a class can't
    change the result, so no group is expanded into all its pairs.
 4. A comparison runs over a prefix tree: partners of a hub in lexicographic order share their common
@@ -37,6 +38,8 @@ from flowmine.llm import textkernel as tk
 from flowmine.llm.components import components
 
 SET_SCHEMA = "chunk_id long, at int, doc_id long, n long, s1 long, s2 long, repeated long, ordered binary"
+#: sets that every set is compared with before the rest
+HUBS = 4
 #: tree nodes are compared in steps of so many shingles
 STEP = 32
 
@@ -168,17 +171,19 @@ def ngram_join(docs: DataFrame, width: int = 5, threshold: tuple[int, int] = (3,
     held = sets.where("ordered is not null")
     place = ["doc_id", "chunk_id", "at"]
     firsts = held.groupBy("s1", "s2").agg(F.min(F.struct(*place)).alias("x")).select("x.*")
-    # numbered in the order of the ids and written once, so the numbers stay: a token's hub is its earliest document, of
-    # which later ones are often copies; another hub would only leave more pairs to compare
+    # numbered in the order of the ids and written once, so the numbers stay: a token's first hub is its earliest document,
+    # of which later ones are often copies
     ordered = held.join(firsts, place).repartitionByRange("doc_id").sortWithinPartitions(*place)
     reps = scratch.materialise(ordered.withColumn("node", F.monotonically_increasing_id()), "reps")
     all_postings = _postings(reps, num, den)
-    tokens = all_postings.groupBy("token").agg(F.min("node").alias("hub"), F.count("*").alias("c")).where("c > 1")
-    postings = scratch.materialise(all_postings.join(tokens.select("token", "hub"), "token"), "postings")
-
-    hub = postings.where("node = hub").select("token", *(F.col(c).alias(f"h_{c}") for c in ("n", "repeated", "at")))
-    stars = postings.where("node <> hub").join(hub, "token").withColumnsRenamed({c: f"d_{c}" for c in ("n", "repeated", "at")})
-    first = stars.where(_bounded(num, den, "d_", "h_")).groupBy("node").agg(F.min("hub").alias("a")).select("a", F.col("node").alias("b"))
+    tokens = all_postings.groupBy("token").agg(F.array(F.min("node"), *(F.min_by("node", F.xxhash64("node", F.lit(k))) for k in range(1, HUBS))).alias("hubs"), F.count("*").alias("c")).where("c > 1")
+    postings = scratch.materialise(all_postings.join(tokens.select("token", "hubs"), "token"), "postings")
+
+    own = F.array_position("hubs", F.col("node")) > 0
+    hub = postings.where(own).select("token", F.col("node").alias("hub"), F.posexplode("hubs").alias("k", "x"), *(F.col(c).alias(f"h_{c}") for c in ("n", "repeated", "at"))).where("hub = x").drop("x")
+    stars = postings.select("token", "node", *(F.col(c).alias(f"d_{c}") for c in ("n", "repeated", "at"))).join(hub, "token").where("node <> hub")
+    chosen = F.min_by("hub", F.when(F.col("k") == 0, F.col("hub")).otherwise(F.xxhash64("hub", "k")))
+    first = stars.where(_bounded(num, den, "d_", "h_")).groupBy("node", "k").agg(chosen.alias("a")).select("a", F.col("node").alias("b")).distinct()
     links = scratch.materialise(_linked(first, reps, num, den), "links")
 
     classes = scratch.materialise(components(links), "classes")
