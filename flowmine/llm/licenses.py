@@ -16,10 +16,13 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+#: what stands between words
+SEPARATORS = r"(?:https?://|[^a-z0-9])+"
+
 #: canonical forms are made by these replacements in turn, after lower-casing (pattern, replacement)
 STEPS = (
     (r"(?m)^[ \t*#/;]*(?:copyright|\(c\)|©|all rights reserved)[^\n]*$", " "),
-    (r"(?:https?://|[^a-z0-9])+", " "),
+    (SEPARATORS, " "),
     (r"\b(sub )?licence", "$1license"),
     (r"\bsub license", "sublicense"),
     (r"\blicense?s?ed\b", "licensed"),
@@ -44,7 +47,7 @@ LAYOUT_STEPS = (
         r"|copyright(?![ \t]*\r?$|[ \t]+(?:notices?|holders?|owners?|licen[cs]es?|laws?|interests?|statements?|disclaimers?|and|or|in|to|on|of|as|is|are)\b))[^\n]*$",
         " ",
     ),
-    (r"(?m)(^|[:.;][ \t]+)[ \t]*(?:[•·-]|\(?[0-9]{1,2}[.)])[ \t]+", "$1 "),
+    (r"(?m)(^|[:.;][ \t]++)[ \t]*+(?:[•·-]|\(?[0-9]{1,2}[.)])[ \t]+", "$1 "),
     *STEPS[1:],
 )
 #: every text of a known license has one of these
@@ -150,19 +153,21 @@ MORE_KNOWN = (
 )
 
 
-def canonical(text: Column, steps: tuple = STEPS) -> Column:
-    out = F.lower(F.coalesce(text, F.lit("")))
+def _replaced(text: Column, steps: tuple) -> Column:
+    """The steps by Java's engine. It takes a stack frame a round of a loop over alternatives, which a long run of
+    other characters overflows; nothing follows the separators, so the possessive loop, which takes none, matches the same."""
     for pattern, new in steps:
-        out = F.regexp_replace(out, pattern, new)
-    return F.trim(out)
+        text = F.regexp_replace(text, pattern + "+" if pattern == SEPARATORS else pattern, new)
+    return text
+
+
+def canonical(text: Column, steps: tuple = STEPS) -> Column:
+    return F.trim(_replaced(F.lower(F.coalesce(text, F.lit(""))), steps))
 
 
 def spelt(words: Column) -> Column:
     """The remaining steps on a text that has been through the first two; most texts need none."""
-    out = words
-    for pattern, new in SPELLINGS:
-        out = F.regexp_replace(out, pattern, new)
-    return F.trim(F.when(words.rlike(SPELLING_HINT), out).otherwise(words))
+    return F.trim(F.when(words.rlike(SPELLING_HINT), _replaced(words, SPELLINGS)).otherwise(words))
 
 
 def known_entries() -> Column:
@@ -194,7 +199,7 @@ def scan(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text")
     # most texts have no such line, so the constant table is seldom looked at
     named = F.transform("lines", lambda d: F.array_min(F.transform(F.filter(known_entries(), lambda k: k["digest"] == d), lambda k: k["license_id"])))
     source = docs.select(F.col(id_column).cast("long").alias("doc_id"), F.coalesce(F.col(text_column).cast("string"), F.lit("")).alias("text"))
-    words = source.select("doc_id", "text", _first_steps(text).alias("words"))
+    words = source.select("doc_id", "text", _replaced(F.lower(text), STEPS[:2]).alias("words"))
     digests = words.select("doc_id", F.md5(spelt(F.col("words"))).alias("canonical_digest"), lines.alias("lines"), F.when(text.rlike(LICENSE_HINT), F.md5(canonical(text, LAYOUT_STEPS))).alias("layout"))
     digests = digests.join(F.broadcast(layout_table(docs.sparkSession)), "layout", "left")
     return digests.join(F.broadcast(known_table(docs.sparkSession)), F.col("canonical_digest") == F.col("digest"), "left").select(
@@ -202,13 +207,6 @@ def scan(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text")
     )
 
 
-def _first_steps(text: Column) -> Column:
-    out = F.lower(text)
-    for pattern, new in STEPS[:2]:
-        out = F.regexp_replace(out, pattern, new)
-    return out
-
-
 def scan_sql() -> str:
     """The scan of the documents table in DuckDB's SQL."""
 

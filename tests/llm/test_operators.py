@@ -693,3 +693,13 @@ def test_license_steps_and_their_hint(spark):
         for pattern, new in licenses.STEPS:
             x = re.sub(pattern, new.replace("$1", r"\1"), x)
         assert rows[k] == hashlib.md5(x.replace("\\1", "").strip(" ").encode()).hexdigest(), t
+
+
+def test_licenses_behind_long_runs_of_other_characters(spark):
+    """A run of separators may be as long as a text, in the texts and in the lines that are looked up."""
+    runs = ["\u0434" * 300_000, "-=" * 150_000, "http://" * 60_000, "\U0001f600 " * 150_000]
+    texts = [*runs, *(f"{r} Released under the MIT License. {r}" for r in runs), "a permission: " + " " * 200_000 + "b"]
+    rows = {r.doc_id: r for r in licenses.scan(frame(spark, texts)).collect()}
+    empty, notice = (hashlib.md5(x.encode()).hexdigest() for x in ("", "released under the mit license"))
+    assert [rows[k].canonical_digest for k in range(1, 9)] == [empty] * 4 + [notice] * 4
+    assert all(rows[k].license_id == rows[k].notices == "MIT" for k in range(5, 9)) and rows[9].license_id is None
