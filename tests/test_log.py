@@ -170,3 +170,21 @@ print("found", [tuple(r) for r in spark.sql("SELECT * FROM reduce_edges(array('A
     root = str(Path(__file__).resolve().parent.parent)
     done = subprocess.run([sys.executable, "-c", code, root], cwd=tmp_path, capture_output=True, text=True, timeout=300, env={k: v for k, v in __import__("os").environ.items() if k != "PYTHONPATH"})
     assert "found [('A', 'B'), ('B', 'C')]" in done.stdout, done.stderr[-2000:]
+
+
+def test_rolling_rate_of_odd_times_without_a_sliding_frame(spark, tmp_path):
+    """Ties, times exactly a day and a microsecond apart, before 1970 and missing ones; no frame is read again for each of its rows."""
+    import duckdb
+
+    from flowmine import workloads
+
+    day, us = dt.timedelta(days=1), dt.timedelta(microseconds=1)
+    times = [T0, T0, T0 + day, T0 + day + us, T0 - us, T0 + 3 * day, None, None, dt.datetime(1969, 12, 31, 23, 30), dt.datetime(1970, 1, 1, 0, 10), dt.datetime(1970, 1, 1, 23, 30)]
+    rows = [(k if k != 4 else None, t, kind) for k, (t, kind) in enumerate((t, kind) for kind in ("a", "b", None) for t in times[: 9 if kind == "b" else 11])]
+    spark.createDataFrame(rows, "event_id long, ts timestamp_ntz, event_type string").write.parquet(f"{tmp_path}/events.parquet")
+    df = workloads.queries()["q_rolling_rate"](spark, str(tmp_path))
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW events AS SELECT * FROM '{tmp_path}/events.parquet/*.parquet'")
+    want = con.execute(workloads.oracle_sql()["q_rolling_rate"]).fetchall()
+    assert sorted(map(tuple, df.collect()), key=repr) == sorted(want, key=repr)
+    assert "RangeFrame, -" not in df._jdf.queryExecution().optimizedPlan().toString()
