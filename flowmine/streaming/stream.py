@@ -6,13 +6,17 @@ cases and one small mining run. Batches are recorded by number: a replayed one c
 
 from __future__ import annotations
 
+import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from flowmine.operators import log, mine
 
 EVENTS = "process string, case_id long, activity string, ts timestamp, tie long"
+#: columns of a buffered record
+BUFFER = ["case_id", "lone", "at", "tie", "activity"]
 SUMMARY = "process string, acts array<string>, n_cases long"
 
 
@@ -44,34 +48,61 @@ def session_cases(events: DataFrame, gap: str = "12 hours", delay: str = "1 hour
     return grouped.select("process", "case_id", F.transform("x", lambda r: r["activity"]).alias("acts"))
 
 
-def assemble_cases(events: DataFrame, gap_ms: int = 12 * 3600 * 1000, delay: str = "1 hour") -> DataFrame:
-    """The same with explicit state: a buffer per case, emitted when the watermark passes its last record by the gap.
+def assemble_cases(events: DataFrame, gap_ms: int = 12 * 3600 * 1000, delay: str = "1 hour", buckets: int = 1024) -> DataFrame:
+    """The same with explicit state: buffered records, given out when the watermark passes a case's last one by the gap.
 
     A buffer that spans a gap gives several cases. Records of a case that come after it was closed start a
-    new one; `late` marks closed cases whose records arrived out of order within the buffer.
+    new one; `late` marks closed cases whose records arrived out of order within the buffer. A state holds
+    the open cases of a bucket, which are closed together: Python is called once a bucket and batch, not
+    once a case.
     """
 
     def update(key, batches, state):
-        times, ties, names = state.get if state.exists else ([], [], [])
-        if state.hasTimedOut:
-            order = sorted(range(len(times)), key=lambda k: (times[k], ties[k]))
+        now = state.getCurrentWatermarkMs()
+        parts = [pa.ipc.open_stream(state.get[0]).read_pandas()] if state.exists else []
+        n_old = len(parts[0]) if parts else 0
+        if not state.hasTimedOut:
+            parts += [pdf[BUFFER] for pdf in batches]
+        x = pd.concat(parts, ignore_index=True)  # in the order of arrival
+        order = np.lexsort((x["tie"], x["at"], x["case_id"], x["lone"]))
+        case, lone, at = (x[c].to_numpy()[order] for c in ("case_id", "lone", "at"))
+        first = np.r_[True, (case[1:] != case[:-1]) | (lone[1:] != lone[:-1])]
+        starts, of = np.flatnonzero(first), np.cumsum(first) - 1
+        due = at[np.r_[starts[1:], len(at)] - 1] // 1000 + gap_ms
+        # a case with records in this batch stays open, as one that Spark lets time out has none
+        closed = (due < now) & ~np.logical_or.reduceat(order >= n_old, starts)
+        rest = np.sort(order[~closed[of]])
+        if len(rest):
+            sink = pa.BufferOutputStream()
+            table = pa.Table.from_pandas(x.iloc[rest], preserve_index=False)
+            with pa.ipc.new_stream(sink, table.schema) as out:
+                out.write_table(table)
+            state.update((sink.getvalue().to_pybytes(),))
+            # never before the watermark, which Spark refuses
+            state.setTimeoutTimestamp(int(max(due[~closed].min(), now + 1)))
+        else:
             state.remove()
-            cuts = [0] + [i for i in range(1, len(order)) if times[order[i]] - times[order[i - 1]] >= 1000 * gap_ms] + [len(order)]
-            parts = [order[a:b] for a, b in zip(cuts, cuts[1:])]
-            yield pd.DataFrame({"process": key[0], "case_id": key[1], "acts": [[names[k] for k in p] for p in parts], "late": [p != sorted(p) for p in parts]})
-            return
-        times, ties, names = list(times), list(ties), list(names)
-        for pdf in batches:
-            times += [int(t.value // 1000) for t in pdf["ts"]]
-            ties += pdf["tie"].tolist()
-            names += pdf["activity"].tolist()
-        state.update((times, ties, names))
-        # never before the watermark, which Spark refuses
-        state.setTimeoutTimestamp(max(max(times) // 1000 + gap_ms, state.getCurrentWatermarkMs() + 1))
-
-    return events.withWatermark("ts", delay).groupBy("process", "case_id").applyInPandasWithState(
-        update, "process string, case_id long, acts array<string>, late boolean", "times array<long>, ties array<long>, names array<string>", "append", "EventTimeTimeout"
-    )
+        done = closed[of]
+        if done.any():
+            order, case, lone, at, first = order[done], case[done], lone[done], at[done], first[done]
+            cut = np.flatnonzero(first | np.r_[True, at[1:] - at[:-1] >= 1000 * gap_ms])
+            names = x["activity"].to_numpy()[order].tolist()
+            back = np.r_[False, order[1:] < order[:-1]]
+            back[cut] = False
+            yield pd.DataFrame(
+                {
+                    "process": key[0],
+                    "case_id": pd.arrays.IntegerArray(case[cut].astype("int64"), lone[cut].astype(bool)),
+                    "acts": [names[a:b] for a, b in zip(cut, [*cut[1:], len(names)])],
+                    "late": np.logical_or.reduceat(back, cut),
+                }
+            )
+
+    # numbers without nulls stay whole in pandas
+    missing = F.lit(-(1 << 63) // 1000)
+    columns = [F.coalesce("case_id", F.lit(0)).alias("case_id"), F.col("case_id").isNull().alias("lone"), F.coalesce(F.unix_micros("ts"), missing).alias("at"), F.coalesce("tie", F.lit((1 << 63) - 1)).alias("tie"), "activity"]
+    dealt = events.withWatermark("ts", delay).select("process", F.pmod(F.xxhash64("case_id"), F.lit(buckets)).alias("bucket"), "ts", *columns)
+    return dealt.groupBy("process", "bucket").applyInPandasWithState(update, "process string, case_id long, acts array<string>, late boolean", "open binary", "append", "EventTimeTimeout")
 
 
 def summarise(cases: DataFrame) -> DataFrame:
@@ -113,9 +144,19 @@ class SummaryStore:
         return merge_summaries(parts.select("process", "acts", "n_cases"))
 
 
-def run_to_end(cases: DataFrame, store: SummaryStore, checkpoint: str) -> None:
-    """Processes everything that is there and stops; starting again continues after it."""
-    query = cases.writeStream.foreachBatch(store.write).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+def run_to_end(cases: DataFrame, store: SummaryStore, checkpoint: str, partitions: int | None = None) -> None:
+    """Processes everything that is there and stops; starting again continues after it.
+
+    State is dealt to that many partitions, which a checkpoint keeps; by default two a core and no more than a
+    shuffle has, for each of them costs a task and a commit a batch, however little it holds.
+    """
+    spark, key = cases.sparkSession, "spark.sql.shuffle.partitions"
+    usual = spark.conf.get(key)
+    spark.conf.set(key, str(partitions or min(int(usual), max(8, 2 * spark.sparkContext.defaultParallelism))))
+    try:  # a stream takes a copy of the settings when it starts
+        query = cases.writeStream.foreachBatch(store.write).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    finally:
+        spark.conf.set(key, usual)
     query.awaitTermination()
     if query.exception():
         raise query.exception()

@@ -188,3 +188,27 @@ def test_rolling_rate_of_odd_times_without_a_sliding_frame(spark, tmp_path):
     want = con.execute(workloads.oracle_sql()["q_rolling_rate"]).fetchall()
     assert sorted(map(tuple, df.collect()), key=repr) == sorted(want, key=repr)
     assert "RangeFrame, -" not in df._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_state_is_held_by_buckets_in_few_partitions(spark, tmp_path):
+    """Cases closed from a bucket's state are those of the log, gaps, lateness and a missing id included, whatever a shuffle's partitions."""
+    import os
+
+    at = lambda h: T0 + dt.timedelta(hours=h)
+    rows = [("p", c, a, at(h), k) for k, (c, a, h) in enumerate((c, a, h) for c in [*range(40), None] for a, h in (("B", 2), ("A", 1), ("C", 20)))]
+    big = (1 << 53) + 1
+    rows += [("p", big, "X", at(1), 900), ("flush", -1, "flush", at(500), 901)]
+    spark.createDataFrame(rows, stream.EVENTS).coalesce(1).write.parquet(f"{tmp_path}/in")
+    usual = spark.conf.get("spark.sql.shuffle.partitions")
+    spark.conf.set("spark.sql.shuffle.partitions", "64")
+    try:
+        out = []
+        cases = stream.assemble_cases(stream.read(spark, f"{tmp_path}/in", stream.EVENTS), buckets=4)
+        store = type("Kept", (), {"write": staticmethod(lambda df, batch: out.extend(df.collect()))})
+        stream.run_to_end(cases, store, f"{tmp_path}/checkpoint")
+        assert spark.conf.get("spark.sql.shuffle.partitions") == "64"
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", usual)
+    got = sorted((repr(r.case_id), "".join(r.acts), r.late) for r in out)
+    assert got == sorted([(repr(big), "X", False), *((repr(c), *x) for c in [*range(40), None] for x in (("AB", True), ("C", False)))])
+    assert len([x for x in os.listdir(f"{tmp_path}/checkpoint/state/0") if x.isdigit()]) < 64
