@@ -235,3 +235,24 @@ def test_passes_over_the_log(spark, sf, tmp_path):
     assert planner.passes(mined, "orders.parquet") == 0 and planner.passes(mined, "flowmine_variants") == 2
     assert planner.passes(mine.special_dag(runs.where("size(steps) = 5"), check=False), "orders.parquet") == 1
     assert dict(planner.scaling([(10, 100, 1.0), (10, 1000, 10.0), (25, 100, 2.0), (25, 1000, 2.0)])) == pytest.approx({10: 1.0, 25: 0.0})
+
+
+@pytest.mark.parametrize(
+    "name, keys, rows",
+    [
+        ("b_no_scc", [1], ["log>A>C", "log>C>D", "log>D>F"]),
+    ],
+)
+def test_small_logs_are_dealt_to_the_given_orders(spark, tmp_path, name, keys, rows):
+    """What the orders leave out is not in the log; keys in neither run's class but one give one run."""
+    import duckdb
+
+    from flowmine import workloads
+
+    spark.createDataFrame([(k,) for k in keys], "o_orderkey long").coalesce(1).write.parquet(f"{tmp_path}/orders.parquet")
+    df = workloads.queries()[name](spark, str(tmp_path))
+    got = sorted(">".join(str(x).lower() if isinstance(x, bool) else str(x) for x in r) for r in df.collect())
+    assert got == rows
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW orders AS SELECT * FROM '{tmp_path}/orders.parquet/*.parquet'")
+    assert len(con.execute(workloads.oracle_sql()[name]).fetchall()) == len(rows)
