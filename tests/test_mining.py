@@ -241,6 +241,7 @@ def test_passes_over_the_log(spark, sf, tmp_path):
     "name, keys, rows",
     [
         ("b_no_scc", [1], ["log>A>C", "log>C>D", "log>D>F"]),
+        ("b_special_on_partial", [4], ["log>A>D", "log>C>E", "log>D>C"]),
     ],
 )
 def test_small_logs_are_dealt_to_the_given_orders(spark, tmp_path, name, keys, rows):
