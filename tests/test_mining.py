@@ -243,6 +243,7 @@ def test_passes_over_the_log(spark, sf, tmp_path):
         ("b_no_scc", [1], ["log>A>C", "log>C>D", "log>D>F"]),
         ("b_special_on_partial", [4], ["log>A>D", "log>C>E", "log>D>C"]),
         ("m_is_dependency_graph", [0], ["sample>0>0>true"]),
+        ("m_minimality", [], []),
     ],
 )
 def test_small_logs_are_dealt_to_the_given_orders(spark, tmp_path, name, keys, rows):
