@@ -240,6 +240,7 @@ def test_passes_over_the_log(spark, sf, tmp_path):
 @pytest.mark.parametrize(
     "name, keys, rows",
     [
+        ("b_exact_min", [0, 2], ["A>D", "C>E", "D>C"]),
         ("b_no_scc", [1], ["log>A>C", "log>C>D", "log>D>F"]),
         ("b_special_on_partial", [4], ["log>A>D", "log>C>E", "log>D>C"]),
         ("m_is_dependency_graph", [0], ["sample>0>0>true"]),
